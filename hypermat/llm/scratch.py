@@ -1,0 +1,44 @@
+"""Intermediate tables in the folder that all executors share."""
+
+from __future__ import annotations
+
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
+
+_ROOTS: list[str] = []
+
+
+def shared_root(spark: SparkSession) -> str:
+    """Folder named by ``spark.checkpoint.dir``; a temporary one only if that is unset."""
+    found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if found:
+        return found.rstrip("/")
+    if not _ROOTS:
+        _ROOTS.append("file://" + tempfile.mkdtemp(prefix="hypermat-"))
+    return _ROOTS[0]
+
+
+def fresh_path(spark: SparkSession, name: str) -> str:
+    return f"{shared_root(spark)}/hypermat-{name}-{uuid.uuid4().hex}"
+
+
+def cut(df: DataFrame, name: str) -> DataFrame:
+    """Write ``df`` as Parquet in the shared folder and read it back: lineage ends here,
+    and a lost executor costs nothing but a re-read."""
+    spark = df.sparkSession
+    path = fresh_path(spark, name)
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete every table that :func:`cut` left in the shared folder; returns how many."""
+    jvm = spark._jvm
+    pattern = jvm.org.apache.hadoop.fs.Path(f"{shared_root(spark)}/hypermat-*")
+    fs = pattern.getFileSystem(spark._jsc.hadoopConfiguration())
+    found = list(fs.globStatus(pattern) or [])
+    for status in found:
+        fs.delete(status.getPath(), True)
+    return len(found)
