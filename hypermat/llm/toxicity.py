@@ -1,9 +1,9 @@
 """Toxicity by a factorization machine over hashed terms.
 
 score = sigmoid(b + sum_i w_i x_i + sum_{i<j} <v_i, v_j> x_i x_j), where x_i marks the presence
-of a hashed term (word, ASCII case folded). The model is fitted on a bounded sample of labelled
+of a hashed term (word or word prefix, ASCII case folded). The model is fitted on a bounded sample of labelled
 rows (``MAX_PER_CLASS`` per class): AdaGrad steps, L1 on the linear weights by soft thresholds,
-L2 on the factors. Only terms of ``MIN_DOCS`` sample documents have weights, so what is broadcast
+L2 on the factors. Only terms of ``MIN_DOCS`` sample documents that go with the label (``MIN_LINK``) have weights, so what is broadcast
 is bounded by the sample. Scoring is one pass without a shuffle.
 
 Edge cases: a null or empty text scores the model's bias alone; without labels of both classes
@@ -25,16 +25,27 @@ from hypermat.llm import scan
 
 BITS = 20
 FACTORS = 4
+PREFIXES = (4, 5, 6)
 MAX_PER_CLASS = 4000
 MIN_DOCS = 3
+#: Least chi-square statistic of a term against the label, over the sample.
+MIN_LINK = 20.0
 EPOCHS = 12
 
 
 def term_sets(column: pa.Array):
-    """Per chunk: first row, and (row, term) of the distinct hashed terms, ordered."""
+    """Per chunk: first and end row, rows in order and the hashed terms of each: every word, and
+    the first ``PREFIXES`` bytes of longer words, which inflected forms share."""
     for low, high, data, off in scan.chunks(column):
-        found = scan.words(data, off)
-        yield low, high, found.row, (found.hash >> scan.U(64 - BITS)).astype(np.int64)
+        found = scan.words(data, off, scan.MARKS_FOLDED)
+        rows, hashes = [found.row], [found.hash]
+        for k in PREFIXES:
+            long = np.flatnonzero(found.end - found.start > k)
+            rows.append(found.row[long])
+            hashes.append(scan.mix(scan.hash_spans(data, found.start[long], found.start[long] + k) + scan.U(k)))
+        row, term = np.concatenate(rows), np.concatenate(hashes) >> scan.U(64 - BITS)
+        order = np.argsort(row, kind="stable")
+        yield low, high, row[order], term[order].astype(np.int64)
 
 
 class FactorizationMachine:
@@ -54,8 +65,13 @@ class FactorizationMachine:
         share = float(np.mean(labels)) if len(labels) else 0.0
         if share in (0.0, 1.0):
             return cls(np.zeros(0, np.int64), 30.0 if share else -30.0, np.zeros(0), np.zeros((0, FACTORS)))
-        terms, held = np.unique(np.concatenate(rows), return_counts=True)
-        terms = terms[held >= MIN_DOCS]
+        flat, size = np.concatenate(rows), np.array([len(r) for r in rows])
+        terms, place, held = np.unique(flat, return_inverse=True, return_counts=True)
+        toxic = np.bincount(place, np.repeat(labels, size), len(terms))
+        n, expected = len(rows), held * share
+        with np.errstate(divide="ignore", invalid="ignore"):
+            link = (toxic - expected) ** 2 * n / (expected * (1 - share) * (n - held + 1e-9))
+        terms = terms[(held >= MIN_DOCS) & (link >= MIN_LINK)]
         coded = []
         for r in rows:
             at = np.minimum(np.searchsorted(terms, r), max(len(terms) - 1, 0))
