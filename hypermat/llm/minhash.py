@@ -7,9 +7,9 @@ values a pair of Jaccard similarity 0.8 shares a band with probability 1 - 1.4e-
 Equal sets are collapsed to the class of their least doc_id first, so copies never meet as
 pairs. Within a band bucket every class is compared with the bucket's least and largest member
 (one row per member, found by aggregates); after components are formed, buckets that still hold
-several components are finished exactly: small ones by all their cross-component pairs, larger
-ones by an exact prefix-filter join on rarest-first shingles. Pairs inside one component are
-never needed, so no bucket is expanded into all its pairs. Every link is confirmed on full sets.
+several components are finished exactly: small ones by their cross-component pairs, larger ones
+by comparing blocks of members inside tasks. Pairs inside one component are never needed, and
+no bucket is expanded into its pairs. Every link is confirmed on full sets.
 
 Edge cases: null, empty and word-less texts have an empty set and link with nothing; every
 input row is a document, rows that repeat a doc_id form one node whose sets all count; null
@@ -30,7 +30,9 @@ from hypermat.llm.scratch import cut
 
 BANDS = 30
 PERMS_PER_BAND = 2
-PAIRED_BUCKET = 32
+#: Open buckets of at most so many classes are finished pair by pair, larger ones in blocks.
+PAIRED_BUCKET = 8
+BLOCK_DOCS = 384
 _MUL = scan.stream(BANDS * PERMS_PER_BAND, 2024) | scan.U(1)
 _ADD = scan.stream(BANDS * PERMS_PER_BAND, 4048)
 
@@ -125,29 +127,44 @@ def _sized(pairs: DataFrame, percent: int) -> DataFrame:
     return pairs.where(f"a <> b and 100 * least(na, nb) >= {percent} * greatest(na, nb)").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-def prefix_pairs(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Exact candidates among ``members`` (rep, n, component): documents of different
-    components that share one of their rarest shingles within the prefix that the threshold
-    leaves; a pair with no such shingle cannot reach the threshold."""
-
-    def fn(batch):
-        doc, size = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-        raw = [np.frombuffer(x, "<i8") for x in batch.column(3).to_pylist()]
-        reps = np.array([len(x) for x in raw])
-        return pa.RecordBatch.from_arrays(
-            [pa.array(np.repeat(doc, reps)), pa.array(np.repeat(size, reps)), pa.array(np.repeat(batch.column(2).to_numpy(), reps)), pa.array(np.concatenate(raw))], names=["rep", "n", "component", "item"]
-        )
-
-    rows = scan.map_arrow(members.join(sets.withColumnRenamed("doc", "rep"), "rep").select("rep", "n", "component", "items"), fn, "rep long, n long, component long, item long")
-    rows = cut(rows, "prefix-items")
-    common = rows.groupBy("item").agg(F.count("*").alias("f"))
-    placed = rows.join(common, "item").groupBy("rep", "n", "component").agg(F.sort_array(F.collect_list(F.struct("f", "item"))).alias("s"))
-    head = placed.select("rep", "n", "component", F.explode(F.slice("s", F.lit(1), (F.col("n") - F.ceil(F.col("n") * percent / 100) + 1).cast("int"))).alias("e")).select("rep", "n", "component", F.col("e.item").alias("item"))
-    mixed = head.groupBy("item").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo <> hi").select("item")
-    head = cut(head.join(mixed, "item"), "prefix-heads")
-    left = head.select("item", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
-    right = head.select("item", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
-    return left.join(right, "item").where("a < b and ca <> cb").select("a", "na", "b", "nb")
+def block_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between documents of different components within groups, members (g, rep,
+    component), without forming their pairs as rows.
+
+    In each group the component with the most members is set aside: only the others ("loose"
+    members) are compared, with all. Members are dealt into blocks of about ``BLOCK_DOCS``; a
+    block of loose members meets each block of its group in one task, which counts overlaps
+    through an inverted index of the block and returns one link per document and component."""
+    counted = members.groupBy("g", "component").agg(F.count("*").alias("c")).groupBy("g").agg(F.sum("c").alias("total"), F.max(F.struct("c", "component")).alias("main"))
+    dealt = members.join(counted, "g").withColumn("loose", F.col("component") != F.col("main.component"))
+    dealt = dealt.withColumn("parts", F.ceil(F.col("total") / BLOCK_DOCS).cast("int")).withColumn("part", F.pmod(F.xxhash64("rep"), "parts").cast("int"))
+    dealt = dealt.join(sets.withColumnRenamed("doc", "rep"), "rep").select("g", "rep", "component", "loose", "parts", "part", "items")
+    every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+    left = dealt.where("loose").select("g", F.col("part").alias("p"), every.alias("q"), "rep", "component", "items")
+    right = dealt.select(F.col("g").alias("g2"), every.alias("p2"), F.col("part").alias("q2"), F.col("rep").alias("rep2"), F.col("component").alias("component2"), F.col("items").alias("items2"))
+
+    def fn(x: pa.Table, y: pa.Table) -> pa.Table:
+        out = set()
+        if x.num_rows and y.num_rows:
+            sets_y = [np.frombuffer(v, "<u8") for v in y.column("items2").to_pylist()]
+            size_y = np.array([len(v) for v in sets_y])
+            owner, items = np.repeat(np.arange(len(sets_y)), size_y), np.concatenate(sets_y)
+            order = np.argsort(items, kind="stable")
+            owner, items = owner[order], items[order]
+            reps, groups = y.column("rep2").to_numpy(), y.column("component2").to_numpy()
+            for rep, group, raw in zip(x.column("rep").to_pylist(), x.column("component").to_pylist(), x.column("items").to_pylist()):
+                mine = np.frombuffer(raw, "<u8")
+                low, high = np.searchsorted(items, mine), np.searchsorted(items, mine, side="right")
+                n = high - low
+                at = np.repeat(low - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+                both = np.bincount(owner[at], minlength=len(sets_y))
+                hit = np.flatnonzero((100 * both >= percent * (len(mine) + size_y - both)) & (groups != group))
+                for i in hit[np.unique(groups[hit], return_index=True)[1]].tolist():
+                    out.add((min(rep, int(reps[i])), max(rep, int(reps[i]))))
+        a, b = zip(*sorted(out)) if out else ((), ())
+        return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
+
+    return left.groupBy("g", "p", "q").cogroup(right.groupBy("g2", "p2", "q2")).applyInArrow(fn, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
@@ -167,7 +184,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     links = cut(verify(_sized(hubs, percent), sets, percent), "links")
     found = connected_components(links)
 
-    placed = met.select("key", "rep", "n", "size").join(found.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    placed = met.select("key", "rep", "n", "size", F.col("lo.rep").alias("g")).join(found.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
     placed = cut(placed, "placed")
     open_keys = placed.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("key")
     rest = cut(placed.join(open_keys, "key"), "open-buckets")
@@ -175,10 +192,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     left = small.select("key", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("component").alias("ca"))
     right = small.select("key", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("component").alias("cb"))
     crossing = left.join(right, "key").where("a < b and ca <> cb").select("a", "na", "b", "nb")
-    large = rest.where(F.col("size") > PAIRED_BUCKET).select("rep", "n", "component").distinct()
-    if large.limit(1).count():
-        crossing = crossing.unionByName(prefix_pairs(large, sets, percent))
-    more = cut(verify(_sized(crossing, percent).join(links, ["a", "b"], "left_anti"), sets, percent), "links")
+    # Large buckets of one least member are nearly the same group in each band: they go together.
+    large = cut(rest.where(F.col("size") > PAIRED_BUCKET).select("g", "rep", "component").distinct(), "large-groups")
+    more = cut(verify(_sized(crossing, percent), sets, percent).unionByName(block_links(large, sets, percent)), "links")
     if more.limit(1).count():
         found = connected_components(found.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
 
