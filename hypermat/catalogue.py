@@ -220,7 +220,7 @@ def sql_product(spark, d):
     return spark.sql(udf.product_text(a, b, S.PLUS_TIMES))
 
 
-_EMB = "SELECT vec_id AS \"row\", at - 1 AS col, round(v::DOUBLE * 1000)::BIGINT AS val FROM (SELECT vec_id, generate_subscripts(embedding, 1) AS at, unnest(embedding) AS v FROM embeddings)"
+_EMB = "SELECT vec_id AS \"row\", pos - 1 AS col, round(v::DOUBLE * 1000)::BIGINT AS val FROM (SELECT vec_id, generate_subscripts(embedding, 1) AS pos, unnest(embedding) AS v FROM embeddings)"
 
 
 @_query(f'WITH e AS ({_EMB}) SELECT a."row" // 4 AS "row", b."row" // 4 AS col, sum(a.val * b.val)::BIGINT AS val FROM e a JOIN e b ON a.col = b.col WHERE a."row" < 64 AND b."row" < 64 GROUP BY 1, 2')

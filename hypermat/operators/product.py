@@ -21,7 +21,7 @@ TILE_PRODUCTS = 4_000_000
 
 def plan_bytes(df: DataFrame) -> int:
     """The optimizer's size estimate of a plan."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def _check(a: SparseMatrix, b: SparseMatrix) -> None:
