@@ -26,20 +26,28 @@ def read_triplets(spark: SparkSession, path: str, form: str, nrows: int, ncols:
 
 
 def read_coordinate_text(spark: SparkSession, path: str, semiring: Semiring = PLUS_TIMES) -> SparseMatrix:
-    """Coordinate exchange text: comment lines start with a percent sign, the first other line
-    holds rows, columns and entries, each further line a one-based position and a value."""
-    lines = spark.read.text(path).where(~F.col("value").startswith("%") & (F.trim("value") != ""))
-    parts = F.split(F.trim("value"), r"\s+")
-    header = lines.select(parts.alias("p")).first()["p"]
-    nrows, ncols, _ = (int(x) for x in header[:3])
-    body = lines.where(F.trim("value") != " ".join(header)).select(parts.alias("p"))
-    one = F.lit("1")
-    return from_triplets(body, F.element_at("p", 1).cast("bigint") - 1, F.element_at("p", 2).cast("bigint") - 1, F.coalesce(F.try_element_at("p", F.lit(3)), one).cast(semiring.kind), nrows, ncols, semiring)
+    """Coordinate exchange text: comment lines start with a percent sign, the first other line of
+    the file holds rows, columns and entries, each further line a one-based position and a value
+    (1 if absent). A folder of part files has that line as a comment, ``%size``, instead."""
+    lines = spark.read.text(path).select(F.trim("value").alias("value"), F.monotonically_increasing_id().alias("n"))
+    size = lines.where(F.col("value").startswith(_SIZE)).first()
+    lines = lines.where(~F.col("value").startswith("%") & (F.col("value") != ""))
+    if size is None:
+        head = lines.orderBy("n").first()
+        lines, header = lines.where(F.col("n") != head["n"]), head["value"]
+    else:
+        header = size["value"][len(_SIZE) :]
+    nrows, ncols = (int(x) for x in header.split()[:2])
+    body = lines.select(F.split("value", r"\s+").alias("p"))
+    value = F.coalesce(F.try_element_at("p", F.lit(3)), F.lit("1")).cast(semiring.kind)
+    return from_triplets(body, F.element_at("p", 1).cast("bigint") - 1, F.element_at("p", 2).cast("bigint") - 1, value, nrows, ncols, semiring)
+
+
+_SIZE = "%size "
 
 
 def write_coordinate_text(m: SparseMatrix, path: str) -> None:
-    n = m.df.count()
-    head = m.df.sparkSession.createDataFrame([(f"{m.nrows} {m.ncols} {n}",)], "value string").coalesce(1)
+    head = m.df.sparkSession.createDataFrame([(f"{_SIZE}{m.nrows} {m.ncols} {m.df.count()}",)], "value string").coalesce(1)
     body = m.df.select(F.concat_ws(" ", F.col("row") + 1, F.col("col") + 1, "val").alias("value"))
     head.unionByName(body).write.text(path)
 

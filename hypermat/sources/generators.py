@@ -16,6 +16,12 @@ def scramble(x: Column, seed: int = 0) -> Column:
     return ((x + seed * 7919 + 1) * 48271) % _PRIME
 
 
+def spread(x: Column, seed: int = 0) -> Column:
+    """Like :func:`scramble` with a squaring step, so that numbers in a row are not in step."""
+    y = scramble(x, seed)
+    return (((y * y) % _PRIME + seed * 104729 + 1) * 69621) % _PRIME
+
+
 def identity(spark: SparkSession, n: int) -> SparseMatrix:
     return SparseMatrix(spark.range(n).select(F.col("id").alias("row"), F.col("id").alias("col"), F.lit(1).cast("bigint").alias("val")), n, n)
 
@@ -27,7 +33,7 @@ def band(spark: SparkSession, n: int, width: int) -> SparseMatrix:
 
 def uniform_random(spark: SparkSession, n: int, per_column: int = 7, seed: int = 1) -> SparseMatrix:
     """About ``per_column`` entries per column, rows by hash."""
-    cells = spark.range(n * per_column).select(scramble(scramble(F.col("id"), seed), seed + 1).alias("h"), F.col("id"))
+    cells = spark.range(n * per_column).select(spread(F.col("id"), seed).alias("h"), F.col("id"))
     return from_triplets(cells, F.col("h") % n, F.floor(F.col("id") / per_column), (F.col("h") % 9 + 1).cast("bigint"), n, n)
 
 
@@ -38,7 +44,7 @@ def kronecker(spark: SparkSession, scale: int, degree: int = 8, seed: int = 1) -
     edges = spark.range(n * degree).select(F.col("id"))
     row, col = F.lit(0).cast("bigint"), F.lit(0).cast("bigint")
     for level in range(scale):
-        h = scramble(scramble(F.col("id") * 31 + level * 17, seed + level), seed + 100) % 100
+        h = spread(F.col("id"), seed + 13 * level) % 100
         row = row * 2 + F.when(h >= 76, 1).otherwise(0)
         col = col * 2 + F.when((h >= 57) & (h < 76) | (h >= 95), 1).otherwise(0)
     return from_triplets(edges, row, col, F.lit(1).cast("bigint"), n, n)
