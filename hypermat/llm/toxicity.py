@@ -25,11 +25,11 @@ from hypermat.llm import scan
 
 BITS = 20
 FACTORS = 4
-PREFIXES = (4, 5, 6)
+PREFIXES = (4, 5, 6, 7, 8)
 MAX_PER_CLASS = 4000
 MIN_DOCS = 3
 #: Least chi-square statistic of a term against the label, over the sample.
-MIN_LINK = 20.0
+MIN_LINK = 15.0
 EPOCHS = 12
 
 
