@@ -31,8 +31,9 @@ from hypermat.llm.scratch import cut, fresh_path
 
 PART_DOCS = 8192
 BLOCK_TOKENS = 1 << 19
-CACHE = 400_000
-_MARKS = frozenset(b".,;:!?"[i : i + 1] for i in range(6))
+CHUNK = 2 << 20
+#: Most distinct words that a worker remembers; about 50 bytes each.
+CACHE = 1_500_000
 _LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
 
 
@@ -57,8 +58,10 @@ def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
 
 class WordTokenizer:
     """The library's encoding of whole texts, put together from its encodings of distinct
-    blank-separated words (the tokenizer drops white space and never joins across it). Texts with
-    a special token's string go to the library whole."""
+    blank-separated words (the tokenizer drops white space and never joins across it). One
+    closing mark after an ASCII letter or digit is a piece of its own and is split off first.
+    Words are known by their case-folded hash, since the tokenizer lower-cases; at most ``CACHE``
+    of them are kept. Texts that may hold a special token's string go to the library whole."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -66,47 +69,112 @@ class WordTokenizer:
         self.library = Tokenizer.from_file(path)
         self.library.no_padding()
         self.library.no_truncation()
-        self.special = [t.content.encode() for t in self.library.get_added_tokens_decoder().values()]
-        self.known: dict[bytes, bytes] = {}
-
-    def _library(self, texts: list[bytes]) -> list[bytes]:
-        found = self.library.encode_batch_fast([t.decode() for t in texts], add_special_tokens=False)
-        return [np.array(e.ids, "<u4").tobytes() for e in found]
-
-    def _learn(self, fresh: set[bytes]) -> None:
-        """Encode new words; an ASCII word that ends in a letter or digit plus one mark is put
-        together from both parts, so that fewer distinct words reach the library."""
-        split, ask = {}, set()
-        for w in fresh:
-            if w.isascii():
-                core, mark = (w[:-1], w[-1:]) if w[-1:] in _MARKS and w[-2:-1].isalnum() else (w, b"")
-                split[w] = core, mark = core.lower(), mark
-                ask.update((core, mark) if mark else (core,))
-            else:
-                ask.add(w)
-        ask = sorted(ask - self.known.keys())
-        self.known.update(zip(ask, self._library(ask)))
-        for w, (core, mark) in split.items():
-            if w not in self.known:
-                self.known[w] = self.known[core] + (self.known[mark] if mark else b"")
-
-    def encode(self, texts: list[bytes]) -> list[bytes]:
-        whole = [i for i, t in enumerate(texts) if any(s in t for s in self.special)]
-        cut_up = [t.split() for t in texts]
-        for i in whole:
-            cut_up[i] = []
-        every = set().union(*cut_up) if cut_up else set()
-        if len(self.known) + len(every - self.known.keys()) > CACHE:
-            self.known.clear()
-        if fresh := every - self.known.keys():
-            self._learn(fresh)
-        get = self.known.__getitem__
-        out = [b"".join(map(get, w)) for w in cut_up]
-        if whole:
-            for i, ids in zip(whole, self._library([texts[i] for i in whole])):
-                out[i] = ids
+        self.special = [t.content.lower().encode() for t in self.library.get_added_tokens_decoder().values()]
+        self.stop = self._ids(_STOP)
+        self.marks = [self._ids(chr(m)) for m in _MARK_BYTES]
+        self._forget()
+
+    def _forget(self) -> None:
+        self.hash, self.at, self.size = np.zeros(0, scan.U), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.flat, self.used = np.zeros(1 << 20, np.uint32), 0
+        self._add(stream_of_marks(), self.marks)
+
+    def _add(self, hashes: np.ndarray, lists: list[np.ndarray]) -> None:
+        """Remember new words; keeps ``hash`` sorted."""
+        size = np.array([len(x) for x in lists], np.int64)
+        flat = np.concatenate([np.zeros(0, np.uint32), *lists])
+        if self.used + len(flat) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), len(flat)), np.uint32)])
+        self.flat[self.used : self.used + len(flat)] = flat
+        at = self.used + np.cumsum(size) - size
+        self.used += len(flat)
+        every = np.concatenate([self.hash, hashes])
+        order = np.argsort(every, kind="stable")
+        self.hash, self.at, self.size = every[order], np.concatenate([self.at, at])[order], np.concatenate([self.size, size])[order]
+
+    def _ids(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
+
+    def _ask(self, words: list[bytes]) -> list[np.ndarray]:
+        """The library's ids of each word. Words go in runs with a stop word between, which is
+        cheaper than one call each; a word that holds the stop's character goes alone."""
+        out: list = [None] * len(words)
+        plain = [i for i, w in enumerate(words) if _STOP_BYTE not in w]
+        runs = [plain[i : i + RUN] for i in range(0, len(plain), RUN)]
+        texts = [(b" " + _STOP_BYTE + b" ").join(words[i] for i in run).decode() for run in runs]
+        for run, found in zip(runs, self.library.encode_batch_fast(texts, add_special_tokens=False)):
+            ids = np.array(found.ids, np.uint32)
+            stops = np.flatnonzero(ids == self.stop[0])
+            for i, part in zip(run, np.split(ids, stops)):
+                out[i] = part
+            for i in run[1:]:
+                out[i] = out[i][1:]
+        for i, w in enumerate(words):
+            if out[i] is None:
+                out[i] = self._ids(w.decode())
         return out
 
+    def encode(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts of a chunk, one after the other, and their number per text."""
+        found = scan.words(data, off)
+        start, end, row = found.start, found.end, found.row
+        closing = _IS_MARK[data[end - 1]] & (end - start > 1)
+        closing &= _IS_ALNUM[data[np.maximum(end - 2, 0)]]
+        core = scan.hash_spans(data, start, end - closing)
+        key = np.concatenate([core, _MARK_HASH[data[end[closing] - 1]]])
+        place = np.concatenate([2 * np.arange(len(core)), 2 * np.flatnonzero(closing) + 1])
+        order = np.argsort(place, kind="stable")
+        key, owner = key[order], row[place[order] // 2]
+        distinct, first, back = np.unique(core, return_index=True, return_inverse=True)
+        fresh = ~self._knows(distinct)
+        if fresh.any():
+            if len(self.hash) + int(fresh.sum()) > CACHE:
+                self._forget()
+                fresh = ~self._knows(distinct)
+            at = first[fresh]
+            raw = data.tobytes()
+            spans = zip(start[at].tolist(), (end - closing)[at].tolist())
+            self._add(distinct[fresh], self._ask([raw[a:b] for a, b in spans]))
+        slot = np.empty(len(key), np.int64)
+        is_core = place[order] % 2 == 0
+        slot[is_core] = np.searchsorted(self.hash, distinct)[back]
+        slot[~is_core] = np.searchsorted(self.hash, key[~is_core])
+        size = self.size[slot]
+        total = int(size.sum())
+        ids = self.flat[np.repeat(self.at[slot] - (np.cumsum(size) - size), size) + np.arange(total)]
+        counts = np.bincount(owner, size, len(off) - 1).astype(np.int64)
+        return self._whole(data, off, ids, counts)
+
+    def _knows(self, hashes: np.ndarray) -> np.ndarray:
+        at = np.minimum(np.searchsorted(self.hash, hashes), len(self.hash) - 1)
+        return self.hash[at] == hashes
+
+    def _whole(self, data, off, ids, counts):
+        """Texts with a special token's string, case aside, are encoded again as a whole."""
+        raw = data.tobytes()
+        low = raw.lower()
+        if not any(s in low for s in self.special):
+            return ids, counts
+        ends = np.cumsum(counts)
+        parts = np.split(ids, ends[:-1])
+        for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist())):
+            if any(s in low[a:b] for s in self.special):
+                parts[i] = self._ids(raw[a:b].decode())
+        return np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
+
+
+def stream_of_marks() -> np.ndarray:
+    return _MARK_HASH[list(_MARK_BYTES)]
+
+
+_STOP, _STOP_BYTE = "\x01", b"\x01"
+RUN = 200
+_MARK_BYTES = b".,;:!?"
+_IS_MARK = scan.byte_set(*[(m, m) for m in _MARK_BYTES])
+_IS_ALNUM = scan.byte_set((48, 57), (65, 90), (97, 122))
+#: A closing mark split off is told from a word that is that mark alone.
+_MARK_HASH = scan.stream(256, 31337)
+
 
 @lru_cache(maxsize=2)
 def _tokenizer(path: str) -> WordTokenizer:
@@ -116,31 +184,45 @@ def _tokenizer(path: str) -> WordTokenizer:
     return WordTokenizer(path)
 
 
-def tokenise(docs: DataFrame, path: str, end_id: int) -> DataFrame:
-    """(doc_id, ids): ids as little-endian 32-bit bytes, the end id last."""
-    end = np.array([end_id], "<u4").tobytes()
+def id_type(tokenizer: str, end_id: int) -> str:
+    """Narrowest unsigned type of a tokenizer's ids."""
+    from tokenizers import Tokenizer
 
-    def fn(batch):
-        column, out = batch.column(1), []
-        for _, _, data, off in scan.chunks(column, 2 << 20):
-            raw, off = data.tobytes(), off.tolist()
-            out += _tokenizer(path).encode([raw[a:b] for a, b in zip(off, off[1:])])
-        return pa.RecordBatch.from_arrays([batch.column(0), pa.array([x + end for x in out], pa.binary())], names=["doc_id", "ids"])
+    return "<u2" if max(Tokenizer.from_file(tokenizer).get_vocab_size(), end_id) < 1 << 16 else "<u4"
 
-    return scan.map_arrow(docs.select(F.col("doc_id").cast("long"), "text"), fn, "doc_id long, ids binary")
 
+def tokenise(docs: DataFrame, path: str, end_id: int) -> DataFrame:
+    """(doc_id, ids): ids as little-endian bytes of :func:`id_type`, the end id last."""
+    kind = id_type(path, end_id)
 
-def id_counts(tokens: DataFrame) -> DataFrame:
+    def run(batches):
+        for batch in batches:
+            for low, high, data, off in scan.chunks(batch.column(1), CHUNK):
+                ids, counts = _tokenizer(path).encode(data, off)
+                ends = np.cumsum(counts + 1)
+                flat = np.full(int(ends[-1]), end_id, kind)
+                gap = np.ones(len(flat), bool)
+                gap[ends - 1] = False
+                flat[gap] = ids
+                width = flat.dtype.itemsize
+                offsets = pa.array(np.concatenate([[0], ends * width]), pa.int32())
+                column = pa.BinaryArray.from_buffers(pa.binary(), high - low, [None, offsets.buffers()[1], pa.py_buffer(flat.tobytes())])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(low, high - low), column], names=["doc_id", "ids"])
+
+    return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, ids binary")
+
+
+def id_counts(tokens: DataFrame, kind: str) -> DataFrame:
     """(id, n) over all documents."""
 
     def run(batches):
         total = np.zeros(0, dtype=np.int64)
         for batch in batches:
-            for raw in batch.column(0):
-                count = np.bincount(np.frombuffer(raw.as_buffer(), "<u4").astype(np.int64))
-                if len(count) > len(total):
-                    count, total = total, count.astype(np.int64)
-                total[: len(count)] += count
+            data, off = scan.string_buffers(batch.column(0))
+            count = np.bincount(np.frombuffer(data[off[0] : off[-1]].tobytes(), kind)).astype(np.int64)
+            if len(count) > len(total):
+                count, total = total, count
+            total[: len(count)] += count
         held = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(held), pa.array(total[held])], names=["id", "n"])
 
@@ -150,8 +232,10 @@ def id_counts(tokens: DataFrame) -> DataFrame:
 def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int) -> None:
     """Tokenise ``docs`` and write the files under ``path``."""
     spark = docs.sparkSession
+    kind = id_type(tokenizer, end_id)
+    width = int(kind[-1])
     tokens = cut(tokenise(docs, tokenizer, end_id), "tokens")
-    ranked = sorted(((-r["n"], r["id"]) for r in id_counts(tokens).collect()))
+    ranked = sorted(((-r["n"], r["id"]) for r in id_counts(tokens, kind).collect()))
     ids = np.array([i for _, i in ranked], dtype=np.int64)
     rank_of = np.zeros(int(ids.max()) + 1 if len(ids) else 1, dtype="<u4")
     rank_of[ids] = np.arange(len(ids))
@@ -159,8 +243,8 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int) -> Non
     spark.createDataFrame([(i, int(x)) for i, x in enumerate(ids)], "rank int, id long").coalesce(1).write.parquet(f"{path}/ranks")
 
     def block(part, number, start, rows):
-        counts = np.array([len(x) // 4 for _, x in rows], dtype="<u4")
-        codes = shared.value[np.frombuffer(b"".join(x for _, x in rows), "<u4")]
+        counts = np.array([len(x) // width for _, x in rows], dtype="<u4")
+        codes = shared.value[np.frombuffer(b"".join(x for _, x in rows), kind)]
         control, data = pack(codes)
         sizes = pack(counts)
         doc_ids = np.array([d or 0 for d, _ in rows], dtype="<i8").tobytes()
@@ -173,7 +257,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int) -> Non
         for batch in batches:
             for d, raw in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 rows.append((d, raw))
-                held += len(raw) // 4
+                held += len(raw) // width
                 if held >= BLOCK_TOKENS:
                     yield block(part, number, start, rows)
                     number, start, rows, held = number + 1, start + held, [], 0
