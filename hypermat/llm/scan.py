@@ -52,7 +52,9 @@ FOLD[65:91] += 32
 MARKS_FOLDED = MARKS.copy()
 MARKS_FOLDED[65:91] = False  # A-Z count as words once folded
 
-_BYTE_VALUE = stream(256, 7)[FOLD]
+#: Byte values of hashes that fold ASCII case, and of hashes that do not.
+FOLDED_VALUES = stream(256, 7)[FOLD]
+PLAIN_VALUES = stream(256, 7)
 _RADIX = U(0xD1342543DE82EF95)
 _RADIX_INV = U(pow(int(_RADIX), -1, 1 << 64))
 _powers = np.ones(1, dtype=U)
@@ -104,7 +106,7 @@ class Spans:
         self.first = np.concatenate([[0], np.cumsum(counts)])
 
 
-def hash_spans(data: np.ndarray, start: np.ndarray, end: np.ndarray, values: np.ndarray = _BYTE_VALUE) -> np.ndarray:
+def hash_spans(data: np.ndarray, start: np.ndarray, end: np.ndarray, values: np.ndarray = FOLDED_VALUES) -> np.ndarray:
     """Folded hash of each byte span; another table of byte values gives an independent hash."""
     n = len(data)
     power, inverse = _tables(n + 1)

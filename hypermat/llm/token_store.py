@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from hypermat.llm import scan
+from hypermat.llm.span_table import SpanTable, closing_marks, replace_texts
 from hypermat.llm.scratch import cut, fresh_path
 
 PART_DOCS = 8192
@@ -70,27 +71,8 @@ class WordTokenizer:
         self.library.no_padding()
         self.library.no_truncation()
         self.special = [t.content.lower().encode() for t in self.library.get_added_tokens_decoder().values()]
-        self.stop = self._ids(_STOP)
-        self.marks = [self._ids(chr(m)) for m in _MARK_BYTES]
-        self._forget()
-
-    def _forget(self) -> None:
-        self.hash, self.at, self.size = np.zeros(0, scan.U), np.zeros(0, np.int64), np.zeros(0, np.int64)
-        self.flat, self.used = np.zeros(1 << 20, np.uint32), 0
-        self._add(stream_of_marks(), self.marks)
-
-    def _add(self, hashes: np.ndarray, lists: list[np.ndarray]) -> None:
-        """Remember new words; keeps ``hash`` sorted."""
-        size = np.array([len(x) for x in lists], np.int64)
-        flat = np.concatenate([np.zeros(0, np.uint32), *lists])
-        if self.used + len(flat) > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros(max(len(self.flat), len(flat)), np.uint32)])
-        self.flat[self.used : self.used + len(flat)] = flat
-        at = self.used + np.cumsum(size) - size
-        self.used += len(flat)
-        every = np.concatenate([self.hash, hashes])
-        order = np.argsort(every, kind="stable")
-        self.hash, self.at, self.size = every[order], np.concatenate([self.at, at])[order], np.concatenate([self.size, size])[order]
+        self.stop = self._ids(_STOP_BYTE.decode())
+        self.table = SpanTable(self._ask, scan.FOLDED_VALUES, CACHE)
 
     def _ids(self, text: str) -> np.ndarray:
         return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
@@ -117,63 +99,25 @@ class WordTokenizer:
     def encode(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts of a chunk, one after the other, and their number per text."""
         found = scan.words(data, off)
-        start, end, row = found.start, found.end, found.row
-        closing = _IS_MARK[data[end - 1]] & (end - start > 1)
-        closing &= _IS_ALNUM[data[np.maximum(end - 2, 0)]]
-        core = scan.hash_spans(data, start, end - closing)
-        key = np.concatenate([core, _MARK_HASH[data[end[closing] - 1]]])
-        place = np.concatenate([2 * np.arange(len(core)), 2 * np.flatnonzero(closing) + 1])
+        closing = closing_marks(data, found.start, found.end)
+        # Even places are words, odd ones the marks behind them.
+        place = np.concatenate([2 * np.arange(len(closing)), 2 * np.flatnonzero(closing) + 1])
         order = np.argsort(place, kind="stable")
-        key, owner = key[order], row[place[order] // 2]
-        distinct, first, back = np.unique(core, return_index=True, return_inverse=True)
-        fresh = ~self._knows(distinct)
-        if fresh.any():
-            if len(self.hash) + int(fresh.sum()) > CACHE:
-                self._forget()
-                fresh = ~self._knows(distinct)
-            at = first[fresh]
-            raw = data.tobytes()
-            spans = zip(start[at].tolist(), (end - closing)[at].tolist())
-            self._add(distinct[fresh], self._ask([raw[a:b] for a, b in spans]))
-        slot = np.empty(len(key), np.int64)
-        is_core = place[order] % 2 == 0
-        slot[is_core] = np.searchsorted(self.hash, distinct)[back]
-        slot[~is_core] = np.searchsorted(self.hash, key[~is_core])
-        size = self.size[slot]
-        total = int(size.sum())
-        ids = self.flat[np.repeat(self.at[slot] - (np.cumsum(size) - size), size) + np.arange(total)]
-        counts = np.bincount(owner, size, len(off) - 1).astype(np.int64)
-        return self._whole(data, off, ids, counts)
-
-    def _knows(self, hashes: np.ndarray) -> np.ndarray:
-        at = np.minimum(np.searchsorted(self.hash, hashes), len(self.hash) - 1)
-        return self.hash[at] == hashes
-
-    def _whole(self, data, off, ids, counts):
-        """Texts with a special token's string, case aside, are encoded again as a whole."""
+        cut_end = found.end - closing
+        start = np.concatenate([found.start, cut_end[closing]])[order]
+        end = np.concatenate([cut_end, found.end[closing]])[order]
+        ids, counts = self.table.encode(data, start, end, found.row[place[order] // 2], len(off) - 1)
         raw = data.tobytes()
-        low = raw.lower()
-        if not any(s in low for s in self.special):
-            return ids, counts
-        ends = np.cumsum(counts)
-        parts = np.split(ids, ends[:-1])
-        for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist())):
-            if any(s in low[a:b] for s in self.special):
-                parts[i] = self._ids(raw[a:b].decode())
-        return np.concatenate(parts), np.array([len(p) for p in parts], np.int64)
+        low, whole = raw.lower(), {}
+        if any(s in low for s in self.special):
+            for i, (a, b) in enumerate(zip(off[:-1].tolist(), off[1:].tolist())):
+                if any(s in low[a:b] for s in self.special):
+                    whole[i] = self._ids(raw[a:b].decode())
+        return replace_texts(ids, counts, whole)
 
 
-def stream_of_marks() -> np.ndarray:
-    return _MARK_HASH[list(_MARK_BYTES)]
-
-
-_STOP, _STOP_BYTE = "\x01", b"\x01"
+_STOP_BYTE = b"\x01"
 RUN = 200
-_MARK_BYTES = b".,;:!?"
-_IS_MARK = scan.byte_set(*[(m, m) for m in _MARK_BYTES])
-_IS_ALNUM = scan.byte_set((48, 57), (65, 90), (97, 122))
-#: A closing mark split off is told from a word that is that mark alone.
-_MARK_HASH = scan.stream(256, 31337)
 
 
 @lru_cache(maxsize=2)
