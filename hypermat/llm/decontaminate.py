@@ -1,8 +1,8 @@
 """Benchmark passages in documents: SimHash windows, Hamming blocks, exact verification.
 
-For every item of n words, all n-word windows of a document that hold at least one of the
-benchmark's shingles get a 64-bit SimHash over their words (a window without any such shingle
-has similarity 0 and cannot pass). A multi-index over ``BLOCKS`` bytes of the fingerprints finds
+For every item of n words, all n-word windows of a document that hold as many of the benchmark's
+shingles as the threshold asks for get a 64-bit SimHash over their words (a window with fewer
+cannot pass, whatever the item). A multi-index over ``BLOCKS`` bytes of the fingerprints finds
 every item within ``RADIUS`` bits: two fingerprints at most RADIUS = BLOCKS * (ERRORS + 1) - 1
 bits apart agree on some byte up to ERRORS bits. Candidates are verified by the exact
 weighted-shingle similarity: the weight (multiplicity) of five-word shingles in common, as a
@@ -105,7 +105,10 @@ class ItemIndex:
                 for n in lengths:
                     if len(part) < n:
                         continue
-                    starts = np.flatnonzero(marked[n - width + 1 : len(part) - width + 2] > marked[: len(part) - n + 1])
+                    need = int(np.ceil(similarity * (n - width + 1) - 1e-9))
+                    starts = np.flatnonzero(marked[n - width + 1 : len(part) - width + 2] - marked[: len(part) - n + 1] >= max(1, need))
+                    if not len(starts):
+                        continue
                     prints = np.packbits(total[starts + n] - total[starts] > 0, axis=1)
                     group = self.groups[n]
                     for w, i in zip(*self.search(prints, group)):
