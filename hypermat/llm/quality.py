@@ -15,6 +15,9 @@ an empty table gives no rows; extra columns are ignored; null doc_ids pass throu
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -25,9 +28,17 @@ WINDOW = 5
 MIN_KEPT = 0.5
 #: A line of fewer words must end in punctuation.
 MIN_LINE_WORDS = 3
-NAVIGATION = r"(?i)(^|\s)(home|menu|login|log in|sign in|sign up|next|previous|back to top|read more|click here|share this|skip to content)(\s*[|>»/·]|\s*$)|(\S+\s*[|»>·]\s*){3,}"
+#: A menu word before a separator or at the end of the line.
+NAVIGATION = r"(?i)(^|\s)(home|menu|login|log in|sign in|sign up|next|previous|back to top|read more|click here|share this|skip to content)\s*([|>»/·]|$)"
+SEPARATORS = ("|", ">", "»", "/", "·")
+#: Lines with so many menu separators are menus.
+MENU_SEPARATORS = 3
 BOILERPLATE = r"(?i)(cookie policy|accept (all )?cookies|privacy policy|terms of (use|service)|enable javascript|javascript is (disabled|required)|subscribe to our newsletter|lorem ipsum)"
-ENDING = r"[.!?…。！？:;,][\"'”’)\]]*\s*$"
+#: One of these stands in every text that BOILERPLATE finds.
+TRIGGERS = ("cookie", "privacy policy", "terms of", "javascript", "newsletter", "lorem ipsum")
+ENDINGS = tuple(".!?…。！？:;,")
+CLOSERS = "\"'”’)]"
+_BLANKS = " \t\n\x0b\x0c\r"
 
 
 def let(value: Column, body) -> Column:
@@ -57,35 +68,55 @@ def repeated_words(words: Column) -> Column:
     )
 
 
-def line_passes(line: Column) -> Column:
-    """Whether one line stays."""
-    stripped = F.btrim(line, F.lit(" \t\n\x0b\x0c\r"))
-    symbols = F.length(line) - F.length(F.translate(line, SYMBOLS, ""))
-    worded = stripped != ""
-    ends = stripped.rlike(ENDING) | (F.size(F.split(stripped, f"[{BLANK}]+")) >= MIN_LINE_WORDS)
-    return worded & ends & ~stripped.rlike(NAVIGATION) & ~stripped.rlike(BOILERPLATE) & (symbols * 5 <= F.length(stripped))
+def holds(text: Column, *parts: str) -> Column:
+    return reduce(or_, [F.contains(text, F.lit(p)) for p in parts])
+
+
+def count_of(text: Column, characters: str) -> Column:
+    """Characters of a set in a text; texts without any are told by plain searches."""
+    return F.when(holds(text, *characters), F.length(text) - F.length(F.translate(text, characters, ""))).otherwise(0)
+
+
+def triggered(text: Column) -> Column:
+    """Whether a text may hold boilerplate at all."""
+    return let(F.lower(text), lambda low: holds(low, *TRIGGERS))
+
+
+def line_passes(line: Column, suspect: Column) -> Column:
+    """Whether one line stays. ``suspect``: whether its text may hold boilerplate."""
+
+    def judge_line(stripped: Column) -> Column:
+        ends = reduce(or_, [F.endswith(F.rtrim(stripped, F.lit(CLOSERS)), F.lit(e)) for e in ENDINGS])
+        enough = F.size(F.split(stripped, f"[{BLANK}]+")) >= MIN_LINE_WORDS
+        separated = holds(stripped, *SEPARATORS)
+        # Without a separator a menu word can only be the line's end, which is then no punctuation.
+        menu = (separated | ~ends) & (stripped.rlike(NAVIGATION) | (separated & (count_of(stripped, "".join(SEPARATORS)) >= MENU_SEPARATORS)))
+        return (stripped != "") & (ends | enough) & ~menu & ~(suspect & stripped.rlike(BOILERPLATE)) & (count_of(stripped, SYMBOLS) * 5 <= F.length(stripped))
+
+    return let(F.btrim(line, F.lit(_BLANKS)), judge_line)
 
 
 def judge(docs: DataFrame) -> DataFrame:
     """(doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept,
     clean_text, kept_share)."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    blanks = " \t\n\x0b\x0c\r"
     words = F.regexp_extract_all(text, F.lit(WORD), F.lit(0))
     lines = F.split(text, "\n")
-    worded = F.filter(lines, lambda x: F.translate(x, blanks, "") != "")
+    worded = F.filter(lines, lambda x: F.btrim(x, F.lit(_BLANKS)) != "")
+    sorted_out = lambda keep, glue: let(F.struct(lines.alias("l"), triggered(text).alias("s")), lambda t: F.array_join(F.filter(t["l"], lambda x: line_passes(x, t["s"]) == F.lit(keep)), glue))
     counted = docs.select(
         "doc_id",
-        let(words, lambda w: F.struct(F.size(w).cast("bigint").alias("n_words"), repeated_words(w).alias("n_repeat_words"))).alias("w"),
-        F.length(F.translate(text, blanks, "")).cast("bigint").alias("word_chars"),
-        (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("bigint").alias("n_symbols"),
+        let(words, lambda w: F.struct(F.size(w).cast("bigint").alias("n_words"), F.length(F.array_join(w, "")).cast("bigint").alias("word_chars"), repeated_words(w).alias("n_repeat_words"))).alias("w"),
+        count_of(text, SYMBOLS).cast("bigint").alias("n_symbols"),
         let(worded, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("bigint")).alias("n_dup_lines"),
-        F.array_join(F.filter(lines, line_passes), "\n").alias("clean_text"),
+        sorted_out(True, "\n").alias("clean_text"),
+        sorted_out(False, "").alias("removed"),
     )
-    share = F.when(F.col("word_chars") > 0, F.length(F.translate("clean_text", blanks, "")) / F.col("word_chars")).otherwise(0.0)
+    lost = F.length(F.translate("removed", _BLANKS, ""))
+    share = F.when(F.col("w.word_chars") > 0, 1 - lost / F.col("w.word_chars")).otherwise(0.0)
     failed = (F.col("w.n_words") < 10) | (100 * F.col("w.n_repeat_words") > 20 * F.col("w.n_words"))
     return counted.select(
-        "doc_id", "w.n_words", "word_chars", "n_symbols", "n_dup_lines", "w.n_repeat_words", failed.alias("base_failed"), (~failed & (share >= MIN_KEPT)).alias("kept"), "clean_text", share.alias("kept_share")
+        "doc_id", "w.n_words", "w.word_chars", "n_symbols", "n_dup_lines", "w.n_repeat_words", failed.alias("base_failed"), (~failed & (share >= MIN_KEPT)).alias("kept"), "clean_text", share.alias("kept_share")
     )
 
 
