@@ -44,6 +44,8 @@ def same_rows(found, wanted):
     assert sorted(found.columns) == sorted(wanted.columns)
     columns = sorted(found.columns)
     texts = []
+    numbers = [c for c in columns if {found[c].dtype.kind, wanted[c].dtype.kind} & {"f"}]
+    found, wanted = (f.astype({c: float for c in numbers}) for f in (found, wanted))
     for frame in (found, wanted):
         frame = frame[columns].copy()
         for c in columns:
