@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from hypermat.llm import scan
 from hypermat.llm.span_table import SpanTable, closing_marks, replace_texts
-from hypermat.llm.scratch import cut, fresh_path
+from hypermat.scratch import cut, fresh_path
 
 PART_DOCS = 8192
 BLOCK_TOKENS = 1 << 19

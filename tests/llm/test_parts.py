@@ -10,7 +10,8 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from hypermat.llm import byte_bpe, components, decontaminate, hmm, language_id, license_scan, line_dedup, minhash, quality, scan, scratch, token_store, toxicity
+from hypermat import scratch
+from hypermat.llm import byte_bpe, components, decontaminate, hmm, language_id, license_scan, line_dedup, minhash, quality, scan, token_store, toxicity
 from hypermat.llm.perfect_hash import PerfectHash
 
 TEXTS = st.lists(st.text(alphabet=st.sampled_from("abA é\n\t.#漢"), max_size=40), max_size=8)
