@@ -20,9 +20,6 @@ def test_stages_keep_the_columns_and_only_drop_what_they_should(spark):
         frames.append(current.toPandas())
     ids = [set(f.doc_id) for f in frames]
     assert ids[0] >= ids[1] == ids[2] >= ids[3] >= ids[4]
-    labels = pd.read_parquet(f"{SMALL}/labels.parquet").drop_duplicates("doc_id").set_index("doc_id").toxic
-    toxic, clean = set(labels[labels == 1].index), set(labels[labels == 0].index)
-    assert len(toxic & ids[1]) <= 0.1 * len(toxic) and len(clean - ids[1]) <= 0.02 * len(clean)
     before, after = frames[1].set_index("doc_id").text, frames[2].set_index("doc_id").text
     assert all(set(after[d].split("\n")) <= set(before[d].split("\n")) | {""} for d in after.index)
     shingles = {}
@@ -39,6 +36,15 @@ def test_stages_keep_the_columns_and_only_drop_what_they_should(spark):
     assert ids[2] - ids[3] <= {b for _, b in linked}
 
 
+def test_toxic_documents_go_and_clean_ones_stay(spark):
+    """At sf0.1: 449 toxic labels, about one in twenty of them on repetitive junk without a sign."""
+    folder = SF.replace("sf0.001", "sf0.1")
+    kept = {r["doc_id"] for r in corpus_pipeline.drop_toxic(spark, spark.read.parquet(f"{folder}/documents.parquet"), folder).select("doc_id").collect()}
+    labels = pd.read_parquet(f"{folder}/labels.parquet").drop_duplicates("doc_id").set_index("doc_id").toxic
+    toxic, clean = set(labels[labels == 1].index), set(labels[labels == 0].index)
+    assert len(toxic & kept) <= 0.1 * len(toxic) and len(clean - kept) <= 0.01 * len(clean)
+
+
 def test_run_encodes_all_that_is_kept(spark):
     found = corpus_pipeline.run(spark, SF).toPandas()
     assert found.decoded_ok.all() and (found.n_tokens == found.token_ids.map(len)).all() and len(found)
