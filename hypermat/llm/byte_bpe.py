@@ -31,8 +31,10 @@ from pyspark.sql import types as T
 from hypermat.llm import scan
 from hypermat.llm.span_table import SpanTable, closing_marks, replace_texts
 
-CACHE = 1_500_000
-CHUNK = 2 << 20
+CACHE = 700_000
+#: Most pairs whose merges a worker remembers; about 130 bytes each.
+PAIRS = 400_000
+CHUNK = 1 << 20
 
 
 @lru_cache(maxsize=4)
@@ -68,7 +70,7 @@ class MergeReplay:
         key = a << 32 | b
         found = self.made.get(key)
         if found is None:
-            if len(self.made) > 2_000_000:
+            if len(self.made) > PAIRS:
                 self.made.clear()
             found = self.made[key] = self.ranks.get(self.token[a] + self.token[b], -1)
         return found

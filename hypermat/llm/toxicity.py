@@ -65,13 +65,15 @@ class FactorizationMachine:
         share = float(np.mean(labels)) if len(labels) else 0.0
         if share in (0.0, 1.0):
             return cls(np.zeros(0, np.int64), 30.0 if share else -30.0, np.zeros(0), np.zeros((0, FACTORS)))
-        flat, size = np.concatenate(rows), np.array([len(r) for r in rows])
-        terms, place, held = np.unique(flat, return_inverse=True, return_counts=True)
-        toxic = np.bincount(place, np.repeat(labels, size), len(terms))
+        size = np.array([len(r) for r in rows])
+        flat = np.concatenate(rows)
+        held = np.bincount(flat, minlength=1 << BITS)
+        toxic = np.bincount(flat[np.repeat(labels > 0, size)], minlength=1 << BITS)
         n, expected = len(rows), held * share
         with np.errstate(divide="ignore", invalid="ignore"):
             link = (toxic - expected) ** 2 * n / (expected * (1 - share) * (n - held + 1e-9))
-        terms = terms[(held >= MIN_DOCS) & (link >= MIN_LINK)]
+        terms = np.flatnonzero((held >= MIN_DOCS) & (link >= MIN_LINK)).astype(np.int32)
+        del flat, held, toxic, expected, link
         coded = []
         for r in rows:
             at = np.minimum(np.searchsorted(terms, r), max(len(terms) - 1, 0))
@@ -128,7 +130,7 @@ def fit(docs: DataFrame, labels: DataFrame, max_per_class: int = MAX_PER_CLASS)
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(terms, pa.binary()), batch.column(2)], names=["doc_id", "terms", "toxic"])
 
     rows = scan.map_arrow(labelled(docs, labels, max_per_class).select("doc_id", "text", "toxic"), fn, "doc_id long, terms binary, toxic int").toPandas().sort_values(["doc_id", "terms"])
-    return FactorizationMachine.fit([np.frombuffer(t, "<i4").astype(np.int64) for t in rows["terms"]], rows["toxic"].to_numpy().astype(float))
+    return FactorizationMachine.fit([np.frombuffer(t, "<i4") for t in rows["terms"]], rows["toxic"].to_numpy().astype(float))
 
 
 def score_documents(docs: DataFrame, model: FactorizationMachine) -> DataFrame:
