@@ -633,6 +633,39 @@ def pattern_except(spark, d):
     return algebra.pattern_except(tab.order_part(spark, d), tab.order_part_month(spark, d))
 
 
+@_query(f'SELECT bi, {", ".join(f"count(*) FILTER (WHERE bj = {j})::BIGINT AS b{j}" for j in range(4))} FROM (SELECT ("row" * 4 // {_NPART})::INT AS bi, (col * 4 // {_NPART})::INT AS bj FROM ({O.matrix("MESHP")})) GROUP BY bi')
+def pivot_grid(spark, d):
+    found = algebra.pivot_grid(_mesh(spark, d), 4)
+    return found.select("bi", *[F.coalesce(F.col(str(j)), F.lit(0)).alias(f"b{j}") for j in range(4)])
+
+
+@_query(f'SELECT CASE WHEN val < 10 THEN 0 WHEN val < 30 THEN 10 ELSE 30 END::BIGINT AS low, count(*)::BIGINT AS n FROM ({O.matrix("PS")}) WHERE val < 1000000 GROUP BY 1')
+def value_bands(spark, d):
+    bounds = spark.createDataFrame([(0, 10), (10, 30), (30, 1_000_000)], "low bigint, high bigint")
+    return algebra.range_join(tab.part_supplier(spark, d).df, "val", bounds).groupBy("low").agg(F.count("*").alias("n"))
+
+
+@_query(f'SELECT a.k, a.n AS size_a FROM ({O.sizes("PS", "col")}) a ANTI JOIN (SELECT \"row\" AS k FROM ({O.matrix("SN")}) WHERE col < 5) b ON a.k = b.k')
+def unused_inner(spark, d):
+    """Suppliers of parts whose nation is outside the first five."""
+    sn = algebra.extract(tab.supplier_nation(spark, d), cols=(0, 4))
+    return P.unused_inner(tab.part_supplier(spark, d), sn)
+
+
+@_query(f'SELECT a."row", b.col, sum(a.val * b.val)::BIGINT AS val FROM ({O.matrix("UU")}) a JOIN ({O.matrix("UU")}) b ON a.col = b."row" WHERE a."row" <> a.col AND b."row" <> b.col GROUP BY 1, 2 HAVING sum(a.val * b.val) >= 3')
+def pruned_product(spark, d):
+    m = algebra.prune(tab.user_next(spark, d), F.col("row") != F.col("col"))
+    m = m.with_df(cut(m.df, "users"))
+    return algebra.prune(P.product(m, m), F.col("val") >= 3).df
+
+
+@_query(O.product("UK'", "UK"))
+def dual_layouts(spark, d):
+    """A matrix kept in both layouts: each side of the product reads the one sorted for it."""
+    columns, rows = formats.dual(tab.user_key(spark, d))
+    return P.product(columns.transpose(), rows).df
+
+
 # --- streams -------------------------------------------------------------------------------
 
 def _stream_source(spark, d):
@@ -669,6 +702,15 @@ def stream_state_product(spark, d):
     return found.groupBy("row", "col").agg(F.max("val").alias("val"))
 
 
+@_query("SELECT count(*)::BIGINT AS pairs FROM (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k FROM events) a JOIN (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k FROM events) b ON a.k = b.k AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 300000000")
+def stream_pair_product(spark, d):
+    """Entries of two streams with one inner index, at most five minutes apart."""
+    left = _stream_source(spark, d).select(F.col("user_id").alias("row"), F.col("k").alias("col"), F.lit(1).cast("bigint").alias("val"), "ts")
+    right = _stream_source(spark, d).select(F.col("k").alias("row"), F.col("user_id").alias("col"), F.lit(1).cast("bigint").alias("val"), "ts")
+    found = stream.run_to_memory(stream.pair_product(left, right, "5 minutes"), "hm_pairs", "append")
+    return found.agg(F.sum("val").cast("bigint").alias("pairs"))
+
+
 def queries():
     return dict(_QUERIES)
 

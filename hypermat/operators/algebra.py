@@ -109,7 +109,7 @@ def block_cube(m: SparseMatrix, q: int) -> DataFrame:
 
 def pivot_grid(m: SparseMatrix, q: int) -> DataFrame:
     """Entries per block, block columns side by side."""
-    return split2d(m, q).groupBy("bi").pivot("bj", list(range(q))).agg(F.count("*")).orderBy("bi")
+    return split2d(m, q).groupBy("bi").pivot("bj", list(range(q))).agg(F.count(F.lit(1))).orderBy("bi")
 
 
 def norms(m: SparseMatrix) -> DataFrame:

@@ -124,6 +124,12 @@ def assemble(runs: DataFrame, order: str = "row") -> DataFrame:
     return _compressed(SparseMatrix(runs, 0, 0), *(("row", "col") if order == "row" else ("col", "row")))
 
 
+def dual(m: SparseMatrix) -> tuple[SparseMatrix, SparseMatrix]:
+    """The matrix in both layouts, sorted by column and sorted by row; written once each."""
+    by = lambda *keys: m.with_df(cut(m.df.repartitionByRange(*keys).sortWithinPartitions(*keys), "layout"))
+    return by("col", "row"), by("row", "col")
+
+
 def split2d(m: SparseMatrix, q: int) -> DataFrame:
     """Triplets with their block coordinates in a q x q grid, indices rebased to the block. Any q
     works: block = floor(index * q / n)."""
