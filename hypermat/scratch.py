@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -16,7 +18,9 @@ def shared_root(spark: SparkSession) -> str:
     if found:
         return found.rstrip("/")
     if not _ROOTS:
-        _ROOTS.append("file://" + tempfile.mkdtemp(prefix="hypermat-"))
+        folder = tempfile.mkdtemp(prefix="hypermat-")
+        atexit.register(shutil.rmtree, folder, ignore_errors=True)
+        _ROOTS.append(f"file://{folder}")
     return _ROOTS[0]
 
 
