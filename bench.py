@@ -37,39 +37,66 @@ def run_query(fn, spark) -> float:
     return time.perf_counter() - began
 
 
-def kernel_sweep(n: int, degree: int, grids=(1, 4, 16, 32)) -> dict:
-    """Kernel seconds by grid on generated matrices, all kernels written in the same style: the
-    outer kernel by expansion against the accumulator kernel on plain and on doubly compressed
-    columns. speedup is against plain columns at the same p."""
+def generated(n: int) -> dict:
+    """Pairs of factors as (rows, cols): the four families of the experiments."""
+    import numpy as np
+
+    rng = np.random.default_rng(7)
+    unique = lambda r, c: divmod(np.unique(r * n + c), n)
+    uniform = [unique(rng.integers(0, n, 7 * n), rng.integers(0, n, 7 * n)) for _ in range(2)]
+    levels = n.bit_length() - 1
+    scalefree = []
+    for _ in range(2):
+        h = rng.integers(0, 100, (levels, 8 * n))
+        bits = 1 << np.arange(levels)[:, None]
+        scalefree.append(unique(((h >= 76) * bits).sum(axis=0), ((((h >= 57) & (h < 76)) | (h >= 95)) * bits).sum(axis=0)))
+    side = round(n ** (1 / 3))
+    v = np.arange(side**3)
+    x, y, z = v % side, v // side % side, v // side**2
+    near = [(v, v)] + [(v[ok], v[ok] + step) for ok, step in ((x > 0, -1), (x < side - 1, 1), (y > 0, -side), (y < side - 1, side), (z > 0, -side * side), (z < side - 1, side * side))]
+    place = rng.permutation(n)
+    mesh = unique(place[np.concatenate([r for r, _ in near])], place[np.concatenate([c for _, c in near])])
+    return {"random": uniform, "scalefree": scalefree, "scalefree_permuted": (scalefree[0], (np.arange(n), rng.permutation(n))), "mesh": (mesh, mesh)}
+
+
+def kernel_sweep(n: int, first, second, grids=(1, 4, 16, 32), most_pairs: int = 64) -> dict:
+    """Kernel seconds by p for one pair of factors, kernels written in one style: the outer kernel
+    by expansion against the dense accumulator on plain and on doubly compressed columns. From
+    grids with more block products a random sample of ``most_pairs`` is timed and scaled up;
+    speedup is against plain columns at the same p."""
     import numpy as np
 
     from hypermat.functions.semiring import PLUS_TIMES
     from hypermat.kernels import column, spa, vector
     from hypermat.kernels.blocks import Compressed
 
-    rng = np.random.default_rng(7)
-    keys = np.unique(rng.integers(0, n, degree * n) * n + rng.integers(0, n, degree * n))
-    rows, cols = keys // n, keys % n
-    values = np.ones(len(keys), np.int64)
+    rng = np.random.default_rng(1)
     out = {}
     for q in grids:
         size = n // q
-        bi, bj = rows // size, cols // size
-        # Every block row is a like sample of a uniform matrix: one is timed, times q is the sum.
+
+        def split(m):
+            rows, cols = m
+            key = rows // size * q + cols // size
+            order = np.argsort(key, kind="stable")
+            edge = np.searchsorted(key[order], np.arange(q * q + 1))
+            return lambda i, j: (rows[order[edge[i * q + j] : edge[i * q + j + 1]]] % size, cols[order[edge[i * q + j] : edge[i * q + j + 1]]] % size)
+
+        a_of, b_of = split(first), split(second)
+        picks = [(int(x) // (q * q), int(x) // q % q, int(x) % q) for x in (np.arange(q**3) if q**3 <= most_pairs else rng.choice(q**3, most_pairs, replace=False))]
         total = {"outer_dcc": 0.0, "column_heap": 0.0, "column_spa_dcc": 0.0, "column_spa_csc": 0.0}
-        picks = [(0, k, j) for k in range(q) for j in range(min(q, 2))]
         for i, k, j in picks:
-            a, b = (bi == i) & (bj == k), (bi == k) & (bj == j)
-            ac = Compressed.of(cols[a] % size, rows[a] % size, values[a], size)
-            bc = Compressed.of(cols[b] % size, rows[b] % size, values[b], size)
-            br = Compressed.of(rows[b] % size, cols[b] % size, values[b], size)
-            total["outer_dcc"] += vector.expand(ac, br, PLUS_TIMES)[3].seconds
-            total["column_spa_dcc"] += spa.columns(ac, bc, PLUS_TIMES, size, "dcc")[3].seconds
-            total["column_spa_csc"] += spa.columns(ac, bc, PLUS_TIMES, size, "csc")[3].seconds
-            if n <= 1 << 13:
-                total["column_heap"] += column.merge(ac, bc, PLUS_TIMES)[3].seconds
-        grown = q**3 / len(picks)
-        out[str(q * q)] = {x: round(t * grown, 3) for x, t in total.items() if t}
+            (ar, ac), (br, bc) = a_of(i, k), b_of(k, j)
+            if not len(ar) or not len(br):
+                continue
+            left = Compressed.of(ac, ar, np.ones(len(ar), np.int64), size)
+            rows = Compressed.of(br, bc, np.ones(len(br), np.int64), size)
+            cols = Compressed.of(bc, br, np.ones(len(br), np.int64), size)
+            total["outer_dcc"] += vector.expand(left, rows, PLUS_TIMES)[3].seconds
+            total["column_spa_dcc"] += spa.columns(left, cols, PLUS_TIMES, size, "dcc")[3].seconds
+            total["column_spa_csc"] += spa.columns(left, cols, PLUS_TIMES, size, "csc")[3].seconds
+            total["column_heap"] += column.merge(left, cols, PLUS_TIMES)[3].seconds
+        out[str(q * q)] = {x: round(t * q**3 / len(picks), 3) for x, t in total.items()}
         out[str(q * q)]["speedup_outer_dcc"] = round(total["column_spa_csc"] / max(1e-9, total["outer_dcc"]), 2)
     return out
 
@@ -88,8 +115,9 @@ def main() -> None:
         except Exception as error:  # a failing query is reported, the others still count
             secs[name] = None
             print(f"{name}: {str(error)[:200]}", flush=True, file=__import__("sys").stderr)
-    sweep = kernel_sweep(int(os.environ.get("BENCH_KERNEL_N", 1 << 13)), 7)
-    print(json.dumps({"metric": "headline queries", "value": round(sum(x for x in secs.values() if x), 3), "unit": "sec", "queries": secs, "sf": SF_DIR.rsplit("sf", 1)[-1], "kernel_sweep_random": sweep}))
+    n = int(os.environ.get("BENCH_KERNEL_N", 1 << 13))
+    sweep = {name: kernel_sweep(n, *pair) for name, pair in generated(n).items()}
+    print(json.dumps({"metric": "headline queries", "value": round(sum(x for x in secs.values() if x), 3), "unit": "sec", "queries": secs, "sf": SF_DIR.rsplit("sf", 1)[-1], "kernel_sweep": sweep}))
 
 
 if __name__ == "__main__":

@@ -26,8 +26,23 @@ class Counted:
 def intersection(a: Compressed, b: Compressed) -> np.ndarray:
     """(k, size_a, size_b, start_a, start_b) of inner indices in both; starts are positions in the
     entry arrays."""
-    k, at_a, at_b = np.intersect1d(a.ids, b.ids, assume_unique=True, return_indices=True)
-    return np.stack([k, np.diff(a.cp)[at_a], np.diff(b.cp)[at_b], a.cp[at_a], b.cp[at_b]], axis=1) if len(k) else np.zeros((0, 5), np.int64)
+    return np.stack(matches(a, b), axis=1)
+
+
+def matches(a: Compressed, b: Compressed):
+    """The columns of :func:`intersection`: the shorter id list is searched for in the longer."""
+    if len(a.ids) <= len(b.ids):
+        at_b = np.searchsorted(b.ids, a.ids)
+        held = at_b < len(b.ids)
+        held[held] = b.ids[at_b[held]] == a.ids[held]
+        at_a, at_b = np.flatnonzero(held), at_b[held]
+    else:
+        at_a = np.searchsorted(a.ids, b.ids)
+        held = at_a < len(a.ids)
+        held[held] = a.ids[at_a[held]] == b.ids[held]
+        at_a, at_b = at_a[held], np.flatnonzero(held)
+    start_a, start_b = a.cp[at_a], b.cp[at_b]
+    return a.ids[at_a], a.cp[at_a + 1] - start_a, b.cp[at_b + 1] - start_b, start_a, start_b
 
 
 def merge(a: Compressed, b: Compressed, s: Semiring, order: str = "row", counted: bool = False):

@@ -6,45 +6,61 @@ import numpy as np
 
 from hypermat.functions.semiring import Semiring
 from hypermat.kernels.blocks import Compressed, KernelStats, Timer
-from hypermat.kernels.outer import intersection
+from hypermat.kernels.outer import matches
 
 BUDGET = 4_000_000
 
 
 def _reduce(major: np.ndarray, minor: np.ndarray, values: np.ndarray, s: Semiring):
-    if not len(major):
+    """Sort by (major, minor) and add up equal positions; one sort key where it fits 63 bits."""
+    if len(major) < 2:
         return major, minor, values
-    order = np.lexsort((minor, major))
-    major, minor, values = major[order], minor[order], values[order]
-    first = np.flatnonzero(np.concatenate([[True], (major[1:] != major[:-1]) | (minor[1:] != minor[:-1])]))
-    return major[first], minor[first], s.np_plus.reduceat(values, first)
+    width = int(minor.max()) + 1
+    if (int(major.max()) + 1) * width < 1 << 62:
+        key = major * width + minor
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        fresh = key[1:] != key[:-1]
+    else:
+        order = np.lexsort((minor, major))
+        x, y = major[order], minor[order]
+        fresh = (x[1:] != x[:-1]) | (y[1:] != y[:-1])
+    first = np.concatenate([[0], np.flatnonzero(fresh) + 1])
+    at = order[first]
+    return major[at], minor[at], s.np_plus.reduceat(values[order], first)
 
 
 def expand(a: Compressed, b: Compressed, s: Semiring, order: str = "row", budget: int = BUDGET):
     """Outer product by expansion: at most about ``budget`` products at a time are laid out,
     sorted and summed, so memory is the budget plus the result. ``a`` by columns, ``b`` by rows."""
     stats = KernelStats()
-    kind = np.result_type(a.num, b.num) if len(a.num) and len(b.num) else np.int64
-    parts = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, kind))]
+    parts = []
     with Timer(stats):
-        table = intersection(a, b)
-        sizes = table[:, 1] * table[:, 2]
+        _, size_a, size_b, start_a, start_b = matches(a, b)
+        sizes = size_a * size_b
+        total = np.cumsum(sizes)
         low = 0
-        while low < len(table):
-            high = max(low + 1, int(np.searchsorted(np.cumsum(sizes[low:]), budget, side="right")) + low)
-            t, n = table[low:high], sizes[low:high]
-            step = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-            width = np.repeat(t[:, 2], n)
-            at_a = np.repeat(t[:, 3], n) + step // width
-            at_b = np.repeat(t[:, 4], n) + step % width
+        while low < len(sizes):
+            before = total[low] - sizes[low]
+            high = max(low + 1, int(np.searchsorted(total, before + budget, side="right")))
+            n = sizes[low:high]
+            count = int(total[high - 1] - before)
+            step = np.arange(count) - np.repeat(total[low:high] - n - before, n)
+            width = np.repeat(size_b[low:high], n)
+            x = step // width
+            at_a = np.repeat(start_a[low:high], n) + x
+            at_b = np.repeat(start_b[low:high], n) + step - x * width
             rows, cols, values = a.ir[at_a], b.ir[at_b], s.np_times(a.num[at_a], b.num[at_b])
-            stats.products += len(rows)
-            stats.peak_state = max(stats.peak_state, len(rows))
+            stats.products += count
+            stats.peak_state = max(stats.peak_state, count)
             parts.append(_reduce(rows, cols, values, s) if order == "row" else _reduce(cols, rows, values, s))
             low = high
-        major, minor, values = (np.concatenate(x) for x in zip(*parts))
-        if len(parts) > 2:
-            major, minor, values = _reduce(major, minor, values, s)
+        if len(parts) == 1:
+            major, minor, values = parts[0]
+        elif parts:
+            major, minor, values = _reduce(*(np.concatenate(x) for x in zip(*parts)), s)
+        else:
+            major, minor, values = np.zeros(0, np.int64), np.zeros(0, np.int64), a.num[:0]
     return (major, minor, values, stats) if order == "row" else (minor, major, values, stats)
 
 
