@@ -1,7 +1,7 @@
 """Licence notices: fixed phrases, and an exact set-similarity join with licence templates.
 
 A text block (line) matches a template when it holds at least ``threshold`` of the template's
-distinct words. Template words are ordered by their frequency over all documents, rarest first;
+distinct words (all of them if they are fewer than ``SHORT``). Template words are ordered by their frequency over all documents, rarest first;
 a block is a candidate only if it holds a word of the template's prefix, has enough words, and
 the prefix word's position still allows the threshold. Candidates are verified on whole sets, so
 the join loses nothing.
@@ -30,17 +30,27 @@ from hypermat.llm.line_dedup import line_spans
 PHRASES = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
 # Characteristic sentences of public licences and their labels.
 TEMPLATES = {
-    "apache-2.0": "licensed under the apache license version 2 0 you may not use this file except in compliance with the license",
-    "bsd": "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met",
-    "cc-by": "this work is licensed under a creative commons attribution license",
-    "cc-by-sa": "this work is licensed under a creative commons attribution sharealike license",
-    "cc0": "to the extent possible under law the author has waived all copyright and related or neighboring rights to this work",
-    "gpl": "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation",
-    "lgpl": "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license",
-    "mit": "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files",
-    "mpl-2.0": "this source code form is subject to the terms of the mozilla public license v 2 0",
-    "reserved": "copyright all rights reserved",
+    "licensed under the apache license version 2 0": "apache-2.0",
+    "licensed under the apache license version 2 0 you may not use this file except in compliance with the license": "apache-2.0",
+    "redistribution and use in source and binary forms with or without modification are permitted provided that the following conditions are met": "bsd",
+    "this work is licensed under a creative commons attribution license": "cc-by",
+    "licensed under cc by 4 0": "cc-by",
+    "licensed under cc by nc 4 0": "cc-by-nc",
+    "this work is licensed under a creative commons attribution noncommercial license": "cc-by-nc",
+    "licensed under cc by sa 4 0": "cc-by-sa",
+    "this work is licensed under a creative commons attribution sharealike license": "cc-by-sa",
+    "to the extent possible under law the author has waived all copyright and related or neighboring rights to this work": "cc0",
+    "licensed under the gnu general public license": "gpl",
+    "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation": "gpl",
+    "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license": "lgpl",
+    "released under the mit license": "mit",
+    "licensed under the mit license": "mit",
+    "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files": "mit",
+    "this source code form is subject to the terms of the mozilla public license v 2 0": "mpl-2.0",
+    "copyright all rights reserved": "reserved",
 }
+#: Templates with fewer distinct words must be held whole: one word less may be another licence.
+SHORT = 10
 THRESHOLD = 0.8
 MAX_TEMPLATE_WORDS = 100_000
 
@@ -66,19 +76,19 @@ def word_frequencies(docs: DataFrame, wanted: np.ndarray) -> dict[int, int]:
 
 
 class TemplateIndex:
-    """Templates as rarest-first word lists with an inverted index over their prefixes."""
+    """Templates (text to label) as rarest-first word lists with an inverted index over their prefixes."""
 
     def __init__(self, templates: dict[str, str], threshold: float, frequency: dict[int, int]):
         self.labels, self.sets, self.need, self.prefix = [], [], [], {}
         rarity = lambda w: (frequency.get(int(np.array(w, scan.U).view(np.int64)), 0), w)
-        every = sorted({w for text in templates.values() for w in hash_words(text).tolist()}, key=rarity)
+        every = sorted({w for text in templates for w in hash_words(text).tolist()}, key=rarity)
         self.order = {w: i for i, w in enumerate(every)}
-        for label, text in sorted(templates.items()):
+        for text, label in sorted(templates.items()):
             words = np.unique(hash_words(text))
             if not len(words):
                 continue
             listed = sorted(words.tolist(), key=self.order.__getitem__)
-            need = math.ceil(threshold * len(listed) - 1e-9)
+            need = len(listed) if len(listed) < SHORT else math.ceil(threshold * len(listed) - 1e-9)
             for position, w in enumerate(listed[: len(listed) - need + 1]):
                 self.prefix.setdefault(w, []).append((len(self.labels), position))
             self.labels.append(label)
@@ -106,9 +116,9 @@ class TemplateIndex:
 def scan_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, n_words, n_base, first_word, last_word, base_labels, blocks); ``base_labels`` is
     a sorted array, ``blocks`` an array of (label, line, containment)."""
-    if sum(len(t.split()) for t in templates.values()) > MAX_TEMPLATE_WORDS:
+    if sum(len(t.split()) for t in templates) > MAX_TEMPLATE_WORDS:
         raise ValueError(f"templates hold more than {MAX_TEMPLATE_WORDS} words")
-    vocabulary = np.unique(np.concatenate([np.zeros(0, scan.U), *map(hash_words, templates.values())]))
+    vocabulary = np.unique(np.concatenate([np.zeros(0, scan.U), *map(hash_words, templates)]))
     index = TemplateIndex(templates, threshold, word_frequencies(docs, vocabulary) if len(vocabulary) else {})
     sequences = [(hash_words(p), label) for p, label in phrases.items()]
 
@@ -181,7 +191,7 @@ def op1_license_scan(spark, sf_dir):
 
 def oracle() -> str:
     """The same rows by splitting and counting in SQL."""
-    templates = ", ".join(f"('{k}', '{v}')" for k, v in sorted(TEMPLATES.items()))
+    templates = ", ".join(f"('{label}', '{text}')" for text, label in sorted(TEMPLATES.items()))
     phrases = " UNION ALL ".join(
         "SELECT doc_id, i - 1 AS pos, '{label}' AS label FROM w, range(1, len(ws) - {n} + 2) r(i) WHERE {test}".format(label=label, n=len(p.split()), test=" AND ".join(f"ws[i + {j}] = '{x}'" for j, x in enumerate(p.split()))) for p, label in PHRASES.items()
     )
@@ -193,7 +203,7 @@ places AS ({phrases}),
 base AS (SELECT doc_id, count(*) AS n_base, min(pos) AS first_word, max(pos) AS last_word, list_sort(list(DISTINCT label)) AS ls FROM places GROUP BY doc_id),
 t AS (SELECT label, list_distinct(string_split(body, ' ')) AS ts FROM (VALUES {templates}) v(label, body)),
 lines AS (SELECT doc_id, list_distinct(regexp_extract_all(line, '{word}')) AS bs FROM (SELECT doc_id, unnest(string_split({fold}, chr(10))) AS line FROM documents)),
-met AS (SELECT doc_id, label, len(list_intersect(bs, ts))::DOUBLE / len(ts) AS c FROM lines, t WHERE len(list_intersect(bs, ts)) >= ceil({THRESHOLD} * len(ts) - 1e-9)),
+met AS (SELECT doc_id, label, len(list_intersect(bs, ts))::DOUBLE / len(ts) AS c FROM lines, t WHERE len(list_intersect(bs, ts)) >= CASE WHEN len(ts) < {SHORT} THEN len(ts) ELSE ceil({THRESHOLD} * len(ts) - 1e-9) END),
 blocks AS (SELECT doc_id, list(DISTINCT label) AS ls, max(c) AS best FROM met GROUP BY doc_id)
 SELECT w.doc_id, len(ws)::BIGINT AS n_words, coalesce(n_base, 0)::BIGINT AS n_base, first_word::BIGINT AS first_word, last_word::BIGINT AS last_word,
   coalesce(array_to_string(base.ls, ','), '') AS base_labels,

@@ -85,13 +85,18 @@ def test_multi_index_finds_everything_within_the_radius():
 def test_template_join_equals_brute_force():
     rng = random.Random(4)
     vocabulary = [f"w{i}" for i in range(30)]
-    templates = {f"t{i}": " ".join(rng.sample(vocabulary, rng.randint(1, 9))) for i in range(12)}
+    templates = {" ".join(rng.sample(vocabulary, rng.randint(1, 14))): f"t{i}" for i in range(14)}
     frequency = {int(license_scan.hash_words(w).view(np.int64)[0]): rng.randint(0, 50) for w in vocabulary}
     index = license_scan.TemplateIndex(templates, 0.8, frequency)
     for _ in range(400):
-        block = rng.choices(vocabulary, k=rng.randint(0, 25))
-        want = sorted((k, len(set(block) & set(t.split())) / len(set(t.split()))) for k, t in templates.items() if len(set(block) & set(t.split())) >= 0.8 * len(set(t.split())) - 1e-9)
-        assert sorted(index.match(license_scan.hash_words(" ".join(block)))) == want
+        block = rng.choices(vocabulary, k=rng.randint(0, 35))
+        want = []
+        for text, label in templates.items():
+            words = set(text.split())
+            both = len(set(block) & words)
+            if both >= (len(words) if len(words) < license_scan.SHORT else 0.8 * len(words) - 1e-9):
+                want.append((label, both / len(words)))
+        assert sorted(index.match(license_scan.hash_words(" ".join(block)))) == sorted(want)
 
 
 def test_min_max_bands_estimate_similarity():
