@@ -19,7 +19,6 @@ from __future__ import annotations
 
 import base64
 import heapq
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -33,17 +32,17 @@ from hypermat.llm.span_table import SpanTable, closing_marks, replace_texts
 
 CACHE = 700_000
 #: Most pairs whose merges a worker remembers; about 130 bytes each.
-PAIRS = 400_000
+PAIRS = 300_000
 CHUNK = 1 << 20
 
 
-@lru_cache(maxsize=4)
+@scan.worker_cache
 def load_ranks(path: str) -> dict[bytes, int]:
     with open(path, "rb") as f:
         return {base64.b64decode(token): int(rank) for token, rank in (line.split() for line in f if line.strip())}
 
 
-@lru_cache(maxsize=4)
+@scan.worker_cache
 def token_bytes(path: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """All tokens' bytes in order of rank, where each begins, and its length."""
     ranks = load_ranks(path)
@@ -214,7 +213,7 @@ class Encoder:
 _OTHER_BLANKS = regex.compile(r"[\x1c-\x1f]|[^\S\t-\r ]")
 
 
-@lru_cache(maxsize=2)
+@scan.worker_cache
 def encoder(path: str, pattern: str) -> Encoder:
     return Encoder(path, pattern)
 

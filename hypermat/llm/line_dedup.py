@@ -167,6 +167,7 @@ def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> Data
     schema = T.StructType([*docs.schema.fields, T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType())])
 
     def fn(left: pa.Table, right: pa.Table) -> pa.Table:
+        scan.clear_caches()
         left = left.drop_columns([_B]).combine_chunks()
         known = np.sort(right.column("first").to_numpy())
         order = np.argsort(right.column("first").to_numpy(), kind="stable")

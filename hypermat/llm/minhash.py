@@ -107,9 +107,9 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     def fn(batch):
         keep = np.zeros(batch.num_rows, dtype=bool)
-        left, right = batch.column(2).to_pylist(), batch.column(3).to_pylist()
-        for i, (x, y) in enumerate(zip(left, right)):
-            x, y = np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8")
+        left, right = batch.column(2), batch.column(3)
+        for i in range(batch.num_rows):
+            x, y = (np.frombuffer(c[i].as_buffer(), "<u8") for c in (left, right))
             if len(x) > len(y):
                 x, y = y, x
             at = np.searchsorted(y, x)

@@ -9,6 +9,7 @@ share a hash with probability 2**-64.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -163,15 +164,34 @@ def shingles(found: Spans, width: int) -> tuple[np.ndarray, np.ndarray]:
     return out_row, out
 
 
+SLICE_ROWS = 1000
+_caches: list = []
+
+
+def worker_cache(fn):
+    """``lru_cache`` of two entries that a worker drops when it turns to another operator."""
+    cached = lru_cache(maxsize=2)(fn)
+    _caches.append(cached)
+    return cached
+
+
+def clear_caches() -> None:
+    for cached in _caches:
+        cached.cache_clear()
+
+
 def map_arrow(df, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema):
-    """``mapInArrow`` for a function of one batch."""
+    """``mapInArrow`` for a function of one batch, given at most ``SLICE_ROWS`` rows at a time, so
+    that what it lays out stays small beside the batch that Spark sends."""
 
     def run(batches):
+        clear_caches()
         for batch in batches:
-            if batch.num_rows:
-                out = fn(batch)
+            for low in range(0, batch.num_rows, SLICE_ROWS):
+                out = fn(batch.slice(low, SLICE_ROWS))
                 if out is not None and out.num_rows:
                     yield out
+            pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
 

@@ -18,8 +18,6 @@ and reads back as no rows; only doc_id and text are read.
 
 from __future__ import annotations
 
-from functools import lru_cache
-
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
@@ -120,7 +118,7 @@ _STOP_BYTE = b"\x01"
 RUN = 200
 
 
-@lru_cache(maxsize=2)
+@scan.worker_cache
 def _tokenizer(path: str) -> WordTokenizer:
     import os
 
