@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import types as T
 
 U = np.uint64
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES = 1 << 19
 
 
 def mix(x: np.ndarray) -> np.ndarray:
