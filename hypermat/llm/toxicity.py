@@ -3,8 +3,8 @@
 score = sigmoid(b + sum_i w_i x_i + sum_{i<j} <v_i, v_j> x_i x_j), where x_i marks the presence
 of a hashed term (word or word prefix, ASCII case folded). The model is fitted on a bounded sample of labelled
 rows (``MAX_PER_CLASS`` per class): AdaGrad steps, L1 on the linear weights by soft thresholds,
-L2 on the factors. Only terms of ``MIN_DOCS`` sample documents that go with the label (``MIN_LINK``) have weights, so what is broadcast
-is bounded by the sample. Scoring is one pass without a shuffle.
+L2 on the factors. Terms of ``MIN_DOCS`` sample documents have weights that go with the label alone (``MIN_LINK``)
+or within a pair (``paired_terms``), so what is broadcast is bounded by the sample. Scoring is one pass without a shuffle.
 
 Edge cases: a null or empty text scores the model's bias alone; without labels of both classes
 the score is 0 (the share of toxic labels rounds to a class when only one is seen: 1 if all are
@@ -30,6 +30,8 @@ MAX_PER_CLASS = 4000
 MIN_DOCS = 3
 #: Least chi-square statistic of a term against the label, over the sample.
 MIN_LINK = 15.0
+#: Least likelihood-ratio statistic that a pair of terms gains over either of its terms.
+PAIR_LINK = 45.0
 EPOCHS = 12
 
 
@@ -48,6 +50,55 @@ def term_sets(column: pa.Array):
         yield low, high, row[order], term[order].astype(np.int64)
 
 
+def _surprise(toxic: np.ndarray, n: np.ndarray, expected: np.ndarray) -> np.ndarray:
+    """Likelihood-ratio statistic of ``toxic`` among ``n`` documents, 0 where not above ``expected``."""
+    clean, awaited = n - toxic, np.maximum(expected, 1e-9)
+    with np.errstate(divide="ignore", invalid="ignore"):
+        found = 2 * (toxic * np.log(toxic / awaited) + np.where(clean > 0, clean * np.log(clean / np.maximum(n - awaited, 1e-9)), 0))
+    return np.where(toxic > expected, found, 0.0)
+
+
+def paired_terms(rows: list[np.ndarray], labels: np.ndarray, chance: np.ndarray) -> np.ndarray:
+    """Terms of pairs that go with toxic documents of ``chance`` under 0.5 by ``PAIR_LINK`` more than
+    either term alone. All pairs of these documents are counted, and their clean documents."""
+    missed = np.flatnonzero((labels > 0) & (chance < 0.5))
+    if not len(missed):
+        return np.zeros(0, np.int64)
+    least = max(MIN_DOCS, int(np.ceil(PAIR_LINK / (2 * np.log(1 / max(chance[missed].min(), 1e-9))))))
+    terms = np.flatnonzero(np.bincount(np.concatenate([rows[i] for i in missed]), minlength=1 << BITS) >= least)
+    place = np.full(1 << BITS, -1, np.int32)
+    place[terms] = np.arange(len(terms))
+
+    def sides(at):
+        """The documents' places, the documents of each place and the sums of one and of ``chance`` by place."""
+        coded = [c[c >= 0] for c in (place[rows[i]] for i in at)]
+        flat, doc = np.concatenate([*coded, np.zeros(0, np.int32)]), np.repeat(np.arange(len(coded)), [len(c) for c in coded])
+        holders = np.split(doc[np.argsort(flat, kind="stable")], np.cumsum(np.bincount(flat, minlength=len(terms)))[:-1]) if len(terms) else []
+        return coded, holders, np.bincount(flat, minlength=len(terms)), np.bincount(flat, chance[at][doc], len(terms))
+
+    def together(side, at, i):
+        coded, holders = side[:2]
+        docs = [coded[d] for d in holders[i]]
+        flat = np.concatenate([*docs, np.zeros(0, np.int32)])
+        return np.bincount(flat, minlength=len(terms)), np.bincount(flat, np.repeat(chance[at][holders[i]], [len(c) for c in docs]), len(terms))
+
+    clean = np.flatnonzero(labels == 0)
+    hit, rest = sides(missed), sides(clean)
+    alone = _surprise(hit[2], hit[2] + rest[2], hit[3] + rest[3])
+    keep = np.zeros(len(terms), bool)
+    for i in range(len(terms)):
+        both, awaited = together(hit, missed, i)
+        bar = np.maximum(alone, alone[i]) + PAIR_LINK
+        open_ = (both >= least) & (_surprise(both, both, awaited) >= bar)
+        open_[: i + 1] = False
+        if open_.any():
+            other, more = together(rest, clean, i)
+            at = np.flatnonzero(open_ & (_surprise(both, both + other, awaited + more) >= bar))
+            keep[at] = True
+            keep[i] |= len(at) > 0
+    return terms[keep]
+
+
 class FactorizationMachine:
     """terms: sorted bucket numbers; bias, linear (n), factors (n, FACTORS)."""
 
@@ -74,6 +125,14 @@ class FactorizationMachine:
             link = (toxic - expected) ** 2 * n / (expected * (1 - share) * (n - held + 1e-9))
         terms = np.flatnonzero((held >= MIN_DOCS) & (link >= MIN_LINK)).astype(np.int32)
         del flat, held, toxic, expected, link
+        model, coded = cls._descend(rows, labels, terms, share, epochs, rate, l1, l2, seed)
+        chance = 1 / (1 + np.exp(-np.clip([model.margin(at) for at in coded], -35, 35)))
+        more = np.union1d(terms, paired_terms(rows, labels, chance)).astype(np.int32)
+        return cls._descend(rows, labels, more, share, epochs, rate, l1, l2, seed)[0] if len(more) > len(terms) else model
+
+    @classmethod
+    def _descend(cls, rows, labels, terms, share, epochs, rate, l1, l2, seed):
+        """Model over ``terms`` and the places of each row's terms in it."""
         coded = []
         for r in rows:
             at = np.minimum(np.searchsorted(terms, r), max(len(terms) - 1, 0))
@@ -101,7 +160,7 @@ class FactorizationMachine:
                 np.clip(dv, -1, 1, out=dv)
                 gv[at] += dv * dv
                 v[at] = own - 0.3 * rate * dv / np.sqrt(gv[at])
-        return model
+        return model, coded
 
 
 def labelled(docs: DataFrame, labels: DataFrame, max_per_class: int) -> DataFrame:

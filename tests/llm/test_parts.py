@@ -323,3 +323,19 @@ def test_leaks_survive_small_edits(spark):
 def test_scratch_tables_can_be_cleared(spark):
     scratch.cut(spark.range(3).toDF("id"), "probe")
     assert scratch.clear(spark) >= 1
+
+
+def test_toxicity_learns_pairs_of_neutral_terms():
+    """Terms 1 and 2 are toxic together and as common in clean as in toxic documents alone."""
+    rng, rows, labels = np.random.default_rng(0), [], []
+    for i in range(2400):
+        kind = i % 12
+        held = {0: {1, 2}, 1: {3}, 2: {3}, 3: {1}, 4: {1}, 5: {1}, 6: {2}, 7: {2}, 8: {2}}.get(kind, set())
+        rows.append(np.array(sorted(held | set(rng.choice(np.arange(1000, 1400), 12, replace=False).tolist())), "<i4"))
+        labels.append(float(kind < 3))
+    labels = np.array(labels)
+    model = toxicity.FactorizationMachine.fit(rows[:1200], labels[:1200])
+    place = np.full(1 << toxicity.BITS, -1)
+    place[model.terms] = np.arange(len(model.terms))
+    called = np.array([model.margin(p[p >= 0]) >= 0 for p in (place[r] for r in rows[1200:])])
+    assert called[labels[1200:] == 1].mean() > 0.95 and called[labels[1200:] == 0].mean() < 0.05
