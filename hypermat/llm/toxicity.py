@@ -112,7 +112,7 @@ class FactorizationMachine:
 
     @classmethod
     def fit(cls, rows: list[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS, rate: float = 0.1, l1: float = 2e-4, l2: float = 1e-4, seed: int = 3) -> FactorizationMachine:
-        """rows: distinct terms of each sample document. Classes weigh by their true shares."""
+        """rows: distinct terms of each sample document. Classes weigh by their shares in the sample."""
         share = float(np.mean(labels)) if len(labels) else 0.0
         if share in (0.0, 1.0):
             return cls(np.zeros(0, np.int64), 30.0 if share else -30.0, np.zeros(0), np.zeros((0, FACTORS)))
@@ -163,18 +163,18 @@ class FactorizationMachine:
         return model, coded
 
 
-def labelled(docs: DataFrame, labels: DataFrame, max_per_class: int) -> DataFrame:
+def labelled(docs: DataFrame, labels: DataFrame, max_per_class: int) -> tuple[DataFrame, float]:
     """(doc_id, text, toxic): at most about ``max_per_class`` rows of each class, chosen by a
-    hash of the id so that every run and size of cluster takes the same rows."""
+    hash of the id so that every run and size of cluster takes the same rows; and the log of
+    the clean rows' share in the sample over the toxic rows', which the true log odds lack."""
     marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where("doc_id is not null and toxic is not null")
     marks = marks.groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     size = {r["toxic"]: r["count"] for r in marks.groupBy("toxic").count().collect()}
     position = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)
-    share = F.lit(0.0)
-    for label in (0, 1):
-        share = F.when(F.col("toxic") == label, min(1.0, max_per_class / max(1, size.get(label, 0)))).otherwise(share)
-    picked = marks.where(position < share).limit(3 * max_per_class)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(picked), "doc_id")
+    part = [min(1.0, max_per_class / max(1, size.get(label, 0))) for label in (0, 1)]
+    share = F.when(F.col("toxic") == 0, part[0]).when(F.col("toxic") == 1, part[1]).otherwise(0.0)
+    picked = marks.where(position < share)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(picked), "doc_id"), float(np.log(part[0] / part[1]))
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_per_class: int = MAX_PER_CLASS) -> FactorizationMachine:
@@ -188,8 +188,11 @@ def fit(docs: DataFrame, labels: DataFrame, max_per_class: int = MAX_PER_CLASS)
                 terms[low + r] = np.unique(term[bounds[r] : bounds[r + 1]]).astype("<i4").tobytes()
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(terms, pa.binary()), batch.column(2)], names=["doc_id", "terms", "toxic"])
 
-    rows = scan.map_arrow(labelled(docs, labels, max_per_class).select("doc_id", "text", "toxic"), fn, "doc_id long, terms binary, toxic int").toPandas().sort_values(["doc_id", "terms"])
-    return FactorizationMachine.fit([np.frombuffer(t, "<i4") for t in rows["terms"]], rows["toxic"].to_numpy().astype(float))
+    sample, thinned = labelled(docs, labels, max_per_class)
+    rows = scan.map_arrow(sample.select("doc_id", "text", "toxic"), fn, "doc_id long, terms binary, toxic int").toPandas().sort_values(["doc_id", "terms"])
+    model = FactorizationMachine.fit([np.frombuffer(t, "<i4") for t in rows["terms"]], rows["toxic"].to_numpy().astype(float))
+    model.bias += thinned
+    return model
 
 
 def score_documents(docs: DataFrame, model: FactorizationMachine) -> DataFrame:

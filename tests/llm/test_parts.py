@@ -339,3 +339,14 @@ def test_toxicity_learns_pairs_of_neutral_terms():
     place[model.terms] = np.arange(len(model.terms))
     called = np.array([model.margin(p[p >= 0]) >= 0 for p in (place[r] for r in rows[1200:])])
     assert called[labels[1200:] == 1].mean() > 0.95 and called[labels[1200:] == 0].mean() < 0.05
+
+
+def test_toxicity_scores_do_not_follow_the_sample(spark):
+    """A word of half the toxic and a fifth of the clean documents, one in ten toxic: a sample of as
+    many clean as toxic rows gives the scores of all rows."""
+    toxic = lambda i: i % 10 == 0
+    docs = table(spark, [(i, f"filler{i % 7}" + (" weak" if (i // 10) % (2 if toxic(i) else 5) == 0 else "")) for i in range(3000)])
+    labels = spark.createDataFrame([(i, int(toxic(i))) for i in range(3000)], "doc_id bigint, toxic int")
+    asked = table(spark, [(1, ""), (2, "weak")])
+    every, few = ({r["doc_id"]: r["score"] for r in toxicity.score_documents(asked, toxicity.fit(docs, labels, n)).collect()} for n in (3000, 300))
+    assert all(abs(every[i] - few[i]) < 0.1 for i in every) and few[2] < 0.5
