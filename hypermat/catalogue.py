@@ -227,13 +227,22 @@ _EMB = "SELECT vec_id AS \"row\", pos - 1 AS col, round(v::DOUBLE * 1000)::BIGIN
 def block_valued_product(spark, d):
     """Embedding rows below 64 against themselves in 4 x 4 block entries; a block's cells are
     summed so that the result is one integer per block."""
-    e = algebra.extract(tab.embedding_entries(spark, d), rows=(0, 63))
+    return _block_sums(algebra.extract(tab.embedding_entries(spark, d), rows=(0, 63)))
+
+
+def _block_sums(e):
     left = P.block_valued(e, 4)
     right = P.block_valued(e.transpose(), 4)
     c = P.multiply_block_values(left, right, 4)
     return c.select("row", "col", F.round(F.aggregate("val", F.lit(0.0), lambda x, y: x + y)).cast("bigint").alias("val"))
 
 
+@_query(f'WITH e AS (SELECT "row" // 4 AS "row", col, sum(val) AS val FROM ({_EMB}) GROUP BY ALL) SELECT a."row", b."row" AS col, sum(a.val * b.val)::BIGINT AS val FROM e a JOIN e b ON a.col = b.col GROUP BY 1, 2')
+def block_valued_embeddings(spark, d):
+    """All embeddings against themselves as ``block_valued_product`` does the first 64."""
+    return _block_sums(tab.embedding_entries(spark, d))
+
+
 @_query(f'SELECT a."row", b."row" AS col, sum(a.val * b.val)::BIGINT AS val FROM ({_EMB}) a JOIN ({_EMB}) b ON a.col = b.col WHERE abs(a.val) > 250 AND abs(b.val) > 250 GROUP BY 1, 2')
 def embedding_sparse_product(spark, d):
     e = algebra.prune(tab.embedding_entries(spark, d), F.abs("val") > 250)

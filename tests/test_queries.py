@@ -50,3 +50,11 @@ def test_worked_example_nine(spark):
 def test_power_iteration_sums_to_one_at_most(spark):
     total = sum(r["val"] for r in catalogue.power_iteration(spark, SF).collect())
     assert 0.5 < total < 1.0001
+
+
+def test_block_valued_product_of_all_embeddings(spark):
+    from hypermat.sources import tables
+
+    blocks = {r["vec_id"] // 4 for r in tables.load(spark, SF, "embeddings").select("vec_id").collect()}
+    found = {(r["row"], r["col"]) for r in catalogue.queries()["block_valued_embeddings"](spark, SF).collect()}
+    assert len(blocks) > 16 and {a for a, _ in found} == blocks == {b for _, b in found}
