@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -147,13 +149,31 @@ def permutation(keys: DataFrame, key: str) -> DataFrame:
     return hashed.join(ranked, "__md5").select(key, "place")
 
 
+def mesh_box(n: int) -> tuple[int, int, int]:
+    """Sides of the smallest box of at least ``n`` vertices, none over twice another: the prime
+    factors of its volume, largest first, each go to the shortest side."""
+    for volume in itertools.count(max(1, n)):
+        rest, factors, p = volume, [], 2
+        while p * p <= rest:
+            while rest % p == 0:
+                factors.append(p)
+                rest //= p
+            p += 1
+        sides = [1, 1, 1]
+        for p in sorted([*factors, rest], reverse=True):
+            sides = sorted([sides[0] * p, *sides[1:]])
+        if sides[2] <= 2 * sides[0] or volume <= 2:
+            return tuple(sides)
+
+
 def mesh(spark, folder):
-    """7-point mesh over the part keys: 6 on the diagonal, -1 for each neighbour."""
+    """7-point mesh over the part keys: 6 on the diagonal, -1 for each neighbour. The box is cut
+    to as many vertices as there are parts."""
     n = load(spark, folder, "part").count()
-    nx, ny, nz = {200: (5, 5, 8), 2000: (10, 10, 20), 20000: (20, 25, 40)}.get(n) or (1, 1, n)
     from hypermat.sources.generators import mesh3d
 
-    return mesh3d(spark, nx, ny, nz)
+    m = mesh3d(spark, *mesh_box(n))
+    return SparseMatrix(m.df.where((F.col("row") < n) & (F.col("col") < n)), n, n)
 
 
 def quality_diagonal(spark, folder):

@@ -194,3 +194,17 @@ def test_update_by_delta(spark):
     a, d, b = gen.uniform_random(spark, 20, 2, 1), gen.uniform_random(spark, 20, 1, 5), gen.uniform_random(spark, 20, 2, 3)
     whole = P.product(algebra.add(a, d), b)
     assert algebra.same_bag(stream.batch_delta(a, d, b, P.product(a, b)), whole)
+
+
+def test_mesh_is_a_box_at_every_part_count(spark, tmp_path):
+    from hypermat.sources import tables
+
+    assert [tables.mesh_box(n) for n in (200, 2000, 20000)] == [(5, 5, 8), (10, 10, 20), (20, 25, 40)]
+    assert all(max(b) <= 2 * min(b) and n <= b[0] * b[1] * b[2] <= 1.6 * n for n in range(3, 3000) for b in [tables.mesh_box(n)])
+    spark.range(211).select(F.col("id").alias("p_partkey")).write.parquet(f"{tmp_path}/part.parquet")
+    m = tables.mesh(spark, str(tmp_path))
+    found = {(r["row"], r["col"]) for r in m.df.collect()}
+    x, y, _ = tables.mesh_box(211)
+    place = lambda i: (i % x, i // x % y, i // (x * y))
+    assert m.nrows == m.ncols == 211
+    assert found == {(a, b) for a in range(211) for b in range(211) if sum(abs(s - t) for s, t in zip(place(a), place(b))) <= 1}
