@@ -4,7 +4,8 @@ A text block (line) matches a template when it holds at least ``threshold`` of t
 distinct words (all of them if they are fewer than ``SHORT``). Template words are ordered by their frequency over all documents, rarest first;
 a block is a candidate only if it holds a word of the template's prefix, has enough words, and
 the prefix word's position still allows the threshold. Candidates are verified on whole sets, so
-the join loses nothing.
+the join loses nothing. A notice wrapped over lines matches by the same counts and prefixes in a
+window of neighbouring words (``TemplateIndex.wrapped``), of the template's length over the threshold.
 
 The templates are a stated, bounded set (``MAX_TEMPLATE_WORDS`` words in all, checked); they and
 the frequencies of their words are all that goes to the executors. Documents never move.
@@ -79,7 +80,7 @@ class TemplateIndex:
     """Templates (text to label) as rarest-first word lists with an inverted index over their prefixes."""
 
     def __init__(self, templates: dict[str, str], threshold: float, frequency: dict[int, int]):
-        self.labels, self.sets, self.need, self.prefix = [], [], [], {}
+        self.labels, self.sets, self.need, self.prefix, self.span = [], [], [], {}, []
         rarity = lambda w: (frequency.get(int(np.array(w, scan.U).view(np.int64)), 0), w)
         every = sorted({w for text in templates for w in hash_words(text).tolist()}, key=rarity)
         self.order = {w: i for i, w in enumerate(every)}
@@ -94,6 +95,7 @@ class TemplateIndex:
             self.labels.append(label)
             self.sets.append(frozenset(listed))
             self.need.append(max(1, need))
+            self.span.append(math.ceil(len(hash_words(text)) / threshold - 1e-9))
         self.probe = np.array(sorted(self.prefix), dtype=scan.U)
 
     def match(self, block: np.ndarray) -> list[tuple[str, float]]:
@@ -112,6 +114,28 @@ class TemplateIndex:
                     found.append((self.labels[t], both / len(self.sets[t])))
         return found
 
+    def wrapped(self, words: np.ndarray, line: np.ndarray, hits: np.ndarray) -> list[tuple[str, int, float]]:
+        """Label, first line and containment of the templates that a window of one text's words
+        holds over two or more lines; ``hits`` are the places of prefix words."""
+        best = {}
+        for p in hits.tolist():
+            for t, _ in self.prefix[int(words[p])]:
+                wanted, need, span = self.sets[t], self.need[t], self.span[t]
+                low, high = max(0, p - span + 1), min(len(words), p + span)
+                if line[low] == line[high - 1]:
+                    continue
+                around = words[low:high].tolist()
+                if len(wanted.intersection(around)) < need:
+                    continue
+                at = [i for i, w in enumerate(around) if w in wanted]
+                for first in at:
+                    inside = [i for i in at if first <= i < first + span]
+                    both = len({around[i] for i in inside})
+                    a, b = int(line[low + first]), int(line[low + inside[-1]])
+                    if both >= need and a < b and both > best.get((t, a), 0):
+                        best[t, a] = both
+        return [(self.labels[t], a, both / len(self.sets[t])) for (t, a), both in best.items()]
+
 
 def scan_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, n_words, n_base, first_word, last_word, base_labels, blocks); ``base_labels`` is
@@ -166,6 +190,16 @@ def scan_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates:
                         for label, share in sorted(index.match(found.hash[a:b])):
                             r = int(line_row[line])
                             mine[r].append({"label": label, "line": line - int(head[r]), "containment": share})
+                    hit_rows, bounds = np.unique(found.row[hits], return_index=True)
+                    for r, here in zip(hit_rows.tolist(), np.split(hits, bounds[1:])):
+                        a = int(found.first[r])
+                        words = found.hash[a : a + int(found.counts[r])]
+                        line = np.searchsorted(line_start, found.start[a : a + len(words)], side="right") - 1 - int(head[r])
+                        seen = {(x["label"], x["line"]) for x in mine[r]}
+                        for label, at_line, share in sorted(index.wrapped(words, line, here - a)):
+                            if (label, at_line) not in seen:
+                                seen.add((label, at_line))
+                                mine[r].append({"label": label, "line": at_line, "containment": share})
             blocks += mine
         kind = pa.list_(pa.struct([("label", pa.string()), ("line", pa.int64()), ("containment", pa.float64())]))
         return pa.RecordBatch.from_arrays(

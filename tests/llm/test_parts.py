@@ -350,3 +350,12 @@ def test_toxicity_scores_do_not_follow_the_sample(spark):
     asked = table(spark, [(1, ""), (2, "weak")])
     every, few = ({r["doc_id"]: r["score"] for r in toxicity.score_documents(asked, toxicity.fit(docs, labels, n)).collect()} for n in (3000, 300))
     assert all(abs(every[i] - few[i]) < 0.1 for i in every) and few[2] < 0.5
+
+
+def test_wrapped_licence_notices(spark):
+    bsd = "# Redistribution and use in source and binary forms, with or without\n# modification, are permitted provided that the following conditions\n# are met:"
+    mit = "x\n\nPermission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files"
+    far = "Redistribution and use in source and binary forms, with or without\n" + "filler " * 40 + "\nmodification, are permitted provided that the following conditions are met"
+    docs = table(spark, [(1, bsd), (2, mit), (3, "Licensed under the\nMIT License"), (4, far), (5, bsd.replace("\n# ", " "))])
+    found = {r["doc_id"]: sorted({(b["label"], b["line"]) for b in r["blocks"]}) for r in license_scan.scan_licenses(docs).collect()}
+    assert found == {1: [("bsd", 0)], 2: [("mit", 2)], 3: [("mit", 0)], 4: [], 5: [("bsd", 0)]}
