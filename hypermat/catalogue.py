@@ -156,6 +156,9 @@ def _co_op(method):
     return lambda spark, d: method(tab.customer_order(spark, d), tab.order_part(spark, d)).df
 
 
+_OPPS = O.product("OP", "PS")
+
+
 def _h_ps(method):
     def run(spark, d):
         h, ps = tab.order_part_month(spark, d), tab.part_supplier(spark, d)
@@ -164,6 +167,10 @@ def _h_ps(method):
     return run
 
 
+def _op_ps(method):
+    return lambda spark, d: method(tab.order_part(spark, d), tab.part_supplier(spark, d)).df
+
+
 for _name, _method in {
     "outer_row_major": lambda a, b: P.outer(a, b, order="row"), "outer_col_major": lambda a, b: P.outer(a, b, order="col"), "outer_trimmed": lambda a, b: P.outer(a, b, trimmed=True),
     "outer_dual": lambda a, b: P.outer_both(a, b)[0], "outer_dual_columns": lambda a, b: P.outer_both(a, b)[1], "outer_dcc": P.outer_dcc, "column_spa_dcc": P.column_spa, "row_spa": P.row_spa,
@@ -181,6 +188,7 @@ for _name, _method in {
     "base_heavy_light": lambda a, b: baselines.heavy_light(a, b, 60), "chosen_grid": lambda a, b: planner.multiply(a, b, q=4),
 }.items():
     _register(_name, _h_ps(_method), _HPS)
+    _register(f"{_name}_whole", _op_ps(_method), _OPPS)
 
 
 @_query(O.product("SN", "NR"))

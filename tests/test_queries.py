@@ -58,3 +58,10 @@ def test_block_valued_product_of_all_embeddings(spark):
     blocks = {r["vec_id"] // 4 for r in tables.load(spark, SF, "embeddings").select("vec_id").collect()}
     found = {(r["row"], r["col"]) for r in catalogue.queries()["block_valued_embeddings"](spark, SF).collect()}
     assert len(blocks) > 16 and {a for a, _ in found} == blocks == {b for _, b in found}
+
+
+def test_product_variants_meet_the_whole_table(spark):
+    from hypermat.sources import tables
+
+    orders = {r["row"] for r in tables.order_part(spark, SF).df.select("row").distinct().collect()}
+    assert {r["row"] for r in catalogue.queries()["blocked_q4_whole"](spark, SF).select("row").distinct().collect()} == orders
