@@ -359,3 +359,29 @@ def test_wrapped_licence_notices(spark):
     docs = table(spark, [(1, bsd), (2, mit), (3, "Licensed under the\nMIT License"), (4, far), (5, bsd.replace("\n# ", " "))])
     found = {r["doc_id"]: sorted({(b["label"], b["line"]) for b in r["blocks"]}) for r in license_scan.scan_licenses(docs).collect()}
     assert found == {1: [("bsd", 0)], 2: [("mit", 2)], 3: [("mit", 0)], 4: [], 5: [("bsd", 0)]}
+
+
+def test_toxicity_learns_a_label_that_only_a_pair_tells():
+    """Toxic with exactly one of two terms: each term, and every other, is as common in both classes."""
+    rng, rows, labels = np.random.default_rng(1), [], []
+    for _ in range(4000):
+        a, b = rng.random(2) < 0.5
+        others = rng.choice(2000, 30, replace=False) + 100
+        rows.append(np.array(sorted([*others.tolist(), *([7] if a else []), *([11] if b else [])]), "<i4"))
+        labels.append(float(a != b))
+    labels = np.array(labels)
+
+    def accuracy(pairs):
+        model = toxicity.FactorizationMachine.fit(rows[:3000], labels[:3000], pairs)
+        return (np.array([model.margin(model.places(r)) >= 0 for r in rows[3000:]]) == (labels[3000:] == 1)).mean()
+
+    assert accuracy(True) > 0.95 and accuracy(False) < 0.6
+
+
+def test_toxicity_sample_is_bounded_in_bytes(spark):
+    docs = table(spark, [(i, " ".join(f"w{i}x{j}" for j in range(50)) + (" vile" if i % 2 else " fine")) for i in range(200)])
+    labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id bigint, toxic int")
+    model = toxicity.fit(docs, labels, max_bytes=60_000)
+    asked = toxicity.score_documents(table(spark, [(1, "vile"), (2, "fine")]), model).collect()
+    assert {r["doc_id"]: r["score"] >= 0.5 for r in asked} == {1: True, 2: False}
+    assert toxicity._within_bytes([(0.1, 5), (0.3, 5), (0.2, 5)], 0.9, 10) == 0.3 and toxicity._within_bytes([(0.1, 5)], 0.9, 10) == 0.9
