@@ -196,6 +196,14 @@ def map_arrow(df, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema)
     return df.mapInArrow(run, schema)
 
 
+def fresh_name(columns: list[str], base: str) -> str:
+    """A column name that none of ``columns`` has, in any case: ``base``, underscores added as needed."""
+    taken = {c.lower() for c in columns}
+    while base.lower() in taken:
+        base += "_"
+    return base
+
+
 def with_field(df, name: str, kind: T.DataType) -> T.StructType:
     """Schema of ``df`` with one more column."""
     return T.StructType([*df.schema.fields, T.StructField(name, kind)])

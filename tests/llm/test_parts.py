@@ -70,16 +70,63 @@ def test_variable_byte_coding_round_trip(values):
 
 def test_multi_index_finds_everything_within_the_radius():
     rng = np.random.default_rng(0)
-    prints = rng.integers(0, 256, (200, 8), dtype=np.uint8)
-    index = decontaminate.ItemIndex([])
-    group = {"prints": prints, "tables": [decontaminate._NEAR[:, prints[:, b]] for b in range(decontaminate.BLOCKS)]}
-    asked = prints[rng.integers(0, 200, 500)].copy()
-    for row in asked:
-        for bit in rng.choice(64, rng.integers(0, 30), replace=False):
-            row[bit // 8] ^= 1 << (bit % 8)
-    found = set(zip(*(x.tolist() for x in index.search(asked, group))))
-    distance = decontaminate._BITS[asked[:, None, :] ^ prints[None, :, :]].sum(axis=2)
-    assert found == set(zip(*(x.tolist() for x in np.nonzero(distance <= decontaminate.RADIUS))))
+    prints = rng.integers(0, 2**64, 200, dtype=np.uint64)
+    asked = prints[rng.integers(0, 200, 2000)].copy()
+    for i in range(len(asked)):
+        for bit in rng.choice(64, rng.integers(0, 24), replace=False):
+            asked[i] ^= np.uint64(1) << np.uint64(bit)
+    index = decontaminate.HammingIndex(prints)
+    distance = np.bitwise_count(asked[:, None] ^ prints[None, :])
+    found = index.search(asked)
+    assert len(found[0]) and set(zip(*(x.tolist() for x in found))) == set(zip(*(x.tolist() for x in np.nonzero(distance <= decontaminate.RADIUS))))
+    # Buckets hold few of the items, and of unrelated fingerprints under one pair in a thousand lies within the radius.
+    others = rng.integers(0, 2**64, 200_000, dtype=np.uint64)
+    assert sum(len(items) for _, _, items in index.tables) / (decontaminate.BLOCKS << 16) < 0.02 * len(prints)
+    assert len(index.search(others)[0]) < 1e-3 * len(others) * len(prints)
+
+
+def test_fingerprints_of_windows_equal_those_of_their_words():
+    rng = np.random.default_rng(3)
+    hashes = rng.integers(0, 2**64, 900, dtype=np.uint64)
+    for length in (1, 5, 127, 128, 700):
+        every = decontaminate.Fingerprints(hashes, length).windows(length)
+        for s in (0, 17, len(hashes) - length):
+            assert every[s] == decontaminate.Fingerprints(hashes[s : s + length], length).windows(length)[0]
+    assert [decontaminate.window_length(n) for n in (1, 31, 32, 33, 63, 64, 67, 1000)] == [1, 31, 32, 32, 62, 64, 64, 992]
+
+
+def test_edited_passages_are_found():
+    """Items with words changed in places, in one run or at one end, as far as the threshold lets
+    them: more than nine in ten are found, of the last kind eight in ten."""
+    import pandas as pd
+    from conftest import SF
+
+    rng, cut = random.Random(5), lambda t: [w for w in "".join(c.lower() if c.isascii() and c.isalnum() or not c.isascii() else " " for c in t).split() if w]
+    items = {r.item_id: cut(r.text) for r in pd.read_parquet(SF.replace("sf0.001", "sf0.01") + "/benchmark.parquet").itertuples() if r.text}
+    index, total = decontaminate.ItemIndex([(k, " ".join(v)) for k, v in items.items()]), np.zeros(2)
+    for kind in ("places", "run", "end"):
+        asked = found = 0
+        for k, w in items.items():
+            n = len(w)
+            for _ in range(4):
+                v, most = list(w), int(0.2 * (n - 4))
+                if kind == "places":
+                    for at in rng.sample(range(4, n - 4), max(1, most // 5)):
+                        v[at] = f"z{rng.random()}".replace(".", "")
+                else:
+                    size = max(1, most - 4) if kind == "run" else most
+                    at = rng.randrange(4, n - size - 4) if kind == "run" else rng.choice([0, n - size])
+                    v[at : at + size] = [f"z{rng.random()}".replace(".", "") for _ in range(size)]
+                grams = lambda x: {tuple(x[i : i + 5]) for i in range(len(x) - 4)}
+                if len(grams(v) & grams(w)) < 0.8 * len(grams(w)):
+                    continue
+                asked += 1
+                data = np.frombuffer(" ".join(["other", "words", *v, "and", "more", "of", "them"]).encode(), np.uint8)
+                words = scan.words(data, np.array([0, len(data)]), scan.MARKS_FOLDED)
+                found += k in index.leaks(words.hash, words.row, words.first, 0.8).get(0, {})
+        assert asked > 60 and found >= (0.8 if kind == "end" else 0.95) * asked, (kind, found, asked)
+        total += np.array([found, asked])
+    assert total[0] >= 0.9 * total[1]
 
 
 def test_template_join_equals_brute_force():
@@ -320,6 +367,15 @@ def test_leaks_survive_small_edits(spark):
     assert found[1] == [(7, 1)] and [i for i, _ in found[2]] == [7] and found[3] == [] and found[4] == []
 
 
+def test_leaks_over_several_blocks_of_items(spark, monkeypatch):
+    items = [" ".join(f"i{k}w{j}" for j in range(20 + k)) for k in range(12)]
+    docs = table(spark, [(k, f"some words {items[k]} and others {items[(k + 1) % 12]}") for k in range(12)])
+    bench = spark.createDataFrame([(k, t) for k, t in enumerate(items)] + [(3, items[3])], "item_id bigint, text string")
+    monkeypatch.setattr(decontaminate, "BLOCK_BYTES", 600)
+    found = {r["doc_id"]: sorted(x["item_id"] for x in r["leaks"]) for r in decontaminate.find_leaks(docs, bench).collect()}
+    assert found == {k: sorted([k, (k + 1) % 12]) for k in range(12)}
+
+
 def test_scratch_tables_can_be_cleared(spark):
     scratch.cut(spark.range(3).toDF("id"), "probe")
     assert scratch.clear(spark) >= 1
