@@ -24,18 +24,19 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return linked.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 50) -> DataFrame:
+def connected_components(edges: DataFrame) -> DataFrame:
     """(node, component) for every node with an edge; component is the least node reachable.
 
     ``edges``: columns a and b. Loops and repeated edges are allowed. Each round is written to
-    the shared folder; only its checksum comes to the driver.
+    the shared folder; only its checksum comes to the driver. Rounds go on until nothing changes,
+    which takes about the square of the logarithm of the nodes. The joins on a hub's edges are
+    plain sort-merge joins, which adaptive execution splits by size.
     """
     now = cut(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     seen = None
-    for _ in range(max_rounds):
+    while True:
         now = cut(_star(_star(now, large=True), large=False), "edges")
         mark = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if mark == seen:
             return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
         seen = mark
-    raise RuntimeError("components did not settle")

@@ -1,22 +1,26 @@
 """Language-model scoring by a hidden Markov model.
 
-Tokens are words and one end per text. A word is emitted through its class, one of ``CLASSES``
-ranges of its hash; the end has a class of its own:
+Tokens are words and one end per text. A word is emitted through its class: each of the ``HEAD``
+most frequent training words is a class of its own, the others share ``TAIL`` ranges of their
+hash, the end has its own class:
 
     P(text) = sum over state paths of start * transitions * P(class | state), times P(word | class)
 
-P(word | class) comes from the counts of all training documents, with half a count added to each
-known word and to the unknown one. Start, transition and class probabilities of ``STATES``
-latent states are trained by Baum-Welch: each pass runs over every training document, tasks add
-up expected counts as integers (2**20 to a count, so the sum does not depend on its order), and
-one aggregate of at most STATES * (CLASSES + STATES + 2) rows reaches the driver. Sequences are
-cut into segments for training only; scores use the scaled forward recursion over whole texts,
-long ones as products of segment transfer matrices, which is the same sum in another order.
-
-Word counts never reach the driver or a broadcast. Documents are dealt into buckets; each bucket
-sends its distinct words to the shard of their hash, shards add the counts up and answer only for
-words of several buckets (a word of one bucket is counted there), and buckets score their
-documents with the answers.
+P(word | class) is 1 in a class of one word, and comes in the others from the counts of all
+training documents, with half a count added to each known word and to the unknown one. Start,
+transition and class probabilities of ``STATES`` latent states are trained by Baum-Welch: each
+pass runs over every training document, tasks add up expected counts as integers (2**20 to a
+count, so the sum does not depend on its order), and one aggregate of at most
+STATES * (CLASSES + STATES + 2) rows reaches the driver. Sequences are cut into segments for
+training only; scores use the scaled forward recursion over whole texts, long ones as products of
+segment transfer matrices, which is the same sum in another order.
+
+Documents are dealt into buckets of bounded documents and bytes. Each bucket counts its distinct
+words; per word the counts are added up before the shuffle, however many buckets hold it. The
+counts of words in at least one of ``WIDE`` buckets are broadcast: WIDE times the distinct words of
+a bucket bounds their number, whatever the corpus's size. The counts of rarer words go by a join
+to the buckets that hold them (a word of one bucket is counted there), and buckets score their
+documents with these answers.
 
 Edge cases: a null text is empty and has the end alone; every row is a document; without a
 training document N is 0 and scores rest on the added half counts; null doc_ids count for
@@ -32,21 +36,32 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from hypermat.llm import scan
+from hypermat.llm.line_dedup import bucket_count, bucketed
 from hypermat.scratch import cut
 
 STATES = 6
-CLASS_BITS = 11
-CLASSES = 1 << CLASS_BITS
+HEAD = 1024
+TAIL_BITS = 10
+TAIL = 1 << TAIL_BITS
+CLASSES = HEAD + TAIL
 END = CLASSES
 PASSES = 5
 SEGMENT = 512
 BUCKET_DOCS = 2500
+BUCKET_BYTES = 8 << 20
+#: Words in one of so many buckets are answered by a broadcast.
+WIDE = 8
 UNIT = float(1 << 20)
-_B, _S = "__hm_bucket", "__hm_shard"
+_B = "__hm_bucket"
 
 
-def _classes(hashes: np.ndarray) -> np.ndarray:
-    return (hashes >> scan.U(64 - CLASS_BITS)).astype(np.int64)
+def word_classes(hashes: np.ndarray, head: np.ndarray) -> np.ndarray:
+    """Classes of words; ``head``: the sorted hashes of the words that are classes of their own."""
+    tail = (hashes >> scan.U(64 - TAIL_BITS)).astype(np.int64) + HEAD
+    if not len(head):
+        return tail
+    at = np.minimum(np.searchsorted(head, hashes), len(head) - 1)
+    return np.where(head[at] == hashes, at, tail)
 
 
 class Hmm:
@@ -179,7 +194,7 @@ def log_likelihood(model: Hmm, first: np.ndarray, length: np.ndarray, values: np
     return out
 
 
-def sequences(column: pa.Array, limit: int = 2 << 20):
+def sequences(column: pa.Array, head: np.ndarray, limit: int = 2 << 20):
     """Per chunk: first row, word spans, and the class sequences with their ends: first position,
     length, classes."""
     for low, high, data, off in scan.chunks(column, limit):
@@ -187,7 +202,7 @@ def sequences(column: pa.Array, limit: int = 2 << 20):
         length = found.counts + 1
         first = np.cumsum(length) - length
         values = np.full(int(length.sum()), END, dtype=np.int64)
-        values[np.arange(len(found.hash)) + found.row] = _classes(found.hash)
+        values[np.arange(len(found.hash)) + found.row] = word_classes(found.hash, head)
         yield low, found, first, length, values
 
 
@@ -196,73 +211,63 @@ def held_out(doc_id: Column) -> Column:
 
 
 class CorpusCounts:
-    """answers (bucket, word, n): training counts of words that several buckets hold; totals and
-    distinct known words by class, ends included."""
+    """answers (bucket, word, n): training counts of words that several buckets hold, without the
+    wide ones; wide: sorted hashes and counts of words that many buckets hold; head: sorted hashes
+    of the words that are classes of their own; totals and distinct known words by class, ends
+    included."""
 
-    def __init__(self, answers: DataFrame, totals: np.ndarray, distinct: np.ndarray, buckets: int):
-        self.answers, self.totals, self.distinct, self.buckets = answers, totals, distinct, buckets
+    def __init__(self, answers: DataFrame, wide: tuple[np.ndarray, np.ndarray], head: np.ndarray, totals: np.ndarray, distinct: np.ndarray, buckets: int):
+        self.answers, self.wide, self.head, self.totals, self.distinct, self.buckets = answers, wide, head, totals, distinct, buckets
         self.tokens, self.vocabulary = int(totals.sum()), int(distinct.sum())
 
 
-def _bucketed(docs: DataFrame, buckets: int) -> DataFrame:
-    return docs.withColumn(_B, F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("int"))
+def _by_hash(counted: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Words and counts of a bounded table (word, n), in order of the unsigned hash."""
+    table = counted.select("word", "n").toArrow()
+    word, n = table.column("word").to_numpy().view(scan.U), table.column("n").to_numpy()
+    order = np.argsort(word)
+    return word[order], n[order]
 
 
-def gather(docs: DataFrame) -> CorpusCounts:
-    """Counts over (doc_id, text, trains) rows."""
-    buckets = max(1, -(-docs.count() // BUCKET_DOCS))
-    shards = 2 * buckets
+def local_counts(docs: DataFrame, buckets: int) -> DataFrame:
+    """(bucket, word, n): training occurrences of every distinct word of each bucket; held-out
+    documents' words come with 0."""
 
-    def local(table: pa.Table) -> pa.Table:
-        bucket = table.column(_B)[0].as_py()
+    def fn(table: pa.Table) -> pa.Table:
         trains = table.column("trains").to_numpy()
-        hashes, learned, ends = [], [], 0
-        for low, found, _, length, _ in sequences(table.column("text").combine_chunks()):
+        hashes, learned = [np.zeros(0, scan.U)], [np.zeros(0, bool)]
+        for low, _, data, off in scan.chunks(table.column("text").combine_chunks(), 2 << 20):
+            found = scan.words(data, off)
             hashes.append(found.hash)
             learned.append(trains[low + found.row])
-        hashes, learned = np.concatenate(hashes), np.concatenate(learned)
-        word, at = np.unique(hashes, return_inverse=True)
-        n = np.bincount(at, learned, len(word)).astype(np.int64)
-        ends = int(trains.sum())
-        shard = (word % scan.U(shards)).astype(np.int32)
-        # The ends go along as one more row, to shard 0, under bucket -1.
-        return pa.table(
-            {
-                _S: pa.array(np.append(shard, 0), pa.int32()),
-                "bucket": pa.array(np.append(np.full(len(word), bucket), -1), pa.int32()),
-                "word": pa.array(np.append(word.view(np.int64), 0), pa.int64()),
-                "n": pa.array(np.append(n, ends), pa.int64()),
-            }
-        )
+        word, at = np.unique(np.concatenate(hashes), return_inverse=True)
+        n = np.bincount(at, np.concatenate(learned), len(word)).astype(np.int64)
+        return pa.table({"bucket": pa.array(np.full(len(word), table.column(_B)[0].as_py()), pa.int32()), "word": pa.array(word.view(np.int64)), "n": pa.array(n)})
+
+    return bucketed(docs, buckets).groupBy(_B).applyInArrow(fn, "bucket int, word long, n long")
 
-    def add(table: pa.Table) -> pa.Table:
-        bucket, word, n = (table.column(c).to_numpy() for c in ("bucket", "word", "n"))
-        ends = int(n[bucket < 0].sum())
-        real = bucket >= 0
-        bucket, word, n = bucket[real], word[real], n[real]
-        distinct, at, held = np.unique(word, return_inverse=True, return_counts=True)
-        total = np.bincount(at, n, len(distinct)).astype(np.int64)
-        several = held[at] > 1
-        of = _classes(distinct.view(scan.U))
-        sums = np.bincount(of, total, CLASSES + 1).astype(np.int64)
-        known = np.bincount(of, total > 0, CLASSES + 1).astype(np.int64)
-        sums[END] += ends
-        lines = np.flatnonzero(sums)
-        return pa.table(
-            {
-                "bucket": pa.array(np.concatenate([bucket[several], np.full(len(lines), -1), np.full(len(lines), -2)]), pa.int32()),
-                "word": pa.array(np.concatenate([word[several], lines, lines]), pa.int64()),
-                "n": pa.array(np.concatenate([total[at][several], sums[lines], known[lines]]), pa.int64()),
-            }
-        )
 
-    rows = _bucketed(docs, buckets).groupBy(_B).applyInArrow(local, f"{_S} int, bucket int, word long, n long")
-    table = cut(rows.groupBy(_S).applyInArrow(add, "bucket int, word long, n long"), "word-counts")
+def gather(docs: DataFrame) -> CorpusCounts:
+    """Counts over (doc_id, text, trains) rows."""
+    buckets = bucket_count(docs, BUCKET_DOCS, BUCKET_BYTES)
+    rows = cut(local_counts(docs, buckets), "bucket-words")
+    words = cut(rows.groupBy("word").agg(F.sum("n").alias("n"), F.count("*").alias("held")), "words")
+    head, often = _by_hash(words.where("n > 0").orderBy(F.desc("n"), "word").limit(HEAD))
+    least = max(2, -(-buckets // WIDE))
+    many = words.where(F.col("held") >= least)
+    rare = rows.select("bucket", "word").join(F.broadcast(many.select("word")), "word", "left_anti")
+    answers = rare.join(words.where(F.col("held").between(2, least - 1)).select("word", "n"), "word").select("bucket", "word", "n")
     totals, distinct = np.zeros(CLASSES + 1, np.int64), np.zeros(CLASSES + 1, np.int64)
-    for r in table.where("bucket < 0").groupBy("bucket", "word").agg(F.sum("n").alias("n")).collect():
-        (totals if r["bucket"] == -1 else distinct)[r["word"]] = r["n"]
+    tail = F.shiftrightunsigned("word", 64 - TAIL_BITS).cast("int")
+    for r in words.groupBy(tail.alias("c")).agg(F.sum("n").alias("n"), F.sum((F.col("n") > 0).cast("bigint")).alias("known")).collect():
+        totals[HEAD + r["c"]], distinct[HEAD + r["c"]] = r["n"], r["known"]
+    elsewhere = word_classes(head, head[:0])
+    np.subtract.at(totals, elsewhere, often)
+    np.subtract.at(distinct, elsewhere, 1)
+    totals[: len(head)], distinct[: len(head)] = often, 1
+    totals[END] = docs.where("trains").count()
     distinct[END] = int(totals[END] > 0)
-    return CorpusCounts(table.where("bucket >= 0"), totals, distinct, buckets)
+    return CorpusCounts(answers, _by_hash(many), head, totals, distinct, buckets)
 
 
 def train(docs: DataFrame, counts: CorpusCounts, passes: int = PASSES) -> Hmm:
@@ -271,14 +276,15 @@ def train(docs: DataFrame, counts: CorpusCounts, passes: int = PASSES) -> Hmm:
     if not counts.tokens:
         return model
     for _ in range(passes):
-        shared = docs.sparkSession.sparkContext.broadcast(model)
+        shared = docs.sparkSession.sparkContext.broadcast((model, counts.head))
 
         def run(batches, shared=shared):
+            now, head = shared.value
             sums = [np.zeros(STATES), np.zeros((STATES, STATES)), np.zeros((CLASSES + 1, STATES))]
             for batch in batches:
-                for _, _, first, length, values in sequences(batch.column(0)):
+                for _, _, first, length, values in sequences(batch.column(0), head):
                     at, size, _, opening = _segments(first, length)
-                    for a, b in zip(sums, expected_counts(shared.value, at, size, opening, values)):
+                    for a, b in zip(sums, expected_counts(now, at, size, opening, values)):
                         a += b
             flat = np.rint(np.concatenate([x.reshape(-1) for x in sums]) * UNIT).astype(np.int64)
             held = np.flatnonzero(flat)
@@ -296,23 +302,30 @@ def train(docs: DataFrame, counts: CorpusCounts, passes: int = PASSES) -> Hmm:
 def score(docs: DataFrame, counts: CorpusCounts, model: Hmm) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of (doc_id, text,
     trains) rows."""
-    totals, distinct, tokens, vocabulary = counts.totals, counts.distinct, counts.tokens, counts.vocabulary
-    shared = docs.sparkSession.sparkContext.broadcast((model, np.log10(totals + 0.5 * (distinct + 1))))
+    totals, tokens, vocabulary = counts.totals, counts.tokens, counts.vocabulary
+    class_mass = np.log10(totals + 0.5 * (counts.distinct + 1))
+    class_mass[: len(counts.head)] = np.log10(totals[: len(counts.head)] + 0.5)
+    shared = docs.sparkSession.sparkContext.broadcast((model, counts.head, class_mass, counts.wide))
+
+    def counted(n: np.ndarray, word: np.ndarray, asked: np.ndarray, answer: np.ndarray) -> np.ndarray:
+        """``n`` with the answers in place of a bucket's own counts."""
+        if not len(asked):
+            return n
+        place = np.minimum(np.searchsorted(asked, word), len(asked) - 1)
+        return np.where(asked[place] == word, answer[place], n)
 
     def fn(left: pa.Table, right: pa.Table) -> pa.Table:
-        found, class_mass = shared.value
+        found, head, class_mass, wide = shared.value
         trains = left.column("trains").to_numpy()
         order = np.argsort(right.column("word").to_numpy().view(scan.U))
         asked, answer = right.column("word").to_numpy().view(scan.U)[order], right.column("n").to_numpy()[order]
-        parts = list(sequences(left.column("text").combine_chunks()))
+        parts = list(sequences(left.column("text").combine_chunks(), head))
         hashes = np.concatenate([p[1].hash for p in parts])
         learned = np.concatenate([trains[p[0] + p[1].row] for p in parts])
         word, at = np.unique(hashes, return_inverse=True)
         n = np.bincount(at, learned, len(word)).astype(np.int64)
-        if len(asked):
-            place = np.minimum(np.searchsorted(asked, word), len(asked) - 1)
-            n = np.where(asked[place] == word, answer[place], n)
-        log_count, mass = np.log10(n + 0.5), class_mass[_classes(word)]
+        n = counted(counted(n, word, asked, answer), word, *wide)
+        log_count, mass = np.log10(n + 0.5), class_mass[word_classes(word, head)]
         rows, low = [], 0
         end_count = int(totals[END])
         base_mass = np.log10(tokens + 0.5 * (vocabulary + 1))
@@ -343,7 +356,7 @@ def score(docs: DataFrame, counts: CorpusCounts, model: Hmm) -> DataFrame:
     def present(left: pa.Table, right: pa.Table) -> pa.Table:
         return fn(left, right) if left.num_rows else _NONE
 
-    return _bucketed(docs, counts.buckets).groupBy(_B).cogroup(counts.answers.groupBy("bucket")).applyInArrow(present, schema)
+    return bucketed(docs, counts.buckets).groupBy(_B).cogroup(counts.answers.groupBy("bucket")).applyInArrow(present, schema)
 
 
 _NONE = pa.schema(

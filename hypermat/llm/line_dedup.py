@@ -1,19 +1,20 @@
 """Removal of lines that repeat across documents, by a sharded minimal perfect hash.
 
 1. Every document gives its distinct line keys (128-bit hashes) under the document's bucket;
-   counts are combined per bucket before anything is keyed by line, so a line that a third of
-   the documents hold costs one row per bucket.
+   counts are combined per bucket, and then per line before the shuffle, so a line that a third of
+   the documents hold costs one row per task.
 2. Each shard of the key space becomes one index row: a minimal perfect hash, and by its index
    a fingerprint, a document count and the largest document id.
-3. Buckets probe the shards' arrays with their distinct keys and get back only repeated lines.
+3. Buckets probe the shards' arrays with their distinct keys and get back only repeated lines. A
+   shard that is asked more often than ``SHARD_ASKED`` is copied, and each copy answers a part.
 4. Documents, grouped by bucket, drop the lines found.
 
-Nothing is broadcast; shard and bucket sizes are set by row counts and do not grow with the data.
+Nothing is broadcast; shards are bounded in keys, buckets in documents and bytes.
 
 Edge cases: a null text counts as one empty line and stays null; every input row is a document,
 so repeated rows count as often as they occur; a null doc_id orders below all others; an empty
-table gives an empty result; extra columns pass through, but input columns named ``n_lines`` or
-``n_dropped`` are replaced by the operator's own.
+table gives an empty result; extra columns pass through, but input columns with the names of the
+two counts (``n_lines`` and ``n_dropped``, or the ``names`` given) are replaced by the operator's own.
 """
 
 from __future__ import annotations
@@ -24,12 +25,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from hypermat.llm import scan
+from hypermat.llm import scan, skew
 from hypermat.llm.perfect_hash import PerfectHash
 from hypermat.scratch import cut
 
 BUCKET_DOCS = 256
+BUCKET_BYTES = 4 << 20
 SHARD_KEYS = 20_000
+SHARD_ASKED = 100_000
 _B, _S = "__hm_bucket", "__hm_shard"
 _LOWEST = -(1 << 63)
 _SECOND = scan.stream(256, 1234)[scan.FOLD]
@@ -62,8 +65,16 @@ def line_keys(data: np.ndarray, off: np.ndarray, min_chars: int):
     return row, first, second, eligible
 
 
-def _bucketed(docs: DataFrame, buckets: int) -> DataFrame:
-    return docs.withColumn(_B, F.pmod(F.xxhash64(F.col("doc_id")), F.lit(buckets)).cast("int"))
+def bucket_count(docs: DataFrame, most_docs: int, most_bytes: int) -> int:
+    """Buckets of about ``most_docs`` documents or ``most_bytes`` of text, whichever is less."""
+    size = docs.agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("bytes")).first()
+    return max(1, -(-size["n"] // most_docs), -(-(size["bytes"] or 0) // most_bytes))
+
+
+def bucketed(docs: DataFrame, buckets: int, name: str = _B) -> DataFrame:
+    """Documents with their bucket, by id; those without an id by their text."""
+    mark = F.when(F.col("doc_id").isNull(), F.xxhash64("text")).otherwise(F.xxhash64("doc_id"))
+    return docs.withColumn(name, F.pmod(mark, F.lit(buckets)).cast("int"))
 
 
 def line_counts(docs: DataFrame, buckets: int, min_chars: int) -> DataFrame:
@@ -89,7 +100,7 @@ def line_counts(docs: DataFrame, buckets: int, min_chars: int) -> DataFrame:
         )
 
     rows = scan.map_arrow(
-        _bucketed(docs.select("doc_id", "text"), buckets).select(_B, F.col("doc_id").cast("long"), "text"), fn, "bucket int, first long, second long, doc_id long"
+        bucketed(docs.select("doc_id", "text"), buckets).select(_B, F.col("doc_id").cast("long"), "text"), fn, "bucket int, first long, second long, doc_id long"
     )
     return rows.groupBy("bucket", "first", "second").agg(F.count("*").alias("n"), F.max("doc_id").alias("top"))
 
@@ -98,21 +109,15 @@ def _mph_key(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return scan.mix(first.view(scan.U)) ^ second.view(scan.U)
 
 
-def build_index(counts: DataFrame, shards: int) -> DataFrame:
-    """One row per shard of the line hashes: hash, fingerprints, counts and largest ids."""
+def build_index(lines: DataFrame, shards: int) -> DataFrame:
+    """One row per shard of the distinct lines (first, second, n, top): hash, fingerprints, counts
+    and largest ids."""
 
     def fn(table: pa.Table) -> pa.Table:
         first, second, n, top = (table.column(c).to_numpy() for c in ("first", "second", "n", "top"))
-        order = np.lexsort((second, first))
-        first, second, n, top = first[order], second[order], n[order], top[order]
-        fresh = np.ones(len(first), dtype=bool)
-        fresh[1:] = (first[1:] != first[:-1]) | (second[1:] != second[:-1])
-        at = np.flatnonzero(fresh)
-        first, second = first[at], second[at]
-        n, top = np.add.reduceat(n, at), np.maximum.reduceat(top, at)
         mph = PerfectHash.build(_mph_key(first, second))
         slot = mph.lookup(_mph_key(first, second))
-        fingerprint, held, largest = np.zeros(len(at), "<i8"), np.zeros(len(at), "<u4"), np.zeros(len(at), "<i8")
+        fingerprint, held, largest = np.zeros(len(first), "<i8"), np.zeros(len(first), "<u4"), np.zeros(len(first), "<i8")
         fingerprint[slot], held[slot], largest[slot] = second, np.minimum(n, 0xFFFFFFFF), top
         return pa.table(
             {
@@ -124,7 +129,7 @@ def build_index(counts: DataFrame, shards: int) -> DataFrame:
             }
         )
 
-    keyed = counts.withColumn(_S, _shard(shards))
+    keyed = lines.withColumn(_S, _shard(shards))
     return keyed.groupBy(_S).applyInArrow(fn, f"{_S} int, mph binary, fingerprint binary, held binary, largest binary")
 
 
@@ -136,6 +141,8 @@ def probe(counts: DataFrame, index: DataFrame, shards: int, min_docs: int) -> Da
     """(bucket, first, second, top) of the lines that at least ``min_docs`` documents hold."""
 
     def fn(left: pa.Table, right: pa.Table) -> pa.Table:
+        if not left.num_rows or not right.num_rows:
+            return _ANSWERS
         bucket, first, second = (left.column(c).to_numpy() for c in ("bucket", "first", "second"))
         shard = right.to_pylist()[0]
         slot = PerfectHash.from_bytes(shard["mph"]).lookup(_mph_key(first, second))
@@ -147,28 +154,34 @@ def probe(counts: DataFrame, index: DataFrame, shards: int, min_docs: int) -> Da
         )
 
     asked = counts.select("bucket", "first", "second").withColumn(_S, _shard(shards))
-    return asked.groupBy(_S).cogroup(index.groupBy(_S)).applyInArrow(fn, "bucket int, first long, second long, top long")
+    asked, copies = skew.deal(asked, index, _S, ["bucket"], SHARD_ASKED, "part")
+    return asked.groupBy(_S, "part").cogroup(copies.groupBy(_S, "part")).applyInArrow(fn, "bucket int, first long, second long, top long")
+
+
+_ANSWERS = pa.schema([("bucket", pa.int32()), ("first", pa.int64()), ("second", pa.int64()), ("top", pa.int64())]).empty_table()
 
 
-def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
-    """Documents with ``text`` less its repeated lines, plus ``n_lines`` and ``n_dropped``.
+def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, names: tuple[str, str] = ("n_lines", "n_dropped")) -> DataFrame:
+    """Documents with ``text`` less its repeated lines, plus the lines they had and lost (``names``).
 
     A line's key is the line stripped of ASCII blanks with A-Z lower-cased. Keys of at least
     ``min_chars`` code points in at least ``min_docs`` documents stay only in the largest
     ``doc_id`` that holds them.
     """
-    docs = docs.drop("n_lines", "n_dropped")
-    buckets = max(1, -(-docs.count() // BUCKET_DOCS))
+    docs = docs.drop(*names)
+    home = scan.fresh_name(docs.columns, _B)
+    buckets = bucket_count(docs, BUCKET_DOCS, BUCKET_BYTES)
     counts = cut(line_counts(docs, buckets, min_chars), "line-counts")
-    shards = max(1, -(-counts.count() // SHARD_KEYS))
-    index = cut(build_index(counts, shards), "line-index")
+    lines = cut(counts.groupBy("first", "second").agg(F.sum("n").alias("n"), F.max("top").alias("top")), "lines")
+    shards = max(1, -(-lines.count() // SHARD_KEYS))
+    index = cut(build_index(lines, shards), "line-index")
     repeated = probe(counts, index, shards, min_docs)
-    keyed = _bucketed(docs, buckets)
-    schema = T.StructType([*docs.schema.fields, T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType())])
+    keyed = bucketed(docs, buckets, home)
+    schema = T.StructType([*docs.schema.fields, *[T.StructField(name, T.LongType()) for name in names]])
 
     def fn(left: pa.Table, right: pa.Table) -> pa.Table:
         scan.clear_caches()
-        left = left.drop_columns([_B]).combine_chunks()
+        left = left.drop_columns([home]).combine_chunks()
         known = np.sort(right.column("first").to_numpy())
         order = np.argsort(right.column("first").to_numpy(), kind="stable")
         second_of, top_of = right.column("second").to_numpy()[order], right.column("top").to_numpy()[order]
@@ -200,7 +213,7 @@ def dedup_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> Data
                 texts[low + r] = "\n".join(x for x, g in zip(texts[low + r].split("\n"), gone) if not g)
         empty = np.zeros(0, dtype=np.int64)
         out = left.set_column(at_text, "text", pa.array(texts, column.type))
-        out = out.append_column("n_lines", pa.array(np.concatenate([empty, *n_lines]), pa.int64()))
-        return out.append_column("n_dropped", pa.array(np.concatenate([empty, *n_dropped]), pa.int64()))
+        out = out.append_column(names[0], pa.array(np.concatenate([empty, *n_lines]), pa.int64()))
+        return out.append_column(names[1], pa.array(np.concatenate([empty, *n_dropped]), pa.int64()))
 
-    return keyed.groupBy(_B).cogroup(repeated.groupBy("bucket")).applyInArrow(fn, schema)
+    return keyed.groupBy(home).cogroup(repeated.groupBy("bucket")).applyInArrow(fn, schema)

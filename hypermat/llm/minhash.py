@@ -9,12 +9,13 @@ pairs. Within a band bucket every class is compared with the bucket's least and
 (one row per member, found by aggregates); after components are formed, buckets that still hold
 several components are finished exactly: small ones by their cross-component pairs, larger ones
 by comparing blocks of members inside tasks. Pairs inside one component are never needed, and
-no bucket is expanded into its pairs. Every link is confirmed on full sets.
+no bucket is expanded into its pairs. Every link is confirmed on full sets. Joins on hubs and on
+groups deal the rows of a frequent key out (``skew.deal``).
 
 Edge cases: null, empty and word-less texts have an empty set and link with nothing; every
 input row is a document, rows that repeat a doc_id form one node whose sets all count; null
-doc_ids come back as rows of their own with a null component; an empty table gives no rows;
-only doc_id and text are read.
+doc_ids come back as rows of their own, kept, with a null component, and link with nothing; an
+empty table gives no rows; only doc_id and text are read.
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hypermat.llm import scan
+from hypermat.llm import scan, skew
 from hypermat.llm.components import connected_components
 from hypermat.scratch import cut
 
@@ -33,6 +34,8 @@ PERMS_PER_BAND = 2
 #: Open buckets of at most so many classes are finished pair by pair, larger ones in blocks.
 PAIRED_BUCKET = 8
 BLOCK_DOCS = 384
+#: Pairs of one document that are verified in one task at most, about.
+HUB_PAIRS = 500
 _MUL = scan.stream(BANDS * PERMS_PER_BAND, 2024) | scan.U(1)
 _ADD = scan.stream(BANDS * PERMS_PER_BAND, 4048)
 
@@ -118,7 +121,10 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         picked = pa.array(keep)
         return pa.RecordBatch.from_arrays([batch.column(0).filter(picked), batch.column(1).filter(picked)], names=["a", "b"])
 
-    joined = pairs.join(sets.select(F.col("doc").alias("a"), F.col("items").alias("x")), "a").join(sets.select(F.col("doc").alias("b"), F.col("items").alias("y")), "b")
+    # Pairs name the lesser document first, so hubs that many members meet stand in a or in b.
+    pairs, left = skew.deal(pairs, sets.select(F.col("doc").alias("a"), F.col("items").alias("x")), "a", ["b"], HUB_PAIRS, "part_a")
+    pairs, right = skew.deal(pairs, sets.select(F.col("doc").alias("b"), F.col("items").alias("y")), "b", ["a"], HUB_PAIRS, "part_b")
+    joined = pairs.join(left, ["a", "part_a"]).join(right, ["b", "part_b"])
     return scan.map_arrow(joined.select("a", "b", "x", "y"), fn, "a long, b long")
 
 
@@ -136,7 +142,7 @@ def block_links(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     block of loose members meets each block of its group in one task, which counts overlaps
     through an inverted index of the block and returns one link per document and component."""
     counted = members.groupBy("g", "component").agg(F.count("*").alias("c")).groupBy("g").agg(F.sum("c").alias("total"), F.max(F.struct("c", "component")).alias("main"))
-    dealt = members.join(counted, "g").withColumn("loose", F.col("component") != F.col("main.component"))
+    dealt = skew.join(members, counted, "g", ["rep"]).withColumn("loose", F.col("component") != F.col("main.component"))
     dealt = dealt.withColumn("parts", F.ceil(F.col("total") / BLOCK_DOCS).cast("int")).withColumn("part", F.pmod(F.xxhash64("rep"), "parts").cast("int"))
     dealt = dealt.join(sets.withColumnRenamed("doc", "rep"), "rep").select("g", "rep", "component", "loose", "parts", "part", "items")
     every = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
@@ -178,10 +184,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     shared = member.groupBy("key").agg(F.count("*").alias("size"), F.min(F.struct("rep", "n")).alias("lo"), F.max(F.struct("rep", "n")).alias("hi")).where("size > 1")
     met = cut(member.join(shared, "key"), "buckets")
     hubs = met.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.explode(F.array("lo", "hi")).alias("hub")).select("a", "na", F.col("hub.rep").alias("b"), F.col("hub.n").alias("nb"))
-    sets = cut(set_table(docs, met.select("rep").distinct(), width), "sets")
-    # A doc_id that stands in several rows has one set per row; the largest stands for it here.
-    sets = sets.groupBy("doc").agg(F.max("items").alias("items")) if _repeats(sets) else sets
-    links = cut(verify(_sized(hubs, percent), sets, percent), "links")
+    sets = cut(set_table(docs, met.select("rep").distinct(), width).where("doc is not null"), "sets")
+    if _repeats(sets):
+        sets = cut(sets.distinct(), "sets")
+    links = cut(verify(cut(_sized(hubs, percent), "hub-pairs"), sets, percent), "links")
+    # Rows that repeat a doc_id with different sets link the classes of these sets.
+    several = sketched.where("n > 0 and doc_id is not null").groupBy("doc_id").agg(F.min("k1").alias("least"), F.max("k1").alias("most")).where("least <> most").select("doc_id")
+    own = sketched.join(several, "doc_id").select("doc_id", "k1", "k2").join(classes.select("k1", "k2", "rep"), ["k1", "k2"]).select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+    links = links.unionByName(own)
     found = connected_components(links)
 
     placed = met.select("key", "rep", "n", "size", F.col("lo.rep").alias("g")).join(found.withColumnRenamed("node", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
@@ -194,14 +204,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     crossing = left.join(right, "key").where("a < b and ca <> cb").select("a", "na", "b", "nb")
     # Large buckets of one least member are nearly the same group in each band: they go together.
     large = cut(rest.where(F.col("size") > PAIRED_BUCKET).select("g", "rep", "component").distinct(), "large-groups")
-    more = cut(verify(_sized(crossing, percent), sets, percent).unionByName(block_links(large, sets, percent)), "links")
+    more = cut(verify(cut(_sized(crossing, percent), "crossing"), sets, percent).unionByName(block_links(large, sets, percent)), "links")
     if more.limit(1).count():
         found = connected_components(found.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
 
     named = classes.select("k1", "k2", "rep").join(found.withColumnRenamed("node", "rep"), "rep", "left").select("k1", "k2", F.coalesce("component", "rep").alias("component_id"))
     out = sketched.select("doc_id", "n", "k1", "k2").join(named, ["k1", "k2"], "left")
-    component = F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), (F.coalesce(component, F.lit(-1)) == F.coalesce("doc_id", F.lit(-1))).alias("kept"))
+    component = F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("component_id")).otherwise(F.col("doc_id"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), component.eqNullSafe(F.col("doc_id")).alias("kept"))
 
 
 def _repeats(sets: DataFrame) -> bool:

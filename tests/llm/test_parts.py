@@ -11,7 +11,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from hypermat import scratch
-from hypermat.llm import byte_bpe, components, decontaminate, hmm, language_id, license_scan, line_dedup, minhash, quality, scan, token_store, toxicity
+from hypermat.llm import byte_bpe, components, decontaminate, hmm, language_id, license_scan, line_dedup, minhash, quality, scan, skew, token_store, toxicity
 from hypermat.llm.perfect_hash import PerfectHash
 
 TEXTS = st.lists(st.text(alphabet=st.sampled_from("abA é\n\t.#漢"), max_size=40), max_size=8)
@@ -199,6 +199,23 @@ def test_near_duplicates_with_chains_and_large_groups(spark):
     assert found[5001]["n_shingles"] == 0 and found[5002]["component_id"] == 5002 and found[5003]["component_id"] == 5002
 
 
+def test_rows_that_repeat_an_id_are_one_node_and_null_ids_link_with_nothing(spark):
+    a, b = (" ".join(f"{x}{i}" for i in range(40)) for x in "ab")
+    docs = table(spark, [(5, a), (5, b), (7, b + " more"), (9, a + " more"), (None, a), (3, "other words of its own"), (None, None)])
+    rows = minhash.near_duplicates(docs, width=2).collect()
+    assert {(r["doc_id"], r["component_id"], r["kept"]) for r in rows} == {(5, 5, True), (7, 5, False), (9, 5, False), (3, 3, True), (None, None, True)}
+    assert len(rows) == 7
+
+
+def test_frequent_keys_are_dealt_out(spark):
+    many = spark.range(1000).select(F.when(F.col("id") < 700, 1).otherwise(F.col("id")).alias("k"), F.col("id").alias("v"), F.lit("x").alias("parts"))
+    one = spark.createDataFrame([(1, "one"), (705, "other"), (5000, "none"), (None, "null")], "k bigint, name string")
+    dealt, copied = skew.deal(many, one, "k", ["v"], 50, "part")
+    assert dealt.groupBy("k", "part").count().agg(F.max("count")).first()[0] <= 90 and copied.where("k = 1").count() == 14 and copied.count() == 17
+    found = skew.join(many, one, "k", ["v"], 50)
+    assert found.columns == ["k", "v", "parts", "name"] and found.count() == 701
+
+
 def test_block_links_equal_brute_force(spark):
     rng = np.random.default_rng(2)
     base = rng.integers(0, 2**63, 100).astype(np.uint64)
