@@ -16,8 +16,8 @@ ten, those cut short at one end by a fifth, which are the farthest, eight in ten
 
 The items are a stated query set. They are taken in blocks of about ``BLOCK_BYTES`` of text, one
 pass over the documents each, so that what goes to an executor at a time is bounded whatever the
-benchmark's size (one item is never split). Items of over 31 words are found by the fingerprint
-of their first words, a length rounded down to five leading bits (over 94 percent of the item), so
+benchmark's size (one item is never split). Items of over 15 words are found by the fingerprint
+of their first words, a length rounded down to four leading bits (over 88 percent of the item), so
 the number of window lengths grows with the logarithm of the longest item.
 
 Edge cases: words are runs of digits, ASCII letters (folded) and non-ASCII characters; items
@@ -56,7 +56,7 @@ _NEAR = [np.array([sum(1 << b for b in bits) for k in range(e + 1) for bits in c
 
 def window_length(n: int) -> int:
     """Words of an item of ``n`` words that its fingerprint covers."""
-    drop = max(0, n.bit_length() - 5)
+    drop = max(0, n.bit_length() - 4)
     return n >> drop << drop
 
 

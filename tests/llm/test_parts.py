@@ -92,7 +92,7 @@ def test_fingerprints_of_windows_equal_those_of_their_words():
         every = decontaminate.Fingerprints(hashes, length).windows(length)
         for s in (0, 17, len(hashes) - length):
             assert every[s] == decontaminate.Fingerprints(hashes[s : s + length], length).windows(length)[0]
-    assert [decontaminate.window_length(n) for n in (1, 31, 32, 33, 63, 64, 67, 1000)] == [1, 31, 32, 32, 62, 64, 64, 992]
+    assert [decontaminate.window_length(n) for n in (1, 15, 16, 17, 31, 32, 67, 1000)] == [1, 15, 16, 16, 30, 32, 64, 960]
 
 
 def test_edited_passages_are_found():
