@@ -16,11 +16,10 @@ training only; scores use the scaled forward recursion over whole texts, long on
 segment transfer matrices, which is the same sum in another order.
 
 Documents are dealt into buckets of bounded documents and bytes. Each bucket counts its distinct
-words; per word the counts are added up before the shuffle, however many buckets hold it. The
-counts of words in at least one of ``WIDE`` buckets are broadcast: WIDE times the distinct words of
-a bucket bounds their number, whatever the corpus's size. The counts of rarer words go by a join
-to the buckets that hold them (a word of one bucket is counted there), and buckets score their
-documents with these answers.
+words; per word the counts are added up before the shuffle, however many buckets hold it. A join
+brings the counts back to the buckets that hold a word, its buckets dealt out over tasks where they
+are over ``ASKED`` (a word of one bucket is counted there), and buckets score their documents with
+these answers.
 
 Edge cases: a null text is empty and has the end alone; every row is a document; without a
 training document N is 0 and scores rest on the added half counts; null doc_ids count for
@@ -35,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from hypermat.llm import scan
+from hypermat.llm import scan, skew
 from hypermat.llm.line_dedup import bucket_count, bucketed
 from hypermat.scratch import cut
 
@@ -49,8 +48,8 @@ PASSES = 5
 SEGMENT = 512
 BUCKET_DOCS = 2500
 BUCKET_BYTES = 8 << 20
-#: Words in one of so many buckets are answered by a broadcast.
-WIDE = 8
+#: Buckets of one word that one task answers, about.
+ASKED = 50_000
 UNIT = float(1 << 20)
 _B = "__hm_bucket"
 
@@ -211,13 +210,12 @@ def held_out(doc_id: Column) -> Column:
 
 
 class CorpusCounts:
-    """answers (bucket, word, n): training counts of words that several buckets hold, without the
-    wide ones; wide: sorted hashes and counts of words that many buckets hold; head: sorted hashes
-    of the words that are classes of their own; totals and distinct known words by class, ends
-    included."""
+    """answers (bucket, word, n): training counts of words that several buckets hold; head: sorted
+    hashes of the words that are classes of their own; totals and distinct known words by class,
+    ends included."""
 
-    def __init__(self, answers: DataFrame, wide: tuple[np.ndarray, np.ndarray], head: np.ndarray, totals: np.ndarray, distinct: np.ndarray, buckets: int):
-        self.answers, self.wide, self.head, self.totals, self.distinct, self.buckets = answers, wide, head, totals, distinct, buckets
+    def __init__(self, answers: DataFrame, head: np.ndarray, totals: np.ndarray, distinct: np.ndarray, buckets: int):
+        self.answers, self.head, self.totals, self.distinct, self.buckets = answers, head, totals, distinct, buckets
         self.tokens, self.vocabulary = int(totals.sum()), int(distinct.sum())
 
 
@@ -253,10 +251,9 @@ def gather(docs: DataFrame) -> CorpusCounts:
     rows = cut(local_counts(docs, buckets), "bucket-words")
     words = cut(rows.groupBy("word").agg(F.sum("n").alias("n"), F.count("*").alias("held")), "words")
     head, often = _by_hash(words.where("n > 0").orderBy(F.desc("n"), "word").limit(HEAD))
-    least = max(2, -(-buckets // WIDE))
-    many = words.where(F.col("held") >= least)
-    rare = rows.select("bucket", "word").join(F.broadcast(many.select("word")), "word", "left_anti")
-    answers = rare.join(words.where(F.col("held").between(2, least - 1)).select("word", "n"), "word").select("bucket", "word", "n")
+    shared = words.where("held > 1")
+    asked, told = skew.deal(rows.select("bucket", "word"), shared.select("word", "n"), "word", ["bucket"], ASKED, "part", words.select("word", F.col("held").alias("n")))
+    answers = asked.join(told, ["word", "part"]).select("bucket", "word", "n")
     totals, distinct = np.zeros(CLASSES + 1, np.int64), np.zeros(CLASSES + 1, np.int64)
     tail = F.shiftrightunsigned("word", 64 - TAIL_BITS).cast("int")
     for r in words.groupBy(tail.alias("c")).agg(F.sum("n").alias("n"), F.sum((F.col("n") > 0).cast("bigint")).alias("known")).collect():
@@ -267,7 +264,7 @@ def gather(docs: DataFrame) -> CorpusCounts:
     totals[: len(head)], distinct[: len(head)] = often, 1
     totals[END] = docs.where("trains").count()
     distinct[END] = int(totals[END] > 0)
-    return CorpusCounts(answers, _by_hash(many), head, totals, distinct, buckets)
+    return CorpusCounts(answers, head, totals, distinct, buckets)
 
 
 def train(docs: DataFrame, counts: CorpusCounts, passes: int = PASSES) -> Hmm:
@@ -305,17 +302,10 @@ def score(docs: DataFrame, counts: CorpusCounts, model: Hmm) -> DataFrame:
     totals, tokens, vocabulary = counts.totals, counts.tokens, counts.vocabulary
     class_mass = np.log10(totals + 0.5 * (counts.distinct + 1))
     class_mass[: len(counts.head)] = np.log10(totals[: len(counts.head)] + 0.5)
-    shared = docs.sparkSession.sparkContext.broadcast((model, counts.head, class_mass, counts.wide))
-
-    def counted(n: np.ndarray, word: np.ndarray, asked: np.ndarray, answer: np.ndarray) -> np.ndarray:
-        """``n`` with the answers in place of a bucket's own counts."""
-        if not len(asked):
-            return n
-        place = np.minimum(np.searchsorted(asked, word), len(asked) - 1)
-        return np.where(asked[place] == word, answer[place], n)
+    shared = docs.sparkSession.sparkContext.broadcast((model, counts.head, class_mass))
 
     def fn(left: pa.Table, right: pa.Table) -> pa.Table:
-        found, head, class_mass, wide = shared.value
+        found, head, class_mass = shared.value
         trains = left.column("trains").to_numpy()
         order = np.argsort(right.column("word").to_numpy().view(scan.U))
         asked, answer = right.column("word").to_numpy().view(scan.U)[order], right.column("n").to_numpy()[order]
@@ -324,7 +314,9 @@ def score(docs: DataFrame, counts: CorpusCounts, model: Hmm) -> DataFrame:
         learned = np.concatenate([trains[p[0] + p[1].row] for p in parts])
         word, at = np.unique(hashes, return_inverse=True)
         n = np.bincount(at, learned, len(word)).astype(np.int64)
-        n = counted(counted(n, word, asked, answer), word, *wide)
+        if len(asked):
+            place = np.minimum(np.searchsorted(asked, word), len(asked) - 1)
+            n = np.where(asked[place] == word, answer[place], n)
         log_count, mass = np.log10(n + 0.5), class_mass[word_classes(word, head)]
         rows, low = [], 0
         end_count = int(totals[END])
