@@ -70,8 +70,18 @@ class WordTokenizer:
         self.library.no_truncation()
         self.special = [t.content.lower().encode() for t in self.library.get_added_tokens_decoder().values()]
         self.stop = self._ids(_STOP_BYTE.decode())
+        self._check()
         self.table = SpanTable(self._ask, scan.FOLDED_VALUES, CACHE)
 
+    def _check(self) -> None:
+        """Raises for a tokenizer that this class does not serve: one that keeps case, joins across
+        blanks or a closing mark, or has no id of its own for the stop word."""
+        same = lambda x, *parts: self._ids(x).tolist() == [i for p in parts for i in self._ids(p).tolist()]
+        served = same("Probe AZ", "probe az") and same("two words", "two", "words") and same(" two\t words\n", "two", "words") and same("end.", "end", ".")
+        own = len(self.stop) > 0 and self.stop[0] not in np.concatenate([self._ids(x) for x in ("probe az two words end . , 0 9 !", "\x02", "\x03", "\u6f22", "\U0001f600")])
+        if not (served and own):
+            raise ValueError("the tokenizer must lower-case, split at blanks and know the stop word")
+
     def _ids(self, text: str) -> np.ndarray:
         return np.array(self.library.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint32)
 
