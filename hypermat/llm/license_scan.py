@@ -1,7 +1,8 @@
 """Licence notices: fixed phrases, and an exact set-similarity join with licence templates.
 
 A text block (line) matches a template when it holds at least ``threshold`` of the template's
-distinct words (all of them if they are fewer than ``SHORT``). Template words are ordered by their frequency over all documents, rarest first;
+distinct words. A template may have a threshold of its own: those in ``WHOLE`` are one-line notices
+that differ by a word from another licence's, and must be held whole. Template words are ordered by their frequency over all documents, rarest first;
 a block is a candidate only if it holds a word of the template's prefix, has enough words, and
 the prefix word's position still allows the threshold. Candidates are verified on whole sets, so
 the join loses nothing. A notice wrapped over lines matches by the same counts and prefixes in a
@@ -50,8 +51,11 @@ TEMPLATES = {
     "this source code form is subject to the terms of the mozilla public license v 2 0": "mpl-2.0",
     "copyright all rights reserved": "reserved",
 }
-#: Templates with fewer distinct words must be held whole: one word less may be another licence.
-SHORT = 10
+#: Templates with a threshold of 1.
+WHOLE = frozenset({
+    "licensed under the apache license version 2 0", "licensed under cc by 4 0", "licensed under cc by nc 4 0", "licensed under cc by sa 4 0",
+    "licensed under the gnu general public license", "released under the mit license", "licensed under the mit license", "copyright all rights reserved",
+})
 THRESHOLD = 0.8
 MAX_TEMPLATE_WORDS = 100_000
 
@@ -79,7 +83,7 @@ def word_frequencies(docs: DataFrame, wanted: np.ndarray) -> dict[int, int]:
 class TemplateIndex:
     """Templates (text to label) as rarest-first word lists with an inverted index over their prefixes."""
 
-    def __init__(self, templates: dict[str, str], threshold: float, frequency: dict[int, int]):
+    def __init__(self, templates: dict[str, str], threshold: float, frequency: dict[int, int], whole: frozenset[str] = frozenset()):
         self.labels, self.sets, self.need, self.prefix, self.span = [], [], [], {}, []
         rarity = lambda w: (frequency.get(int(np.array(w, scan.U).view(np.int64)), 0), w)
         every = sorted({w for text in templates for w in hash_words(text).tolist()}, key=rarity)
@@ -89,13 +93,14 @@ class TemplateIndex:
             if not len(words):
                 continue
             listed = sorted(words.tolist(), key=self.order.__getitem__)
-            need = len(listed) if len(listed) < SHORT else math.ceil(threshold * len(listed) - 1e-9)
+            mine = 1.0 if text in whole else threshold
+            need = math.ceil(mine * len(listed) - 1e-9)
             for position, w in enumerate(listed[: len(listed) - need + 1]):
                 self.prefix.setdefault(w, []).append((len(self.labels), position))
             self.labels.append(label)
             self.sets.append(frozenset(listed))
             self.need.append(max(1, need))
-            self.span.append(math.ceil(len(hash_words(text)) / threshold - 1e-9))
+            self.span.append(math.ceil(len(hash_words(text)) / mine - 1e-9))
         self.probe = np.array(sorted(self.prefix), dtype=scan.U)
 
     def match(self, block: np.ndarray) -> list[tuple[str, float]]:
@@ -137,13 +142,13 @@ class TemplateIndex:
         return [(self.labels[t], a, both / len(self.sets[t])) for (t, a), both in best.items()]
 
 
-def scan_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
+def scan_licenses(docs: DataFrame, phrases: dict[str, str] = PHRASES, templates: dict[str, str] = TEMPLATES, threshold: float = THRESHOLD, whole: frozenset[str] = WHOLE) -> DataFrame:
     """(doc_id, n_words, n_base, first_word, last_word, base_labels, blocks); ``base_labels`` is
     a sorted array, ``blocks`` an array of (label, line, containment)."""
     if sum(len(t.split()) for t in templates) > MAX_TEMPLATE_WORDS:
         raise ValueError(f"templates hold more than {MAX_TEMPLATE_WORDS} words")
     vocabulary = np.unique(np.concatenate([np.zeros(0, scan.U), *map(hash_words, templates)]))
-    index = TemplateIndex(templates, threshold, word_frequencies(docs, vocabulary) if len(vocabulary) else {})
+    index = TemplateIndex(templates, threshold, word_frequencies(docs, vocabulary) if len(vocabulary) else {}, whole)
     sequences = [(hash_words(p), label) for p, label in phrases.items()]
 
     def fn(batch):
@@ -225,7 +230,7 @@ def op1_license_scan(spark, sf_dir):
 
 def oracle() -> str:
     """The same rows by splitting and counting in SQL."""
-    templates = ", ".join(f"('{label}', '{text}')" for text, label in sorted(TEMPLATES.items()))
+    templates = ", ".join(f"('{label}', '{text}', {1.0 if text in WHOLE else THRESHOLD})" for text, label in sorted(TEMPLATES.items()))
     phrases = " UNION ALL ".join(
         "SELECT doc_id, i - 1 AS pos, '{label}' AS label FROM w, range(1, len(ws) - {n} + 2) r(i) WHERE {test}".format(label=label, n=len(p.split()), test=" AND ".join(f"ws[i + {j}] = '{x}'" for j, x in enumerate(p.split()))) for p, label in PHRASES.items()
     )
@@ -235,9 +240,9 @@ def oracle() -> str:
 WITH w AS (SELECT doc_id, regexp_extract_all({fold}, '{word}') AS ws FROM documents),
 places AS ({phrases}),
 base AS (SELECT doc_id, count(*) AS n_base, min(pos) AS first_word, max(pos) AS last_word, list_sort(list(DISTINCT label)) AS ls FROM places GROUP BY doc_id),
-t AS (SELECT label, list_distinct(string_split(body, ' ')) AS ts FROM (VALUES {templates}) v(label, body)),
+t AS (SELECT label, list_distinct(string_split(body, ' ')) AS ts, least FROM (VALUES {templates}) v(label, body, least)),
 lines AS (SELECT doc_id, list_distinct(regexp_extract_all(line, '{word}')) AS bs FROM (SELECT doc_id, unnest(string_split({fold}, chr(10))) AS line FROM documents)),
-met AS (SELECT doc_id, label, len(list_intersect(bs, ts))::DOUBLE / len(ts) AS c FROM lines, t WHERE len(list_intersect(bs, ts)) >= CASE WHEN len(ts) < {SHORT} THEN len(ts) ELSE ceil({THRESHOLD} * len(ts) - 1e-9) END),
+met AS (SELECT doc_id, label, len(list_intersect(bs, ts))::DOUBLE / len(ts) AS c FROM lines, t WHERE len(list_intersect(bs, ts)) >= ceil(least * len(ts) - 1e-9)),
 blocks AS (SELECT doc_id, list(DISTINCT label) AS ls, max(c) AS best FROM met GROUP BY doc_id)
 SELECT w.doc_id, len(ws)::BIGINT AS n_words, coalesce(n_base, 0)::BIGINT AS n_base, first_word::BIGINT AS first_word, last_word::BIGINT AS last_word,
   coalesce(array_to_string(base.ls, ','), '') AS base_labels,
