@@ -4,8 +4,9 @@ Character n-grams (orders ``ORDERS``, letters folded, other characters as one bl
 to ``DIMS`` buckets; a document's vector is log(1 + count) * idf, scaled to length one. Document
 frequencies cover every row that may be learned from. Weights are trained by
 follow-the-regularised-leader steps with elastic-net penalties on a bounded sample
-(``MAX_SAMPLE`` rows, chosen by a hash of the id), a part of which is left out to fit the
-temperature that calibrates the probabilities.
+(``MAX_SAMPLE`` rows in all, as many of each language as there are, up to an equal share, chosen by
+a hash of id and text), a part of which is left out to fit the temperature that calibrates the
+probabilities, which therefore hold for languages of equal share. At most ``MAX_LANGUAGES`` languages are learned, the most frequent ones.
 
 Edge cases: a null text, or one without a letter, is `und` with score 0; without any row to learn
 from every text is `und`; rows of a null language are not learned from; ties go to the language
@@ -25,6 +26,7 @@ from hypermat.llm import scan
 DIMS = 1 << 13
 ORDERS = (1, 2, 3)
 MAX_SAMPLE = 2000
+MAX_LANGUAGES = 400
 _MULTIPLIERS = (np.uint32(2654435761), np.uint32(2246822519), np.uint32(3266489917))
 
 
@@ -146,16 +148,22 @@ def fit(docs: DataFrame, max_sample: int = MAX_SAMPLE) -> LanguageModel:
     """Model from (doc_id, text, lang) rows, all of which may be learned from."""
     usable = docs.select("doc_id", "text", "lang").where("lang is not null and text is not null")
     frequency = document_frequencies(usable)
-    share = min(1.0, max_sample / max(1, int(frequency[-1])))
-    position = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)
+    size = {r["lang"]: r["count"] for r in usable.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGUAGES).collect()}
+    if not size:
+        return LanguageModel([], np.ones(DIMS), np.zeros((DIMS, 0)), np.zeros(0))
+    each = max(5, max_sample // len(size))
+    share = {lang: min(1.0, each / n) for lang, n in size.items()}
+    shares = docs.sparkSession.createDataFrame(sorted(share.items()), "lang string, share double")
+    position = F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30)) / float(1 << 30)
 
     def fn(batch):
         rows = [ngram_counts(t) for t in batch.column(0).to_pylist()]
         packed = [None if r is None else r.astype("<u4")[np.flatnonzero(r)].tobytes() + np.flatnonzero(r).astype("<u4").tobytes() for r in rows]
         return pa.RecordBatch.from_arrays([pa.array(packed, pa.binary()), batch.column(1), batch.column(2)], names=["counts", "lang", "at"])
 
-    picked = scan.map_arrow(usable.where(position < share).select("text", "lang", position.alias("at")), fn, "counts binary, lang string, at double")
-    sample = sorted((r["at"], r["lang"], bytes(r["counts"])) for r in picked.where("counts is not null").limit(2 * max_sample).collect())[:max_sample]
+    chosen = usable.join(F.broadcast(shares), "lang").where(position < F.col("share"))
+    picked = scan.map_arrow(chosen.select("text", "lang", position.alias("at")), fn, "counts binary, lang string, at double")
+    sample = sorted((r["at"], r["lang"], bytes(r["counts"])) for r in picked.where("counts is not null").limit(4 * max(max_sample, 5 * len(size))).collect())
     rows = []
     for _, _, raw in sample:
         half = np.frombuffer(raw, "<u4").reshape(2, -1)

@@ -134,14 +134,15 @@ def test_template_join_equals_brute_force():
     vocabulary = [f"w{i}" for i in range(30)]
     templates = {" ".join(rng.sample(vocabulary, rng.randint(1, 14))): f"t{i}" for i in range(14)}
     frequency = {int(license_scan.hash_words(w).view(np.int64)[0]): rng.randint(0, 50) for w in vocabulary}
-    index = license_scan.TemplateIndex(templates, 0.8, frequency)
+    whole = frozenset(sorted(templates)[:5])
+    index = license_scan.TemplateIndex(templates, 0.8, frequency, whole)
     for _ in range(400):
         block = rng.choices(vocabulary, k=rng.randint(0, 35))
         want = []
         for text, label in templates.items():
             words = set(text.split())
             both = len(set(block) & words)
-            if both >= (len(words) if len(words) < license_scan.SHORT else 0.8 * len(words) - 1e-9):
+            if both >= (len(words) if text in whole else 0.8 * len(words) - 1e-9):
                 want.append((label, both / len(words)))
         assert sorted(index.match(license_scan.hash_words(" ".join(block)))) == sorted(want)
 
@@ -351,6 +352,24 @@ def test_odd_texts_encode_as_the_library_does(spark):
         assert got == [library.encode(t, add_special_tokens=False).ids for t in texts]
 
 
+def test_token_store_refuses_tokenizers_that_keep_case(spark, tmp_path):
+    from tokenizers import Tokenizer, models, pre_tokenizers
+
+    cased = Tokenizer(models.WordLevel({"A": 0, "a": 1, "?": 2}, unk_token="?"))
+    cased.pre_tokenizer = pre_tokenizers.Whitespace()
+    cased.save(f"{tmp_path}/cased.json")
+    with pytest.raises(ValueError):
+        token_store.WordTokenizer(f"{tmp_path}/cased.json")
+
+
+def test_a_rare_language_is_learned(spark):
+    rows = [(i, f"the quick brown fox number {i} jumps over the lazy dog", "en") for i in range(1500)] + [(2000 + i, f"szybki brązowy lis numer {i} przeskakuje nad psem", "pl") for i in range(8)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    model = language_id.fit(docs, max_sample=100)
+    asked = table(spark, [(1, "brązowy lis nad psem przeskakuje"), (2, "a brown dog jumps over the fox")])
+    assert {r["doc_id"]: r["lang_pred"] for r in language_id.predict(asked, model).collect()} == {1: "pl", 2: "en"}
+
+
 def test_empty_tables(spark):
     docs = odd(spark, []).limit(0)
     for name, found in applied(spark, docs):
