@@ -59,48 +59,81 @@ def generated(n: int) -> dict:
     return {"random": uniform, "scalefree": scalefree, "scalefree_permuted": (scalefree[0], (np.arange(n), rng.permutation(n))), "mesh": (mesh, mesh)}
 
 
-def kernel_sweep(n: int, first, second, grids=(1, 4, 16, 32), most_pairs: int = 64) -> dict:
-    """Kernel seconds by p for one pair of factors, kernels written in one style: the outer kernel
-    by expansion against the dense accumulator on plain and on doubly compressed columns. From
-    grids with more block products a random sample of ``most_pairs`` is timed and scaled up;
-    speedup is against plain columns at the same p."""
+KERNELS = ("column_spa_csc", "column_spa_dcc", "column_heap", "outer_dcc")
+
+
+def kernel_sweep(n: int, first, second, grids=(1, 4, 8, 16, 32)) -> dict:
+    """Kernel seconds by p for one pair of factors, over all block pairs of each grid. Every kernel
+    goes entry by entry in plain Python on lists, with the library's heap, so an interpreter's cost
+    falls on all alike. Turning B's blocks, once each, is in ``outer_dcc``; additions of blocks and
+    the making of operands are in none. speedup is ``column_spa_csc`` over ``outer_dcc`` at that p."""
+    import time as clock
+
     import numpy as np
 
     from hypermat.functions.semiring import PLUS_TIMES
-    from hypermat.kernels import column, spa, vector
     from hypermat.kernels.blocks import Compressed
+    from hypermat.operators.blocked import run_kernel
 
-    rng = np.random.default_rng(1)
     out = {}
     for q in grids:
-        size = n // q
+        size = -(-n // q)
 
         def split(m):
             rows, cols = m
             key = rows // size * q + cols // size
             order = np.argsort(key, kind="stable")
             edge = np.searchsorted(key[order], np.arange(q * q + 1))
-            return lambda i, j: (rows[order[edge[i * q + j] : edge[i * q + j + 1]]] % size, cols[order[edge[i * q + j] : edge[i * q + j + 1]]] % size)
-
-        a_of, b_of = split(first), split(second)
-        picks = [(int(x) // (q * q), int(x) // q % q, int(x) % q) for x in (np.arange(q**3) if q**3 <= most_pairs else rng.choice(q**3, most_pairs, replace=False))]
-        total = {"outer_dcc": 0.0, "column_heap": 0.0, "column_spa_dcc": 0.0, "column_spa_csc": 0.0}
-        for i, k, j in picks:
-            (ar, ac), (br, bc) = a_of(i, k), b_of(k, j)
-            if not len(ar) or not len(br):
-                continue
-            left = Compressed.of(ac, ar, np.ones(len(ar), np.int64), size)
-            rows = Compressed.of(br, bc, np.ones(len(br), np.int64), size)
-            cols = Compressed.of(bc, br, np.ones(len(br), np.int64), size)
-            total["outer_dcc"] += vector.expand(left, rows, PLUS_TIMES)[3].seconds
-            total["column_spa_dcc"] += spa.columns(left, cols, PLUS_TIMES, size, "dcc")[3].seconds
-            total["column_spa_csc"] += spa.columns(left, cols, PLUS_TIMES, size, "csc")[3].seconds
-            total["column_heap"] += column.merge(left, cols, PLUS_TIMES)[3].seconds
-        out[str(q * q)] = {x: round(t * q**3 / len(picks), 3) for x, t in total.items()}
-        out[str(q * q)]["speedup_outer_dcc"] = round(total["column_spa_csc"] / max(1e-9, total["outer_dcc"]), 2)
+            cut = lambda x, i: (x[order[edge[i] : edge[i + 1]]] % size).astype(np.int64)
+            held = {(i // q, i % q): (cut(rows, i), cut(cols, i)) for i in range(q * q) if edge[i] < edge[i + 1]}
+            return {at: Compressed.of(c, r, np.ones(len(r)), size) for at, (r, c) in held.items()}
+
+        left, right = split(first), split(second)
+        seconds = dict.fromkeys(KERNELS, 0.0)
+        rows = {}
+        for at, block in right.items():
+            began = clock.perf_counter()
+            rows[at] = block.turned(size)
+            seconds["outer_dcc"] += clock.perf_counter() - began
+        for block in (*left.values(), *right.values(), *rows.values()):
+            block.lists  # operands as lists, before any kernel is timed
+        for (i, k), a in left.items():
+            for j in range(q):
+                if (k, j) in right:
+                    for name in KERNELS:
+                        seconds[name] += run_kernel(name, a, (rows if name.startswith("outer") else right)[k, j], PLUS_TIMES, size, size, size)[3].seconds
+        out[str(q * q)] = {x: round(t, 3) for x, t in seconds.items()} | {"speedup": round(seconds["column_spa_csc"] / max(1e-9, seconds["outer_dcc"]), 2)}
     return out
 
 
+def grid_sweep(spark, scale: int, grids=(1, 8, 32)) -> dict:
+    """Seconds of all block products of each grid as one relational plan in generated code: the outer
+    product and the walk over all columns of all blocks."""
+    from hypermat import workloads
+    from hypermat.operators import grid
+
+    out = {}
+    for family, kind in (("scalefree", "kronecker"), ("permuted", "kronecker_permuted"), ("random", "uniform"), ("mesh", "box")):
+        a, b = workloads.operands(spark, SF_DIR, kind, scale)
+        for q in grids:
+            took = {}
+            for method in grid.METHODS:
+                began = time.perf_counter()
+                grid.results(grid.run(a, b, q, method)).write.format("noop").mode("overwrite").save()
+                took[method] = round(time.perf_counter() - began, 3)
+            out.setdefault(family, {})[str(q * q)] = took | {"speedup": round(took["column_spa_csc"] / took["outer_dcc"], 2)}
+    return out
+
+
+def tensor_ratio(spark, runs: int = 3) -> float:
+    """Seconds of the tensor contraction over those of the product, customer x order x part."""
+    from hypermat import catalogue
+
+    every = catalogue.queries()
+    least = lambda name: min(run_query(every[name], spark) for _ in range(runs))
+    return round(least("base_tensor") / least("outer_row_major"), 2)
+
+
 def main() -> None:
     from hypermat import catalogue
 
@@ -115,9 +148,10 @@ def main() -> None:
         except Exception as error:  # a failing query is reported, the others still count
             secs[name] = None
             print(f"{name}: {str(error)[:200]}", flush=True, file=__import__("sys").stderr)
-    n = int(os.environ.get("BENCH_KERNEL_N", 1 << 13))
+    n = int(os.environ.get("BENCH_KERNEL_N", 1 << 12))
     sweep = {name: kernel_sweep(n, *pair) for name, pair in generated(n).items()}
-    print(json.dumps({"metric": "headline queries", "value": round(sum(x for x in secs.values() if x), 3), "unit": "sec", "queries": secs, "sf": SF_DIR.rsplit("sf", 1)[-1], "kernel_sweep": sweep}))
+    relational = grid_sweep(spark, int(os.environ.get("BENCH_GRID_SCALE", 14)))
+    print(json.dumps({"metric": "headline queries", "value": round(sum(x for x in secs.values() if x), 3), "unit": "sec", "queries": secs, "sf": SF_DIR.rsplit("sf", 1)[-1], "kernel_sweep": sweep, "grid_sweep": relational, "tensor_over_product": tensor_ratio(spark)}))
 
 
 if __name__ == "__main__":

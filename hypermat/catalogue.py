@@ -3,6 +3,8 @@ with the SQL that states the same rows where SQL can."""
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -11,7 +13,7 @@ from hypermat import workloads
 from hypermat.functions import semiring as S
 from hypermat.functions import udf
 from hypermat.matrix import SparseMatrix, from_triplets, literal
-from hypermat.operators import algebra, baselines, blocked, formats, graph
+from hypermat.operators import algebra, baselines, blocked, formats, graph, grid
 from hypermat.operators import product as P
 from hypermat.plans import measures, planner
 from hypermat.scratch import cut
@@ -80,7 +82,7 @@ _LINES = "SELECT k AS jc, row_number() OVER (ORDER BY k) - 1 AS ordinal, coalesc
 
 
 def _lines(df):
-    return df.select("jc", "ordinal", "cp", F.size("entries").cast("bigint").alias("size"))
+    return df.groupBy("jc", "ordinal").agg(F.min("cp").alias("cp"), F.sum(F.size("entries")).cast("bigint").alias("size"))
 
 
 @_query(_LINES.format(s=O.sizes("H", "col")))
@@ -103,6 +105,47 @@ def dcc_round_trip(spark, d):
     return udf.explode_lines(formats.to_dcc(tab.order_part_month(spark, d)))
 
 
+@_query(O.cells("H"))
+def csc_entries(spark, d):
+    found = formats.entries_of(formats.to_csc(tab.order_part_month(spark, d)), "line")
+    return found.select(F.col("ir").alias("row"), F.col("line").alias("col"), F.col("num").alias("val"))
+
+
+@_query(O.cells("H"))
+def csr_entries(spark, d):
+    found = formats.entries_of(formats.to_csr(tab.order_part_month(spark, d)), "line")
+    return found.select(F.col("line").alias("row"), F.col("ir").alias("col"), F.col("num").alias("val"))
+
+
+@_query(f"SELECT 'csc' AS form, * FROM ({_pointer_sql('col', _PARTS)}) UNION ALL SELECT 'csr', * FROM ({_pointer_sql('row', _ORDERS)})")
+def both_plain_pointers(spark, d):
+    """Columns and rows of a matrix at once in plain form: twice the storage."""
+    m = tab.order_part_month(spark, d)
+    m = m.with_df(cut(m.df, "month"))
+    named = lambda axis, form: formats.pointers(m, axis).select(F.lit(form).alias("form"), "line", "ptr")
+    return named("col", "csc").unionByName(named("row", "csr"))
+
+
+@_query(f"WITH c AS ({O.product('CO', 'OP')}) " + _LINES.format(s='SELECT "row" AS k, count(*)::BIGINT AS n FROM c GROUP BY 1'))
+def assembled_rows(spark, d):
+    """Row form of a product, put together from its sorted runs."""
+    c = P.outer(tab.customer_order(spark, d), tab.order_part(spark, d))
+    return _lines(formats.assemble(c.df))
+
+
+@_query(O.cells("OP"))
+def merged_grid(spark, d):
+    m = tab.order_part(spark, d)
+    m = m.with_df(cut(m.df, "op"))
+    return formats.merge2d(blocked.block_rows(m, 5, True), m, 5).df
+
+
+@_query(f"SELECT \"row\" AS src, count(*)::BIGINT AS degree, string_agg(col::VARCHAR, ',' ORDER BY col) AS neighbours FROM ({O.matrix('UU')}) GROUP BY 1")
+def adjacency_lists(spark, d):
+    lists = baselines.adjacency_list(tab.user_next(spark, d))
+    return lists.select("src", F.size("dst").cast("bigint").alias("degree"), F.array_join(F.col("dst").cast("array<string>"), ",").alias("neighbours"))
+
+
 _CHUNK = f"SELECT ceil(({_PARTS} + 1)::DOUBLE / count(*))::BIGINT FROM h"
 
 
@@ -120,6 +163,12 @@ def chunk_statistics(spark, d):
     return formats.chunk_stats(m, formats.chunking(m)["chunk"])
 
 
+@_query(f"WITH h AS ({O.sizes('H', 'col')}), c AS (SELECT k // ({_CHUNK}) AS chunk, count(*) AS lines FROM h GROUP BY 1) SELECT sum(lines)::BIGINT AS lookups, count(*)::BIGINT AS chunks, max(lines)::BIGINT AS fullest, sum(lines * (1 + floor(log2(lines::DOUBLE))))::BIGINT AS bound FROM c")
+def lookup_bound(spark, d):
+    m = tab.order_part_month(spark, d)
+    return measures.lookup_cost(m.with_df(cut(m.df, "month")))
+
+
 @_query(f'WITH p AS (SELECT p_partkey % 7 AS "row", p_partkey AS col FROM part) SELECT p."row", p.col, coalesce(val, 0)::BIGINT AS val FROM p LEFT JOIN ({O.matrix("OP")}) m ON p."row" = m."row" AND p.col = m.col')
 def element_lookup(spark, d):
     asked = tab.load(spark, d, "part").select((F.col("p_partkey") % 7).alias("row"), F.col("p_partkey").alias("col"))
@@ -138,9 +187,9 @@ def row_lookup(spark, d):
 
 # --- products ------------------------------------------------------------------------------
 
-@_query(f"SELECT a.k, a.n AS size_a, b.n AS size_b FROM ({O.sizes('H', 'col')}) a JOIN ({O.sizes('PS', 'row')}) b ON a.k = b.k")
+@_query(f"SELECT a.k, a.n AS size_a, b.n AS size_b FROM ({O.sizes('OP', 'col')}) a JOIN ({O.sizes('PS', 'row')}) b ON a.k = b.k")
 def inner_intersection(spark, d):
-    return P.intersect(tab.order_part_month(spark, d), tab.part_supplier(spark, d))
+    return P.intersect(tab.order_part(spark, d), tab.part_supplier(spark, d))
 
 
 @_query(f"WITH a AS (SELECT k, n, coalesce(sum(n) OVER (ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS s FROM ({O.sizes('H', 'col')})), b AS (SELECT k, n, coalesce(sum(n) OVER (ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS s FROM ({O.sizes('PS', 'row')})) SELECT a.k, a.n AS size_a, b.n AS size_b, a.s AS start_a, b.s AS start_b FROM a JOIN b ON a.k = b.k")
@@ -149,24 +198,13 @@ def inner_intersection_starts(spark, d):
 
 
 _COOP = O.product("CO", "OP")
-_HPS = O.product("H", "PS")
+_OPPS = O.product("OP", "PS")
 
 
 def _co_op(method):
     return lambda spark, d: method(tab.customer_order(spark, d), tab.order_part(spark, d)).df
 
 
-_OPPS = O.product("OP", "PS")
-
-
-def _h_ps(method):
-    def run(spark, d):
-        h, ps = tab.order_part_month(spark, d), tab.part_supplier(spark, d)
-        return method(h, ps).df
-
-    return run
-
-
 def _op_ps(method):
     return lambda spark, d: method(tab.order_part(spark, d), tab.part_supplier(spark, d)).df
 
@@ -175,7 +213,7 @@ for _name, _method in {
     "outer_row_major": lambda a, b: P.outer(a, b, order="row"), "outer_col_major": lambda a, b: P.outer(a, b, order="col"), "outer_trimmed": lambda a, b: P.outer(a, b, trimmed=True),
     "outer_dual": lambda a, b: P.outer_both(a, b)[0], "outer_dual_columns": lambda a, b: P.outer_both(a, b)[1], "outer_dcc": P.outer_dcc, "column_spa_dcc": P.column_spa, "row_spa": P.row_spa,
     "product_broadcast": lambda a, b: P.product(a, b, strategy="broadcast"), "product_merge": lambda a, b: P.product(a, b, strategy="merge"), "product_hash": lambda a, b: P.product(a, b, strategy="hash"),
-    "auto_product": planner.multiply, "base_column_spa": baselines.column_spa, "base_row_spa": baselines.row_spa, "base_outer_naive": baselines.outer_naive, "base_tensor": baselines.tensor_product,
+    "auto_product": planner.multiply, "auto_blocked": lambda a, b: planner.multiply(a, b, plan="blocked"), "auto_salted": lambda a, b: planner.multiply(a, b, plan="salted"), "sorted_merge_sum": P.sorted_product, "cogrouped_kernel": lambda a, b: udf.cogrouped_product(a, b, 8), "base_column_spa": baselines.column_spa, "base_row_spa": baselines.row_spa, "base_outer_naive": baselines.outer_naive, "base_tensor": baselines.tensor_product,
 }.items():
     _register(_name, _co_op(_method), _COOP)
 
@@ -184,11 +222,10 @@ for _name, _method in {
     "blocked_q1": lambda a, b: blocked.blocked(a, b, 1), "blocked_q2": lambda a, b: blocked.blocked(a, b, 2), "blocked_q4": lambda a, b: blocked.blocked(a, b, 4), "blocked_q8": lambda a, b: blocked.blocked(a, b, 8),
     "blocked_outer_both": lambda a, b: blocked.blocked(a, b, 4, "outer_both"), "blocked_outer_dcc": lambda a, b: blocked.blocked(a, b, 4, "outer_dcc"), "blocked_column_heap": lambda a, b: blocked.blocked(a, b, 4, "column_heap"),
     "blocked_column_spa_dcc": lambda a, b: blocked.blocked(a, b, 4, "column_spa_dcc"), "blocked_column_spa_csc": lambda a, b: blocked.blocked(a, b, 4, "column_spa_csc"), "blocked_row_spa_csr": lambda a, b: blocked.blocked(a, b, 4, "row_spa_csr"),
-    "blocked_auto": lambda a, b: blocked.blocked(a, b, 4, "auto"), "blocked_staged": lambda a, b: blocked.blocked_staged(a, b, 3), "base_ordered_spa": lambda a, b: baselines.ordered_spa(a, b, 2),
+    "blocked_auto": lambda a, b: blocked.blocked(a, b, 4, "auto"), "blocked_vector": lambda a, b: blocked.blocked(a, b, 4, "vector"), "blocked_accumulate": lambda a, b: blocked.blocked(a, b, 16, "accumulate"), "blocked_staged": lambda a, b: blocked.blocked_staged(a, b, 3), "base_ordered_spa": lambda a, b: baselines.ordered_spa(a, b, 2),
     "base_heavy_light": lambda a, b: baselines.heavy_light(a, b, 60), "chosen_grid": lambda a, b: planner.multiply(a, b, q=4),
 }.items():
-    _register(_name, _h_ps(_method), _HPS)
-    _register(f"{_name}_whole", _op_ps(_method), _OPPS)
+    _register(_name, _op_ps(_method), _OPPS)
 
 
 @_query(O.product("SN", "NR"))
@@ -222,22 +259,15 @@ def semiring_or_and(spark, d):
     return P.product(m, m.transpose(), S.OR_AND).df
 
 
-@_query(O.product("H", "PS"))
+@_query(_OPPS)
 def sql_product(spark, d):
-    a, b = udf.register(spark, tab.order_part_month(spark, d), "h"), udf.register(spark, tab.part_supplier(spark, d), "ps")
+    a, b = udf.register(spark, tab.order_part(spark, d), "op"), udf.register(spark, tab.part_supplier(spark, d), "ps")
     return spark.sql(udf.product_text(a, b, S.PLUS_TIMES))
 
 
 _EMB = "SELECT vec_id AS \"row\", pos - 1 AS col, round(v::DOUBLE * 1000)::BIGINT AS val FROM (SELECT vec_id, generate_subscripts(embedding, 1) AS pos, unnest(embedding) AS v FROM embeddings)"
 
 
-@_query(f'WITH e AS ({_EMB}) SELECT a."row" // 4 AS "row", b."row" // 4 AS col, sum(a.val * b.val)::BIGINT AS val FROM e a JOIN e b ON a.col = b.col WHERE a."row" < 64 AND b."row" < 64 GROUP BY 1, 2')
-def block_valued_product(spark, d):
-    """Embedding rows below 64 against themselves in 4 x 4 block entries; a block's cells are
-    summed so that the result is one integer per block."""
-    return _block_sums(algebra.extract(tab.embedding_entries(spark, d), rows=(0, 63)))
-
-
 def _block_sums(e):
     left = P.block_valued(e, 4)
     right = P.block_valued(e.transpose(), 4)
@@ -246,8 +276,9 @@ def _block_sums(e):
 
 
 @_query(f'WITH e AS (SELECT "row" // 4 AS "row", col, sum(val) AS val FROM ({_EMB}) GROUP BY ALL) SELECT a."row", b."row" AS col, sum(a.val * b.val)::BIGINT AS val FROM e a JOIN e b ON a.col = b.col GROUP BY 1, 2')
-def block_valued_embeddings(spark, d):
-    """All embeddings against themselves as ``block_valued_product`` does the first 64."""
+def block_valued_product(spark, d):
+    """All embeddings against themselves in 4 x 4 block entries; a block's cells are summed so that
+    the result is one integer per block."""
     return _block_sums(tab.embedding_entries(spark, d))
 
 
@@ -257,6 +288,16 @@ def embedding_sparse_product(spark, d):
     return P.product(e, e.transpose()).df
 
 
+def _block_products_sql(q):
+    n = lambda table, column: f"(SELECT max({column}) + 1 FROM {table})"
+    bi, bk = f'(a."row" * {q} // {n("customer", "c_custkey")})::INT', f'(a.col * {q} // {n("orders", "o_orderkey")})::INT'
+    return f'SELECT {bi} AS bi, {bk} AS bk, a."row", b.col, sum(a.val * b.val)::BIGINT AS val, count(*)::BIGINT AS products FROM ({O.matrix("CO")}) a JOIN ({O.matrix("OP")}) b ON a.col = b."row" GROUP BY ALL'
+
+
+for _method in grid.METHODS:
+    _register(f"grid_{_method}", lambda s, d, m=_method: grid.results(grid.run(tab.customer_order(s, d), tab.order_part(s, d), 4, m)), _block_products_sql(4))
+
+
 # --- measures ------------------------------------------------------------------------------
 
 def _stats_sql(key, rows, cols):
@@ -349,42 +390,95 @@ def column_heap_bound(spark, d):
     return _long_rows(spark, [(int(bound),)], "bound bigint")
 
 
-@_query()
+def _product_stats_sql(a, b, m, k, n):
+    return f"""a AS ({O.matrix(a)}), b AS ({O.matrix(b)}), da AS (SELECT col AS k, count(*) AS x FROM a GROUP BY 1), db AS (SELECT "row" AS k, count(*) AS y FROM b GROUP BY 1),
+cb AS (SELECT b.col, sum(x) AS f, count(*) AS d FROM b LEFT JOIN da ON b."row" = da.k GROUP BY 1),
+s AS (SELECT {m} AS m, {n} AS n, (SELECT count(*) FROM b) AS nnz_b, (SELECT count(*) FROM da) AS nzc_a, (SELECT count(*) FROM db) AS nzr_b, (SELECT count(*) FROM cb) AS nzc_b, (SELECT max(d) FROM cb) AS widest,
+  (SELECT sum(f * log2(d) + 1) FROM cb WHERE f IS NOT NULL) AS bound, (SELECT count(*) FROM da JOIN db USING (k)) AS ni, (SELECT sum(x * y) FROM da JOIN db USING (k)) AS flops)"""
+
+
+_SUPPLIERS = "(SELECT max(s_suppkey) + 1 FROM supplier)"
+
+
+@_query(f"WITH {_product_stats_sql('H', 'PS', _ORDERS, _PARTS, _SUPPLIERS)} SELECT unnest(['column_heap', 'column_spa_csc', 'column_spa_dcc', 'heavy_light', 'outer_both', 'outer_dcc', 'row_spa_csr', 'scan_positions']) AS kernel, unnest([round(bound + nzc_b), flops + nnz_b + n + m, m + flops, round(power(nnz_b, 0.7) * power(n, 1.2) + n::DOUBLE * n), round(nzc_a + nzr_b + flops * log2(ni)), round(nzc_a + nnz_b * log2(nnz_b) + flops * log2(ni)), flops + nnz_b + n + m, flops + n * m]::DOUBLE[])::BIGINT AS cost FROM s")
 def cost_model_by_kernel(spark, d):
     stats = measures.product_stats(tab.order_part_month(spark, d), tab.part_supplier(spark, d))
-    return _long_rows(spark, [(k, float(v)) for k, v in sorted(measures.cost_model(stats).items())], "kernel string, cost double")
+    return _long_rows(spark, [(k, round(v)) for k, v in sorted(measures.cost_model(stats).items())], "kernel string, cost bigint")
 
 
-@_query()
+@_query(f"WITH {_product_stats_sql('H', 'PS', _ORDERS, _PARTS, _SUPPLIERS)}, t AS (SELECT max(n) AS tallest FROM (SELECT col, count(*) AS n FROM ({O.product('H', 'PS')}) GROUP BY 1)) SELECT unnest(['outer', 'column_heap', 'column_spa', 'ordered_spa']) AS kernel, unnest([ni, widest, 2 * m, 2 * m + tallest])::BIGINT AS words FROM s, t")
 def kernel_workspace(spark, d):
-    stats = measures.product_stats(tab.order_part_month(spark, d), tab.part_supplier(spark, d))
+    a, b = tab.order_part_month(spark, d), tab.part_supplier(spark, d)
+    a, b = a.with_df(cut(a.df, "month")), b.with_df(cut(b.df, "ps"))
+    stats = measures.product_stats(a, b) | {"tallest_result": measures.tallest_result(a, b)}
     return _long_rows(spark, sorted(measures.workspace_words(stats).items()), "kernel string, words bigint")
 
 
+@_query(f"WITH f AS (SELECT sum(x * y) AS flops FROM {_PAIR.format(a=O.sizes('OP', 'col'), b=O.sizes('PS', 'row'))}), c AS (SELECT count(*) AS results FROM ({_OPPS})) SELECT flops::BIGINT AS flops, results::BIGINT AS results, round(flops::DOUBLE / results, 6) AS compression FROM f, c")
+def compression(spark, d):
+    a, b = tab.order_part(spark, d), tab.part_supplier(spark, d)
+    a, b = a.with_df(cut(a.df, "op")), b.with_df(cut(b.df, "ps"))
+    n, made = measures.flops(a, b), P.product(a, b).df.count()
+    return _long_rows(spark, [(n, made, round(n / max(1, made), 6))], "flops bigint, results bigint, compression double")
+
+
+@_query(f"SELECT count(*)::BIGINT AS lines, count(*) FILTER (WHERE n = 1)::BIGINT AS single, count(*) FILTER (WHERE n >= 10)::BIGINT AS long, round(avg(n), 6) AS mean, round(stddev_samp(n), 6) AS deviation FROM ({O.sizes('OP', 'col')})")
+def degree_summary(spark, d):
+    return measures.degree_summary(tab.order_part(spark, d)).select("lines", "single", "long", F.round("mean", 6).alias("mean"), F.round("deviation", 6).alias("deviation"))
+
+
+@_query()
+def plan_metrics(spark, d):
+    """Exchanges, bytes shuffled and spilled of the flagship product, as Spark counts them."""
+    found = measures.plan_metrics(flagship(spark, d))
+    return _long_rows(spark, sorted(found.items()), "metric string, value bigint")
+
+
+_SCALE = 10
+_KRONECKER = O.kronecker(_SCALE)
+_FAMILIES = {
+    "scalefree": ("kronecker", _KRONECKER, _KRONECKER, 1 << _SCALE),
+    "permuted": ("kronecker_permuted", _KRONECKER, O.permutation(1 << _SCALE), 1 << _SCALE),
+    "random": ("uniform", O.uniform_random(1 << _SCALE, 7, 1), O.uniform_random(1 << _SCALE, 7, 2), 1 << _SCALE),
+    "mesh": ("box", O.box(1 << _SCALE, tab.mesh_box(1 << _SCALE)), O.box(1 << _SCALE, tab.mesh_box(1 << _SCALE)), math.prod(tab.mesh_box(1 << _SCALE))),
+}
+for _name, (_kind, _a, _b, _n) in _FAMILIES.items():
+    _register(
+        f"sweep_{_name}",
+        lambda s, d, kind=_kind: workloads.sweep(s, d, kind, scale=_SCALE).select("kernel", "p", "pairs", "results", "products", "visited", "initialised"),
+        O.sweep(_a, _b, _n, _n, _n, workloads.GRIDS, workloads.KERNELS),
+    )
+
+
 @_query()
 def kernel_counters(spark, d):
-    return workloads.sweep(spark, d, "mesh", grids=(1, 4), counted=True).drop("secs", "spread")
+    return workloads.sweep(spark, d, "mesh", grids=(1, 4), counted=True).drop("secs", "spread", "transpose_secs")
 
 
 @_query()
 def block_times(spark, d):
-    return workloads.sweep(spark, d, "mesh", grids=(1, 2, 4))
+    """Kernel seconds of the four families at p = 1, 16 and 256; the bench goes to 1024."""
+    out = None
+    for kind, *_ in _FAMILIES.values():
+        part = workloads.sweep(spark, d, kind, (1, 4, 16), scale=_SCALE - 1)
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @_query()
 def crossover(spark, d):
-    return measures.crossover(cut(workloads.sweep(spark, d, "permuted", grids=(1, 4), kernels=("column_spa_csc", "column_spa_dcc", "column_heap")), "times"))
+    return measures.crossover(cut(workloads.timed(block_times(spark, d)), "times"))
 
 
 @_query()
 def flatness(spark, d):
-    return measures.flatness(cut(workloads.sweep(spark, d, "mesh", grids=(1, 2, 4), kernels=("outer_dcc", "column_spa_csc")), "times")).select("workload", "kernel", "p", "flatness")
+    return measures.flatness(cut(workloads.timed(block_times(spark, d)), "times")).select("workload", "kernel", "p", "flatness")
 
 
 @_query()
 def chooser_trace(spark, d):
-    rows = [x for w in ("permuted", "random", "mesh") for x in workloads.choices(spark, d, w)]
-    return _long_rows(spark, [(x["workload"], x["p"], x["kernel"], x["plan"], int(x["flops"])) for x in rows], "workload string, p bigint, kernel string, plan string, flops bigint")
+    rows = [x for w in ("scalefree", "permuted", "random", "mesh") for x in workloads.choices(spark, d, w)]
+    return _long_rows(spark, [(x["workload"], x["p"], x["kernel"], x["runs"], x["plan"], int(x["flops"])) for x in rows], "workload string, p bigint, kernel string, runs string, plan string, flops bigint")
 
 
 # --- workloads -----------------------------------------------------------------------------
@@ -443,6 +537,18 @@ def worked_example_nine(spark, d):
     return P.product(a, b).df
 
 
+FOUR = (
+    [(2, 0, 6), (1, 1, 3), (3, 1, 5), (0, 2, 1), (3, 2, 5), (1, 3, 4), (3, 3, 5)],
+    [(0, 0, 7), (1, 0, 3), (1, 1, 3), (3, 1, 2), (0, 2, 2), (2, 2, 4), (3, 3, 1)],
+)  # Fixed values: the second worked example.
+
+
+@_query("SELECT * FROM (VALUES (0, 2, 4), (1, 0, 9), (1, 1, 17), (1, 3, 4), (2, 0, 42), (2, 2, 12), (3, 0, 15), (3, 1, 25), (3, 2, 20), (3, 3, 5)) v(\"row\", col, val)")
+def worked_example_four(spark, d):
+    a, b = (literal(spark, cells, 4, 4) for cells in FOUR)
+    return P.column_heap(a, b).df.select(*(F.col(c).cast("int").alias(c) for c in ("row", "col", "val")))
+
+
 # --- applications --------------------------------------------------------------------------
 
 def _minutes(spark, d):
@@ -487,7 +593,7 @@ def closed_walks(spark, d):
 
 @_query()
 def maximal_matching(spark, d):
-    return graph.maximal_matching(tab.order_part_month(spark, d)).df
+    return graph.maximal_matching(tab.order_part(spark, d)).df
 
 
 @_query("WITH RECURSIVE c AS (SELECT DISTINCT conv_id, turn, role FROM conversations), s(conv_id, a, b) AS (SELECT DISTINCT x.conv_id, x.turn, x.turn + 2 FROM c x JOIN c y ON x.conv_id = y.conv_id AND y.turn = x.turn + 1 WHERE x.role = 'user' AND y.role = 'assistant' UNION SELECT s.conv_id, s.a, t.b FROM s JOIN (SELECT DISTINCT x.conv_id, x.turn AS a, x.turn + 2 AS b FROM c x JOIN c y ON x.conv_id = y.conv_id AND y.turn = x.turn + 1 WHERE x.role = 'user' AND y.role = 'assistant') t ON s.conv_id = t.conv_id AND s.b = t.a) SELECT conv_id, a AS start, b AS \"end\" FROM s")
@@ -517,14 +623,23 @@ def benchmark_overlap(spark, d):
 @_query(f'SELECT m."row", sum(m.val)::BIGINT AS val FROM ({O.matrix("PL")}) m GROUP BY 1')
 def power_step(spark, d):
     pl = tab.page_path(spark, d)
-    return graph.power_step(pl, spark.range(pl.ncols).select(F.col("id").alias("k"), F.lit(1).cast("bigint").alias("val")))
+    return P.spmv(pl, spark.range(pl.ncols).select(F.col("id").alias("k"), F.lit(1).cast("bigint").alias("val")))
 
 
-@_query()
+def _power_sql(rounds: int) -> str:
+    steps = [f'm AS ({O.product("PL", "PL\'")}), n AS (SELECT max(page_id) + 1 AS n FROM pages), o AS (SELECT "row" AS k, sum(val)::DOUBLE AS out FROM m GROUP BY 1), w AS (SELECT m."row" AS k, m.col AS i, val / out AS p FROM m JOIN o ON m."row" = o.k), x0 AS (SELECT range AS k, 1.0::DOUBLE / (SELECT n FROM n) AS val FROM range((SELECT n FROM n)))']
+    for r in range(1, rounds + 1):
+        last = f"x{r - 1}"
+        steps.append(f"x{r} AS (SELECT {last}.k, (0.15 + 0.85 * (SELECT coalesce(sum(val), 0) FROM {last} ANTI JOIN o USING (k))) / (SELECT n FROM n) + 0.85 * coalesce(t.val, 0) AS val FROM {last} LEFT JOIN (SELECT w.i AS k, sum(p * y.val) AS val FROM w JOIN {last} y ON w.k = y.k GROUP BY 1) t USING (k))")
+    return f"WITH {', '.join(steps)} SELECT k, round(val, 9) AS val FROM x{rounds}"
+
+
+@_query(_power_sql(5))
 def power_iteration(spark, d):
+    """Five rounds of the walk over pages that share links; pages without links leave to anywhere."""
     pl = tab.page_path(spark, d)
     m = P.product(pl, pl.transpose())
-    return graph.power_iteration(m.with_df(cut(m.df, "links")), 5)
+    return graph.power_iteration(m.with_df(cut(m.df, "links")), 5).select("k", F.round("val", 9).alias("val"))
 
 
 @_query(f'WITH ab AS ({O.product("CO", "OP")}) SELECT ab."row", b.col, sum(ab.val * b.val)::BIGINT AS val FROM ab JOIN ({O.matrix("PS")}) b ON ab.col = b."row" GROUP BY ALL')
@@ -650,16 +765,33 @@ def pattern_except(spark, d):
     return algebra.pattern_except(tab.order_part(spark, d), tab.order_part_month(spark, d))
 
 
+@_query(f'SELECT "row", col FROM ({O.matrix("H")}) UNION SELECT "row", col FROM ({O.matrix("OP")}) WHERE val > 40')
+def pattern_union(spark, d):
+    return algebra.pattern_union(tab.order_part_month(spark, d), algebra.prune(tab.order_part(spark, d), F.col("val") > 40))
+
+
+@_query(f'SELECT "row", col FROM ({O.matrix("H")}) INTERSECT SELECT "row", col FROM ({O.matrix("OP")}) WHERE val > 40')
+def pattern_intersect(spark, d):
+    return algebra.pattern_intersect(tab.order_part_month(spark, d), algebra.prune(tab.order_part(spark, d), F.col("val") > 40))
+
+
+@_query(f'SELECT "row", (max(val) - min(val))::BIGINT AS val FROM ({O.matrix("UU")}) GROUP BY 1')
+def user_aggregate(spark, d):
+    """An addition that no semiring here has, as a grouped pandas aggregate: the range of each row."""
+    spread = udf.semiring_agg(lambda v: int(v.max() - v.min()), "bigint")
+    return tab.user_next(spark, d).df.groupBy("row").agg(spread("val").alias("val"))
+
+
 @_query(f'SELECT bi, {", ".join(f"count(*) FILTER (WHERE bj = {j})::BIGINT AS b{j}" for j in range(4))} FROM (SELECT ("row" * 4 // {_NPART})::INT AS bi, (col * 4 // {_NPART})::INT AS bj FROM ({O.matrix("MESHP")})) GROUP BY bi')
 def pivot_grid(spark, d):
     found = algebra.pivot_grid(_mesh(spark, d), 4)
     return found.select("bi", *[F.coalesce(F.col(str(j)), F.lit(0)).alias(f"b{j}") for j in range(4)])
 
 
-@_query(f'SELECT CASE WHEN val < 10 THEN 0 WHEN val < 30 THEN 10 ELSE 30 END::BIGINT AS low, count(*)::BIGINT AS n FROM ({O.matrix("PS")}) WHERE val < 1000000 GROUP BY 1')
+@_query(f'SELECT CASE WHEN val < 10 THEN 0 WHEN val < 30 THEN 10 ELSE 30 END::BIGINT AS low, count(*)::BIGINT AS n FROM ({O.matrix("PS")}) GROUP BY 1')
 def value_bands(spark, d):
-    bounds = spark.createDataFrame([(0, 10), (10, 30), (30, 1_000_000)], "low bigint, high bigint")
-    return algebra.range_join(tab.part_supplier(spark, d).df, "val", bounds).groupBy("low").agg(F.count("*").alias("n"))
+    bounds = spark.createDataFrame([(-(1 << 63), 10), (10, 30), (30, (1 << 63) - 1)], "low bigint, high bigint")
+    return algebra.range_join(tab.part_supplier(spark, d).df, "val", bounds).groupBy(F.greatest("low", F.lit(0)).alias("low")).agg(F.count("*").alias("n"))
 
 
 @_query(f'SELECT a.k, a.n AS size_a FROM ({O.sizes("PS", "col")}) a ANTI JOIN (SELECT \"row\" AS k FROM ({O.matrix("SN")}) WHERE col < 5) b ON a.k = b.k')

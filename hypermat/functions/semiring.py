@@ -6,6 +6,7 @@ and numpy callables for block kernels. ``times`` always gets (left value, right
 
 from __future__ import annotations
 
+import operator
 from collections.abc import Callable
 from dataclasses import dataclass, field
 from typing import Any
@@ -34,6 +35,13 @@ class Semiring:
     def zero_column(self) -> Column:
         return F.lit(self.zero).cast(self.kind)
 
+    @property
+    def scalar(self) -> tuple[Callable, Callable]:
+        """Times and plus of plain Python numbers, for kernels that go entry by entry."""
+        plus = {np.add: operator.add, np.minimum: min, np.maximum: max, np.logical_or: operator.or_}.get(self.np_plus, self.np_plus)
+        times = {np.multiply: operator.mul, np.add: operator.add, np.minimum: min, np.logical_and: operator.and_, _left: lambda a, b: a, _right: lambda a, b: b, _pair: lambda a, b: 1}.get(self.np_times, self.np_times)
+        return times, plus
+
 
 def _left(a, b):
     return a + np.zeros_like(b)

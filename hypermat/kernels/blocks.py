@@ -5,6 +5,7 @@ from __future__ import annotations
 import math
 import time
 from dataclasses import asdict, dataclass, field
+from functools import cached_property
 
 import numpy as np
 
@@ -12,8 +13,9 @@ import numpy as np
 @dataclass
 class KernelStats:
     """What one kernel run did. ``comparisons`` counts heap order tests, ``probes`` steps of
-    column lookups, ``visited`` columns walked, ``peak_state`` the most items held besides
-    operands and result."""
+    column lookups, ``visited`` columns walked (inner indices matched by outer products),
+    ``initialised`` words of an accumulator set before use, ``peak_state`` the most items held
+    besides operands and result, ``transposing`` the seconds in which B was turned for the kernel."""
 
     products: int = 0
     inserts: int = 0
@@ -21,8 +23,10 @@ class KernelStats:
     comparisons: int = 0
     probes: int = 0
     visited: int = 0
+    initialised: int = 0
     peak_state: int = 0
     seconds: float = 0.0
+    transposing: float = 0.0
 
     def as_dict(self) -> dict:
         return asdict(self)
@@ -40,6 +44,11 @@ class Timer:
         self.stats.seconds += time.perf_counter() - self.began
 
 
+def arrays(rows: list, cols: list, values: list, kind) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Lists of plain kernels as arrays; an empty result keeps the operands' type."""
+    return np.array(rows, np.int64), np.array(cols, np.int64), np.array(values) if values else np.zeros(0, kind)
+
+
 @dataclass
 class Compressed:
     """Doubly compressed form of one block along its major index: ids of non-empty lines,
@@ -68,23 +77,30 @@ class Compressed:
         ids, first = np.unique(major, return_index=True)
         return cls(ids.astype(np.int64), np.append(first, len(major)).astype(np.int64), minor.astype(np.int64), values, extent)
 
+    @cached_property
+    def lists(self) -> tuple[list, list, list, list, list]:
+        """ids, cp, ir, num and aux as Python lists, for kernels that go entry by entry."""
+        return self.ids.tolist(), self.cp.tolist(), self.ir.tolist(), self.num.tolist(), np.asarray(self.aux).tolist()
+
     @property
     def nnz(self) -> int:
         return len(self.ir)
 
     def find(self, line: int, stats: KernelStats | None = None) -> int:
         """Ordinal of a line, -1 if empty: the chunk index, then a search within the chunk."""
-        c = line // self.chunk
-        low, high = int(self.aux[c]), int(self.aux[c + 1]) if c + 1 < len(self.aux) else len(self.ids)
+        ids, _, _, _, aux = self.lists
+        c, probes = line // self.chunk, 0
+        low, high = aux[c], aux[c + 1] if c + 1 < len(aux) else len(ids)
         while low < high:
-            if stats is not None:
-                stats.probes += 1
+            probes += 1
             mid = (low + high) // 2
-            if self.ids[mid] < line:
+            if ids[mid] < line:
                 low = mid + 1
             else:
                 high = mid
-        return low if low < len(self.ids) and self.ids[low] == line else -1
+        if stats is not None:
+            stats.probes += probes
+        return low if low < len(ids) and ids[low] == line else -1
 
     def line(self, at: int) -> tuple[np.ndarray, np.ndarray]:
         return self.ir[self.cp[at] : self.cp[at + 1]], self.num[self.cp[at] : self.cp[at + 1]]

@@ -7,7 +7,7 @@ import heapq
 import numpy as np
 
 from hypermat.functions.semiring import Semiring
-from hypermat.kernels.blocks import Compressed, KernelStats, Timer
+from hypermat.kernels.blocks import Compressed, KernelStats, Timer, arrays
 
 
 class Counted:
@@ -47,42 +47,53 @@ def matches(a: Compressed, b: Compressed):
 
 def merge(a: Compressed, b: Compressed, s: Semiring, order: str = "row", counted: bool = False):
     """Rows, columns, values and counters of A B; ``a`` by columns, ``b`` by rows. The result is
-    sorted by row (or column); equal positions come off the heap one after the other."""
+    sorted by row (or column); equal positions come off the heap one after the other. One cursor
+    per matching inner index walks the products of its column and row in key order."""
     stats = KernelStats()
+    times, plus = s.scalar
+    by_row = order == "row"
+    (ids_a, cp_a, ir_a, num_a, _), (ids_b, cp_b, ir_b, num_b, _) = a.lists, b.lists
+    # The side whose index varies slowest in the wanted order is the slow one.
+    slow_at, slow_values, fast_at, fast_values = (ir_a, num_a, ir_b, num_b) if by_row else (ir_b, num_b, ir_a, num_a)
     with Timer(stats):
-        table = intersection(a, b).tolist()
-        wrap = (lambda key: Counted(key, stats)) if counted else (lambda key: key)
-        key_of = (lambda item: item.key) if counted else (lambda item: item)
-        by_row = order == "row"
-
-        def key(n: int, step: int):
-            _, size_a, size_b, start_a, start_b = table[n]
-            # The index that varies slowest in the wanted order is the outer one.
-            x, y = (step // size_b, step % size_b) if by_row else (step % size_a, step // size_a)
-            i, j = int(a.ir[start_a + x]), int(b.ir[start_b + y])
-            return (i, j, n, step, start_a + x, start_b + y) if by_row else (j, i, n, step, start_a + x, start_b + y)
-
-        heap = [wrap(key(n, 0)) for n in range(len(table))]
-        stats.inserts = len(heap)
+        start_a, end_a, start_b, end_b, x, y = [], [], [], [], 0, 0
+        while x < len(ids_a) and y < len(ids_b):
+            if ids_a[x] < ids_b[y]:
+                x += 1
+            elif ids_a[x] > ids_b[y]:
+                y += 1
+            else:
+                start_a.append(cp_a[x])
+                end_a.append(cp_a[x + 1])
+                start_b.append(cp_b[y])
+                end_b.append(cp_b[y + 1])
+                x, y = x + 1, y + 1
+        start_s, end_s, start_f, end_f = (start_a, end_a, start_b, end_b) if by_row else (start_b, end_b, start_a, end_a)
+        heap = [(slow_at[x], fast_at[y], n, x, y) for n, (x, y) in enumerate(zip(start_s, start_f))]
+        if counted:
+            heap = [Counted(x, stats) for x in heap]
         heapq.heapify(heap)
-        stats.peak_state = len(heap)
-        major, minor, values = [], [], []
+        stats.visited = stats.inserts = stats.peak_state = len(heap)
+        major, minor, values, last, done = [], [], [], None, 0
         while heap:
-            p, q, n, step, at_a, at_b = key_of(heap[0])
-            value = s.np_times(a.num[at_a], b.num[at_b])
-            stats.products += 1
-            stats.pops += 1
-            if major and major[-1] == p and minor[-1] == q:
-                values[-1] = s.np_plus(values[-1], value)
+            p, q, n, x, y = heap[0].key if counted else heap[0]
+            product = times(slow_values[x], fast_values[y]) if by_row else times(fast_values[y], slow_values[x])
+            done += 1
+            if last == (p, q):
+                values[-1] = plus(values[-1], product)
             else:
+                last = (p, q)
                 major.append(p)
                 minor.append(q)
-                values.append(value)
-            if step + 1 < table[n][1] * table[n][2]:
-                heapq.heapreplace(heap, wrap(key(n, step + 1)))
+                values.append(product)
+            y += 1
+            if y == end_f[n]:
+                x, y = x + 1, start_f[n]
+            if x < end_s[n]:
+                item = (slow_at[x], fast_at[y], n, x, y)
+                heapq.heapreplace(heap, Counted(item, stats) if counted else item)
                 stats.inserts += 1
             else:
                 heapq.heappop(heap)
-        first, second = np.array(major, np.int64), np.array(minor, np.int64)
-        rows, cols = (first, second) if by_row else (second, first)
-    return rows, cols, np.array(values), stats
+        stats.products = stats.pops = done
+    return *arrays(*((major, minor) if by_row else (minor, major)), values, a.num.dtype), stats

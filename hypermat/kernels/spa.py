@@ -1,4 +1,5 @@
-"""Kernels with a dense accumulator: values, occupied flags and the list of touched rows."""
+"""Kernels with a dense accumulator: values, occupied flags and the list of touched rows. They go
+entry by entry, as the heap kernels do, so that the times of both compare."""
 
 from __future__ import annotations
 
@@ -7,7 +8,7 @@ import heapq
 import numpy as np
 
 from hypermat.functions.semiring import Semiring
-from hypermat.kernels.blocks import Compressed, KernelStats, Timer
+from hypermat.kernels.blocks import Compressed, KernelStats, Timer, arrays
 
 
 def columns(a: Compressed, b: Compressed, s: Semiring, m: int, form: str = "dcc", ordered: bool = False):
@@ -16,58 +17,48 @@ def columns(a: Compressed, b: Compressed, s: Semiring, m: int, form: str = "dcc"
     form dcc walks B's non-empty columns, csc every column of the block through plain pointers.
     ``ordered`` keeps the touched rows in a heap instead of sorting them at the end."""
     stats = KernelStats()
+    times, plus = s.scalar
+    (_, a_edge, a_rows, a_values, _), (names, b_edge, b_rows, b_values, _) = a.lists, b.lists
+    plain = form == "csc"
+    if plain:
+        a_edge, b_edge, names = a.pointers().tolist(), b.pointers().tolist(), range(b.extent)
     rows, cols, values = [], [], []
     with Timer(stats):
-        held = np.zeros(m, dtype=a.num.dtype if len(a.num) else np.int64)
-        used = np.zeros(m, dtype=bool)
-        stats.peak_state = 2 * m
-        if form == "csc":
-            pointer, b_pointer = a.pointers(), b.pointers()
-            walk = range(b.extent)
-        else:
-            walk = range(len(b.ids))
-        for at in walk:
-            stats.visited += 1
-            if form == "csc":
-                j, low, high = at, b_pointer[at], b_pointer[at + 1]
-                if low == high:
-                    continue
-                inner, factors = b.ir[low:high], b.num[low:high]
-            else:
-                j = int(b.ids[at])
-                inner, factors = b.line(at)
+        held, used = [0] * m, bytearray(m)
+        stats.initialised, high = 2 * m, 0
+        for j, stop in zip(names, b_edge[1:]):
+            low, high = high, stop
             touched = []
-            for i, factor in zip(inner.tolist(), factors):
-                if form == "csc":
-                    low, high = pointer[i], pointer[i + 1]
-                else:
-                    found = a.find(i, stats)
-                    if found < 0:
+            for t in range(low, high):
+                i, factor = b_rows[t], b_values[t]
+                if not plain:
+                    i = a.find(i, stats)
+                    if i < 0:
                         continue
-                    low, high = a.cp[found], a.cp[found + 1]
-                r, v = a.ir[low:high], s.np_times(a.num[low:high], factor)
-                stats.products += len(r)
-                seen = used[r]
-                old, new = r[seen], r[~seen]
-                held[old] = s.np_plus(held[old], v[seen])
-                held[new] = v[~seen]
-                used[new] = True
+                for u in range(a_edge[i], a_edge[i + 1]):
+                    r, product = a_rows[u], times(a_values[u], factor)
+                    if used[r]:
+                        held[r] = plus(held[r], product)
+                    else:
+                        used[r] = 1
+                        held[r] = product
+                        if ordered:
+                            heapq.heappush(touched, r)
+                        else:
+                            touched.append(r)
+                stats.products += a_edge[i + 1] - a_edge[i]
+            if touched:
                 if ordered:
-                    for x in new.tolist():
-                        heapq.heappush(touched, x)
-                        stats.inserts += 1
+                    stats.inserts, stats.pops = stats.inserts + len(touched), stats.pops + len(touched)
+                    touched = [heapq.heappop(touched) for _ in range(len(touched))]
                 else:
-                    touched.append(new)
-            if ordered:
-                stats.peak_state = max(stats.peak_state, 2 * m + len(touched))
-                order = np.array([heapq.heappop(touched) for _ in range(len(touched))], np.int64)
-                stats.pops += len(order)
-            else:
-                order = np.sort(np.concatenate(touched)) if touched else np.zeros(0, np.int64)
-            rows.append(order)
-            values.append(held[order])
-            cols.append(np.full(len(order), j, np.int64))
-            used[order] = False
-        empty = np.zeros(0, np.int64)
-        out = np.concatenate([empty, *rows]), np.concatenate([empty, *cols]), np.concatenate([v for v in values if len(v)] or [a.num[:0]])
-    return *out, stats
+                    touched.sort()
+                stats.peak_state = max(stats.peak_state, len(touched))
+                for r in touched:
+                    rows.append(r)
+                    cols.append(j)
+                    values.append(held[r])
+                    used[r] = 0
+        stats.visited = len(b_edge) - 1
+        stats.peak_state = 2 * m + (stats.peak_state if ordered else 0)
+    return *arrays(rows, cols, values, a.num.dtype), stats

@@ -38,6 +38,7 @@ def expand(a: Compressed, b: Compressed, s: Semiring, order: str = "row", budget
     with Timer(stats):
         _, size_a, size_b, start_a, start_b = matches(a, b)
         sizes = size_a * size_b
+        stats.visited = len(sizes)
         total = np.cumsum(sizes)
         low = 0
         while low < len(sizes):
@@ -64,20 +65,67 @@ def expand(a: Compressed, b: Compressed, s: Semiring, order: str = "row", budget
     return (major, minor, values, stats) if order == "row" else (minor, major, values, stats)
 
 
+def accumulate(a: Compressed, b: Compressed, s: Semiring, m: int, n: int, budget: int = BUDGET):
+    """Column product with a dense accumulator for as many columns at a time as fit ``budget`` cells:
+    products are added where they fall, without a sort. ``a`` by columns, ``b`` by rows; columns of
+    the result in ascending order. Pays where results are dense."""
+    stats = KernelStats()
+    parts = []
+    with Timer(stats):
+        b_col, b_at = b.ir, np.repeat(np.arange(len(b.ids)), np.diff(b.cp))
+        at_a = np.full(len(b.ids), -1)
+        if len(a.ids):
+            near = np.minimum(np.searchsorted(a.ids, b.ids), len(a.ids) - 1)
+            at_a = np.where(a.ids[near] == b.ids, near, -1)
+        live = np.flatnonzero(at_a[b_at] >= 0)
+        live = live[np.argsort(b_col[live], kind="stable")]
+        names = np.unique(b_col[live])
+        width = max(1, budget // max(1, m))
+        for low in range(0, len(names), width):
+            mine = names[low : low + width]
+            held, used = np.zeros(m * len(mine), a.num.dtype), np.zeros(m * len(mine), bool)
+            stats.initialised += 2 * len(held)
+            chosen = live[np.searchsorted(b_col[live], mine[0]) : np.searchsorted(b_col[live], mine[-1], side="right")]
+            step = max(1, budget // max(1, int(np.diff(a.cp).max())))
+            for x in range(0, len(chosen), step):
+                entry = chosen[x : x + step]
+                line = at_a[b_at[entry]]
+                size = a.cp[line + 1] - a.cp[line]
+                at = np.repeat(a.cp[line] - np.cumsum(size) + size, size) + np.arange(int(size.sum()))
+                cell = np.repeat(np.searchsorted(mine, b_col[entry]) * m, size) + a.ir[at]
+                product = s.np_times(a.num[at], np.repeat(b.num[entry], size)).astype(held.dtype, copy=False)
+                stats.products += len(at)
+                if s.np_plus is not np.add:
+                    # First product of a cell, and the cells that were empty, start from it.
+                    fresh = ~used[cell]
+                    held[cell[fresh]] = product[fresh]
+                used[cell] = True
+                s.np_plus.at(held, cell, product)
+            found = np.flatnonzero(used)
+            parts.append((found % m, mine[found // m], held[found]))
+        stats.visited, stats.peak_state = len(names), 2 * m * min(width, len(names))
+        empty = (np.zeros(0, np.int64), np.zeros(0, np.int64), a.num[:0])
+        out = tuple(np.concatenate(x) for x in zip(empty, *parts))
+    return *out, stats
+
+
 def dense(a: Compressed, b: Compressed, s: Semiring, m: int, n: int):
-    """Dense product over a ring; ``a`` by columns, ``b`` by rows. Structure is kept: a position
-    is in the result if some product falls on it, whatever the sum."""
+    """Dense product over a ring; ``a`` by columns, ``b`` by rows. Stored positions are kept apart
+    from values, so a position is in the result if some product falls on it, whatever its factors
+    and the sum."""
     if not s.ring:
         raise ValueError("a dense product needs a ring")
     stats = KernelStats()
     with Timer(stats):
         k = max(a.extent, b.extent)
+        at_a, at_b = (a.ir, np.repeat(a.ids, np.diff(a.cp))), (np.repeat(b.ids, np.diff(b.cp)), b.ir)
         left, right = np.zeros((m, k), a.num.dtype), np.zeros((k, n), b.num.dtype)
-        left[a.ir, np.repeat(a.ids, np.diff(a.cp))] = a.num
-        right[np.repeat(b.ids, np.diff(b.cp)), b.ir] = b.num
+        left[at_a], right[at_b] = a.num, b.num
+        held_a, held_b = np.zeros((m, k), np.float32), np.zeros((k, n), np.float32)
+        held_a[at_a], held_b[at_b] = 1, 1
         total = left @ right
-        rows, cols = np.nonzero((left != 0).astype(np.float32) @ (right != 0).astype(np.float32) > 0)
-        stats.products, stats.peak_state = m * k * n, m * k + k * n + m * n
+        rows, cols = np.nonzero(held_a @ held_b > 0)
+        stats.products, stats.peak_state = m * k * n, 2 * (m * k + k * n) + m * n
     return rows.astype(np.int64), cols.astype(np.int64), total[rows, cols], stats
 
 

@@ -49,11 +49,15 @@ class SparseMatrix:
         return replace(self, df=self.df.orderBy(*keys))
 
 
-def from_triplets(df: DataFrame, row, col, val, nrows: int, ncols: int, semiring: Semiring = PLUS_TIMES, combine: bool = True) -> SparseMatrix:
+def from_triplets(df: DataFrame, row, col, val, nrows: int, ncols: int, semiring: Semiring = PLUS_TIMES, combine: bool = True, lenient: bool = False) -> SparseMatrix:
     """Matrix from any DataFrame; ``combine`` adds up repeated positions, partially before the
-    shuffle."""
+    shuffle. An index or value that does not convert raises; ``lenient`` leaves its row out."""
     as_column = lambda c: c if isinstance(c, Column) else F.col(c)
-    cells = df.select(as_column(row).cast("bigint").alias("row"), as_column(col).cast("bigint").alias("col"), as_column(val).alias("val"))
+    if lenient:
+        cells = df.select(as_column(row).try_cast("bigint").alias("row"), as_column(col).try_cast("bigint").alias("col"), as_column(val).try_cast(semiring.kind).alias("val"))
+        cells = cells.where("row is not null and col is not null and val is not null")
+    else:
+        cells = df.select(as_column(row).cast("bigint").alias("row"), as_column(col).cast("bigint").alias("col"), as_column(val).alias("val"))
     if combine:
         cells = cells.groupBy("row", "col").agg(semiring.plus(F.col("val")).alias("val"))
     return SparseMatrix(cells.withColumn("val", F.col("val").cast(semiring.kind)), nrows, ncols, semiring)

@@ -3,8 +3,6 @@ purpose; they say so, and refuse sizes at which that would be hopeless."""
 
 from __future__ import annotations
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,23 +16,39 @@ SCAN_POSITIONS = 4_000_000
 DENSE_INNER = 4096
 
 
+def _summed(met: DataFrame, s: Semiring) -> DataFrame:
+    """Sums by position of rows (row, col, a_val, b_val) in which either side may be absent. What was
+    visited for nothing is taken out by its count, after the sums: a filter on absent values before
+    them would let the optimizer turn the walk into an inner join and skip it."""
+    held = F.col("a_val").isNotNull() & F.col("b_val").isNotNull()
+    value = F.when(held, s.times(F.col("a_val"), F.col("b_val"))).cast(s.kind)
+    sums = met.select("row", "col", value.alias("val"), held.cast("int").alias("held")).groupBy("row", "col").agg(s.plus(F.col("val")).cast(s.kind).alias("val"), F.sum("held").alias("held"))
+    return sums.where("held > 0").select("row", "col", "val")
+
+
+def _by_inner(m: SparseMatrix, axis: str) -> DataFrame:
+    """(k, row, a_val) of a left operand, or (k, col, b_val) of a right one."""
+    if axis == "col":
+        return m.df.select(F.col("col").alias("k"), "row", F.col("val").alias("a_val"))
+    return m.df.select(F.col("row").alias("k"), "col", F.col("val").alias("b_val"))
+
+
 def outer_naive(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
     """All inner indices, held or not, each a rank-one matrix; then their sum."""
     _check(a, b)
     s = semiring or a.semiring
     every = a.df.sparkSession.range(a.ncols).select(F.col("id").alias("k"))
-    left = every.join(a.df.select("row", F.col("col").alias("k"), F.col("val").alias("a_val")), "k", "left")
-    both = left.join(b.df.select(F.col("row").alias("k"), "col", F.col("val").alias("b_val")), "k", "left").where("a_val is not null and b_val is not null")
-    return SparseMatrix(merge_sum(both.select("row", "col", s.times(F.col("a_val"), F.col("b_val")).cast(s.kind).alias("val")), s), a.nrows, b.ncols, s)
+    met = every.join(_by_inner(a, "col"), "k", "left").join(_by_inner(b, "row"), "k", "left")
+    return SparseMatrix(_summed(met, s), a.nrows, b.ncols, s)
 
 
 def column_spa(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
     """Incumbent column kernel: every column of B is visited, empty or not."""
     _check(a, b)
     s = semiring or a.semiring
-    visited = a.df.sparkSession.range(b.ncols).select(F.col("id").alias("col"))
-    listed = visited.join(b.df, "col", "left")
-    return SparseMatrix(merge_sum(product_rows(a.df, listed.where("row is not null"), s), s), a.nrows, b.ncols, s)
+    every = a.df.sparkSession.range(b.ncols).select(F.col("id").alias("col"))
+    met = every.join(_by_inner(b, "row"), "col", "left").join(_by_inner(a, "col"), "k", "left")
+    return SparseMatrix(_summed(met, s), a.nrows, b.ncols, s)
 
 
 def row_spa(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
@@ -48,9 +62,9 @@ def scan_positions(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None =
         raise ValueError(f"{a.nrows * a.ncols} positions; at most {SCAN_POSITIONS} are scanned")
     s = semiring or a.semiring
     spark = a.df.sparkSession
-    positions = spark.range(a.nrows * a.ncols).select(F.floor(F.col("id") / a.ncols).alias("row"), (F.col("id") % a.ncols).alias("col"))
-    stored = positions.join(a.df, ["row", "col"], "left").where("val is not null")
-    return SparseMatrix(merge_sum(product_rows(stored, b.df, s), s), a.nrows, b.ncols, s)
+    positions = spark.range(a.nrows * a.ncols).select(F.floor(F.col("id") / a.ncols).alias("row"), (F.col("id") % a.ncols).alias("k"))
+    met = positions.join(_by_inner(a, "col"), ["row", "k"], "left").join(_by_inner(b, "row"), "k", "left")
+    return SparseMatrix(_summed(met, s), a.nrows, b.ncols, s)
 
 
 def heavy_light(a: SparseMatrix, b: SparseMatrix, threshold: int, semiring: Semiring | None = None) -> SparseMatrix:
@@ -103,9 +117,3 @@ def adjacency_list(m: SparseMatrix) -> DataFrame:
     """(src, dst): neighbours of each vertex as one array."""
     return m.df.groupBy(F.col("row").alias("src")).agg(F.sort_array(F.collect_set("col")).alias("dst"))
 
-
-def numpy_product(a: np.ndarray, b: np.ndarray) -> pa.Table:
-    """Dense oracle of tests."""
-    c = a @ b
-    rows, cols = np.nonzero((a != 0).astype(int) @ (b != 0).astype(int))
-    return pa.table({"row": rows, "col": cols, "val": c[rows, cols]})

@@ -2,17 +2,18 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from hypermat.matrix import SparseMatrix
-from hypermat.operators.product import exclusive_offsets
+from hypermat.operators.product import SEGMENT_BITS, exclusive_offsets, segments
 from hypermat.scratch import cut
 
 
 def to_csc(m: SparseMatrix) -> DataFrame:
-    """(line, ptr, ir, num): every column, empty ones too; ptr is where it begins in the entry
-    arrays. A baseline form: its rows grow with the dimension."""
+    """(line, seg, ptr, entries): every column, empty ones too, in segments of bounded length; ptr is
+    where the segment begins in the entry arrays, entries hold (ir, num) by row. A baseline form:
+    its rows grow with the dimension."""
     return _plain(m, "col", "row", m.ncols)
 
 
@@ -21,10 +22,11 @@ def to_csr(m: SparseMatrix) -> DataFrame:
 
 
 def _plain(m: SparseMatrix, major: str, minor: str, extent: int) -> DataFrame:
-    held = m.df.groupBy(F.col(major).alias("line")).agg(F.sort_array(F.collect_list(F.struct(F.col(minor).alias("ir"), F.col("val").alias("num")))).alias("e"))
+    held = segments(m, major, minor, "line", ("ir", "num"))
     every = m.df.sparkSession.range(extent).select(F.col("id").alias("line")).join(held, "line", "left")
-    sized = every.select("line", F.coalesce(F.size("e"), F.lit(0)).cast("bigint").alias("size"), F.transform("e", lambda x: x["ir"]).alias("ir"), F.transform("e", lambda x: x["num"]).alias("num"))
-    return exclusive_offsets(sized, "line", "size", "ptr").select("line", "ptr", "ir", "num")
+    none = F.array().cast(held.schema["entries"].dataType)
+    sized = every.select("line", F.coalesce("seg", F.lit(0)).alias("seg"), F.coalesce("entries", none).alias("entries"))
+    return exclusive_offsets(sized.withColumn("size", F.size("entries").cast("bigint")), ["line", "seg"], "size", "ptr").select("line", "seg", "ptr", "entries")
 
 
 def pointers(m: SparseMatrix, axis: str = "col") -> DataFrame:
@@ -43,9 +45,9 @@ def pointer_diff(ptr: DataFrame) -> DataFrame:
 
 
 def to_dcc(m: SparseMatrix) -> DataFrame:
-    """(jc, ordinal, cp, entries): one row per non-empty column in ascending order; cp is where the
-    column begins in the entry arrays, entries hold (ir, num) by row. The column count n is never
-    used."""
+    """(jc, seg, ordinal, cp, entries): the non-empty columns in ascending order, in segments of
+    bounded length; ordinal numbers the columns, cp is where the segment begins in the entry arrays,
+    entries hold (ir, num) by row. The column count n is never used."""
     return _compressed(m, "col", "row")
 
 
@@ -54,10 +56,16 @@ def to_dcr(m: SparseMatrix) -> DataFrame:
 
 
 def _compressed(m: SparseMatrix, major: str, minor: str) -> DataFrame:
-    lines = m.df.groupBy(F.col(major).alias("jc")).agg(F.sort_array(F.collect_list(F.struct(F.col(minor).alias("ir"), F.col("val").alias("num")))).alias("entries"))
-    sized = lines.withColumn("size", F.size("entries").cast("bigint")).withColumn("one", F.lit(1).cast("bigint"))
-    placed = exclusive_offsets(exclusive_offsets(sized, "jc", "size", "cp"), "jc", "one", "ordinal")
-    return placed.select("jc", "ordinal", "cp", "entries")
+    return _placed(segments(m, major, minor, "jc", ("ir", "num")))
+
+
+def _placed(lines: DataFrame) -> DataFrame:
+    """Segments (jc, seg, entries) with the ordinals of their lines and their offsets."""
+    sized = lines.withColumn("size", F.size("entries").cast("bigint"))
+    offset = exclusive_offsets(sized, ["jc", "seg"], "size", "cp")
+    heads = offset.groupBy("jc").agg(F.min("seg").alias("head"))
+    numbered = exclusive_offsets(heads.withColumn("one", F.lit(1).cast("bigint")), "jc", "one", "ordinal")
+    return offset.join(numbered.select("jc", "ordinal"), "jc").select("jc", "seg", "ordinal", "cp", "entries")
 
 
 def csc_to_dcc(ptr: DataFrame) -> DataFrame:
@@ -75,23 +83,16 @@ def chunking(m: SparseMatrix, axis: str = "col") -> dict:
 
 
 def aux_index(dcc: DataFrame, n: int, chunk: int) -> DataFrame:
-    """(chunk, first): ordinal of the first non-empty column in this chunk or a later one. The
-    window runs over chunks that hold something, partitioned by the chunk's high digits, and a
-    broadcast of one row per such partition closes the gaps."""
-    count = -(-n // chunk) + 1
-    firsts = dcc.groupBy(F.floor(F.col("jc") / chunk).alias("chunk")).agg(F.min("ordinal").alias("first"))
-    total = dcc.count()
-    every = dcc.sparkSession.range(count).select(F.col("id").alias("chunk")).join(firsts, "chunk", "left").withColumn("shelf", F.floor(F.col("chunk") / 4096))
-    back = Window.partitionBy("shelf").orderBy(F.desc("chunk")).rowsBetween(Window.unboundedPreceding, 0)
-    filled = every.withColumn("here", F.last("first", ignorenulls=True).over(back))
-    shelf = firsts.groupBy(F.floor(F.col("chunk") / 4096).alias("s")).agg(F.min("first").alias("least"))
-    later = sorted((r["s"], r["least"]) for r in shelf.collect())
-    table, nxt = [], total
-    for s in range((count - 1) // 4096, -1, -1):
-        table.append((s, nxt))
-        nxt = min([x for y, x in later if y == s] + [nxt])
-    after = dcc.sparkSession.createDataFrame(table, "shelf bigint, after bigint")
-    return filled.join(F.broadcast(after), "shelf").select("chunk", F.coalesce("here", "after").alias("first"))
+    """(chunk, first): ordinal of the first non-empty column in this chunk or a later one. Each
+    column meets the one before it by a join on the ordinal, and the first column of a chunk fills
+    the chunks since; behind the last column stands the number of columns."""
+    lines = cut(dcc.select("ordinal", F.floor(F.col("jc") / chunk).alias("chunk")).distinct(), "chunks")
+    before = lines.select((F.col("ordinal") + 1).alias("ordinal"), F.col("chunk").alias("prior"))
+    heads = lines.join(before, "ordinal", "left").where("prior is null or prior < chunk")
+    filled = heads.select(F.explode(F.sequence(F.coalesce(F.col("prior") + 1, F.lit(0).cast("bigint")), F.col("chunk"))).alias("chunk"), F.col("ordinal").alias("first"))
+    end = lines.agg(F.max("chunk").alias("chunk"), F.count("*").alias("lines")).first()
+    behind = dcc.sparkSession.range(0 if end["chunk"] is None else end["chunk"] + 1, -(-n // chunk) + 1)
+    return filled.unionByName(behind.select(F.col("id").alias("chunk"), F.lit(end["lines"]).cast("bigint").alias("first")))
 
 
 def chunk_stats(m: SparseMatrix, chunk: int, axis: str = "col") -> DataFrame:
@@ -120,8 +121,27 @@ def row(m: SparseMatrix, i: int) -> DataFrame:
 
 
 def assemble(runs: DataFrame, order: str = "row") -> DataFrame:
-    """Compressed lines from sorted runs: (jc, ordinal, cp, entries)."""
-    return _compressed(SparseMatrix(runs, 0, 0), *(("row", "col") if order == "row" else ("col", "row")))
+    """Compressed lines (jc, seg, ordinal, cp, entries) of a product whose partitions are sorted runs,
+    one range after the other (``outer``). A segment begins in the entry arrays where its first
+    triplet stands: its place in its run, plus the lengths of the runs before, one number per run."""
+    major, minor = ("row", "col") if order == "row" else ("col", "row")
+    kept = cut(runs.withColumn("__at", F.monotonically_increasing_id()), "runs").withColumn("__run", F.shiftright("__at", 33))
+    before, at = [], 0
+    for r in sorted((r["__run"], r["n"]) for r in kept.groupBy("__run").agg(F.count("*").alias("n")).collect()):
+        before.append((r[0], at))
+        at += r[1]
+    table = runs.sparkSession.createDataFrame(before or [(0, 0)], "__run bigint, __before bigint")
+    place = F.col("__at").bitwiseAND((1 << 33) - 1) + F.col("__before")
+    item = F.struct(F.col(minor).alias("ir"), F.col("val").alias("num"))
+    lines = kept.join(F.broadcast(table), "__run").groupBy(F.col(major).alias("jc"), F.shiftright(minor, SEGMENT_BITS).alias("seg")).agg(F.min(place).alias("cp"), F.sort_array(F.collect_list(item)).alias("entries"))
+    lines = cut(lines, "lines")
+    heads = lines.select("jc").distinct().withColumn("one", F.lit(1).cast("bigint"))
+    return lines.join(exclusive_offsets(heads, "jc", "one", "ordinal").select("jc", "ordinal"), "jc").select("jc", "seg", "ordinal", "cp", "entries")
+
+
+def entries_of(lines: DataFrame, line: str = "jc") -> DataFrame:
+    """(line, ir, num): the entries of any of the line forms, one row each."""
+    return lines.select(F.col(line).alias("line"), F.inline("entries"))
 
 
 def dual(m: SparseMatrix) -> tuple[SparseMatrix, SparseMatrix]:
@@ -137,8 +157,12 @@ def split2d(m: SparseMatrix, q: int) -> DataFrame:
     return m.df.select(block("row", max(1, m.nrows)).alias("bi"), block("col", max(1, m.ncols)).alias("bj"), "row", "col", "val")
 
 
-def merge2d(blocks: DataFrame, m: SparseMatrix) -> SparseMatrix:
-    return m.with_df(blocks)
+def merge2d(blocks: DataFrame, m: SparseMatrix, q: int) -> SparseMatrix:
+    """The matrix whose q x q grid of block rows (``blocked.block_rows``, left form: bi, bk and the
+    rebased entry arrays ar, ac, av) is given: indices get their block's first index back."""
+    first = lambda b, n: F.ceil(F.col(b) * F.lit(max(1, n)) / q).cast("bigint")
+    cells = blocks.select("bi", "bk", F.explode(F.arrays_zip("ar", "ac", "av")).alias("e"))
+    return m.with_df(cells.select((F.col("e.ar") + first("bi", m.nrows)).alias("row"), (F.col("e.ac") + first("bk", m.ncols)).alias("col"), F.col("e.av").alias("val")))
 
 
 def relabel(m: SparseMatrix, places: DataFrame, key: str = "k") -> SparseMatrix:

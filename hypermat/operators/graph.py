@@ -3,6 +3,7 @@ another round is needed."""
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import replace
 
 from pyspark.sql import DataFrame
@@ -10,7 +11,7 @@ from pyspark.sql import functions as F
 
 from hypermat.functions.semiring import MIN_PLUS, OR_AND, PLUS_PAIR, PLUS_TIMES_DOUBLE
 from hypermat.matrix import SparseMatrix
-from hypermat.operators.algebra import add, diagonal, triangle
+from hypermat.operators.algebra import add, diagonal
 from hypermat.operators.product import masked_product, product, spmv
 from hypermat.scratch import cut
 
@@ -20,26 +21,31 @@ def _written(m: SparseMatrix) -> SparseMatrix:
 
 
 def shortest_paths(edges: SparseMatrix, hops: int) -> SparseMatrix:
-    """Least cost over at most ``hops`` edges, zero to oneself left out. min-plus."""
+    """Least cost over at most ``hops`` edges, zero to oneself left out. min-plus. Each round extends
+    only the entries that the round before made or lowered: any other entry was extended before."""
     e = _written(replace(edges, semiring=MIN_PLUS))
-    d = e
+    d, lowered = e, e
     for _ in range(hops - 1):
-        d = _written(add(d, product(d, e, MIN_PLUS), semiring=MIN_PLUS))
+        longer = product(lowered, e, MIN_PLUS).df.withColumnRenamed("val", "new")
+        better = longer.join(d.df, ["row", "col"], "left").where("val is null or new < val")
+        lowered = _written(e.with_df(better.select("row", "col", F.col("new").alias("val"))))
+        if lowered.df.limit(1).count() == 0:
+            return d
+        d = _written(add(d, lowered, semiring=MIN_PLUS))
     return d
 
 
-def reachability(edges: SparseMatrix, max_rounds: int = 40) -> SparseMatrix:
-    """Transitive closure of the pattern, by squaring until it stops growing. or-and."""
+def reachability(edges: SparseMatrix) -> SparseMatrix:
+    """Transitive closure of the pattern. or-and. Each round multiplies the entries that are new
+    with all, from both sides, so path lengths double; it ends when no entry is new."""
     pattern = SparseMatrix(edges.df.select("row", "col", F.lit(True).alias("val")).distinct(), edges.nrows, edges.ncols, OR_AND)
-    r = _written(pattern)
-    size = r.df.count()
-    for _ in range(max_rounds):
-        r = _written(add(r, product(r, r, OR_AND), semiring=OR_AND))
-        grown = r.df.count()
-        if grown == size:
-            return r
-        size = grown
-    raise RuntimeError("closure did not settle")
+    known = fresh = _written(pattern)
+    while True:
+        made = add(product(fresh, known, OR_AND), product(known, fresh, OR_AND), semiring=OR_AND)
+        fresh = _written(made.with_df(made.df.join(known.df.select("row", "col"), ["row", "col"], "left_anti")))
+        if fresh.df.limit(1).count() == 0:
+            return known
+        known = _written(known.with_df(known.df.unionByName(fresh.df)))
 
 
 def simple_graph(edges: SparseMatrix) -> SparseMatrix:
@@ -63,12 +69,13 @@ def cycles(edges: SparseMatrix, length: int) -> DataFrame:
     return diagonal(power).df.select("row", "val")
 
 
-def maximal_matching(edges: SparseMatrix, max_rounds: int = 60) -> SparseMatrix:
+def maximal_matching(edges: SparseMatrix) -> SparseMatrix:
     """A maximal set of edges without common rows or columns: rows propose to their least-ranked
-    free column, columns accept one proposal; ranks are hashes, so chains are short."""
+    free column, columns accept one proposal; ranks are hashes, so chains are short. The least
+    ranked free edge is always accepted, so rounds end when no free edge is left."""
     free = _written(edges)
     chosen = None
-    for n in range(max_rounds):
+    for n in itertools.count():
         rank = lambda seed: F.xxhash64("row", "col", F.lit(seed))
         proposed = free.df.groupBy("row").agg(F.min_by("col", rank(n)).alias("col"))
         accepted = cut(proposed.groupBy("col").agg(F.min_by("row", rank(n + 1000)).alias("row")).select("row", "col"), "matched")
@@ -81,26 +88,28 @@ def maximal_matching(edges: SparseMatrix, max_rounds: int = 60) -> SparseMatrix:
     return edges.with_df((chosen if chosen is not None else empty).withColumn("val", F.lit(1).cast("bigint")))
 
 
-def recognise(terminals: DataFrame, unary: dict[str, str], binary: list[tuple[str, str, str]], key: str, at: str, symbol: str, max_rounds: int = 40) -> DataFrame:
+def recognise(terminals: DataFrame, unary: dict[str, str], binary: list[tuple[str, str, str]], key: str, at: str, symbol: str) -> DataFrame:
     """(key, nonterminal, start, end): spans of each sequence that a grammar derives. ``unary``
-    maps a terminal to a nonterminal, ``binary`` holds (head, left, right). Each round joins spans
-    that touch, an or-and product per rule, keyed by the sequence; it ends when no span is new."""
+    maps a terminal to a nonterminal, ``binary`` holds (head, left, right). Each round joins the new
+    spans with all that they touch, an or-and product per rule and side, keyed by the sequence; it
+    ends when no span is new."""
     spark = terminals.sparkSession
     lift = spark.createDataFrame(list(unary.items()), "symbol string, nt string")
     rules = spark.createDataFrame(binary, "head string, l string, r string")
     first = terminals.select(F.col(key).alias("k"), F.col(at).cast("bigint").alias("s"), F.col(symbol).alias("symbol")).join(F.broadcast(lift), "symbol")
-    known = cut(first.select("k", "nt", "s", (F.col("s") + 1).alias("e")).distinct(), "spans")
-    size = known.count()
-    for _ in range(max_rounds):
-        left = known.select("k", F.col("nt").alias("l"), "s", F.col("e").alias("m"))
-        right = known.select("k", F.col("nt").alias("r"), F.col("s").alias("m"), "e")
-        made = left.join(right, ["k", "m"]).join(F.broadcast(rules), ["l", "r"]).select("k", F.col("head").alias("nt"), "s", "e")
-        known = cut(known.unionByName(made).distinct(), "spans")
-        grown = known.count()
-        if grown == size:
-            break
-        size = grown
-    return known.select(F.col("k").alias(key), F.col("nt").alias("nonterminal"), F.col("s").alias("start"), F.col("e").alias("end"))
+    known = fresh = cut(first.select("k", "nt", "s", (F.col("s") + 1).alias("e")).distinct(), "spans")
+
+    def joined(lefts: DataFrame, rights: DataFrame) -> DataFrame:
+        left = lefts.select("k", F.col("nt").alias("l"), "s", F.col("e").alias("m"))
+        right = rights.select("k", F.col("nt").alias("r"), F.col("s").alias("m"), "e")
+        return left.join(right, ["k", "m"]).join(F.broadcast(rules), ["l", "r"]).select("k", F.col("head").alias("nt"), "s", "e")
+
+    while True:
+        made = joined(fresh, known).unionByName(joined(known, fresh)).distinct()
+        fresh = cut(made.join(known, ["k", "nt", "s", "e"], "left_anti"), "spans")
+        if fresh.limit(1).count() == 0:
+            return known.select(F.col("k").alias(key), F.col("nt").alias("nonterminal"), F.col("s").alias("start"), F.col("e").alias("end"))
+        known = cut(known.unionByName(fresh), "spans")
 
 
 def coloured_intersection(members: DataFrame, colour: str, token: str) -> DataFrame:
@@ -111,23 +120,23 @@ def coloured_intersection(members: DataFrame, colour: str, token: str) -> DataFr
     return left.join(right, "t").where("a < b").groupBy("a", "b").agg(F.count("*").alias("shared"))
 
 
-def power_step(m: SparseMatrix, x: DataFrame) -> DataFrame:
-    return spmv(m, x)
-
-
-def power_iteration(m: SparseMatrix, rounds: int = 20, damping: float = 0.85) -> DataFrame:
-    """(k, val): stationary weights of the row-stochastic walk on a square matrix."""
+def power_iteration(m: SparseMatrix, rounds: int | None = None, damping: float = 0.85, tolerance: float = 1e-9) -> DataFrame:
+    """(k, val): stationary weights of the walk that leaves each row of a square matrix by its
+    entries' shares, and a row without entries to anywhere. Rounds go on until the weights move by
+    at most ``tolerance`` in sum, or for ``rounds``."""
     n = m.nrows
     out = m.df.groupBy("row").agg(F.sum("val").alias("out"))
     walk = SparseMatrix(m.df.join(out, "row").select(F.col("col").alias("row"), F.col("row").alias("col"), (F.col("val") / F.col("out")).cast("double").alias("val")), n, n, PLUS_TIMES_DOUBLE)
     walk = _written(walk)
+    leaves = cut(out.select(F.col("row").alias("k")), "leaves")
     every = m.df.sparkSession.range(n).select(F.col("id").alias("k"))
     x = every.withColumn("val", F.lit(1.0 / n))
-    for _ in range(rounds):
+    for done in itertools.count(1):
+        stuck = x.join(leaves, "k", "left_anti").agg(F.coalesce(F.sum("val"), F.lit(0.0))).first()[0]
         moved = spmv(walk, x).withColumnRenamed("row", "k").withColumnRenamed("val", "w")
-        x = cut(every.join(moved, "k", "left").select("k", (F.lit((1 - damping) / n) + damping * F.coalesce("w", F.lit(0.0))).alias("val")), "power")
-    return x
-
-
-def strict_upper(m: SparseMatrix) -> SparseMatrix:
-    return triangle(m, "upper")
+        now = every.join(moved, "k", "left").select("k", (F.lit((1 - damping + damping * stuck) / n) + damping * F.coalesce("w", F.lit(0.0))).alias("val"))
+        now = cut(now, "power")
+        change = now.withColumnRenamed("val", "new").join(x, "k").agg(F.sum(F.abs(F.col("new") - F.col("val")))).first()[0]
+        x = now
+        if done == rounds or (rounds is None and (change or 0.0) <= tolerance):
+            return x

@@ -17,6 +17,8 @@ from hypermat.scratch import cut
 BROADCAST_BYTES = 64 << 20
 #: Products of one tile of a salted inner index.
 TILE_PRODUCTS = 4_000_000
+#: Lines are cut at multiples of 2**SEGMENT_BITS of their minor index, so no array is longer.
+SEGMENT_BITS = 16
 
 
 def plan_bytes(df: DataFrame) -> int:
@@ -59,6 +61,42 @@ def product(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None,
     return SparseMatrix(merge_sum(product_rows(a.df, b.df, s, strategy), s), a.nrows, b.ncols, s)
 
 
+def sorted_sum(cells: DataFrame, semiring: Semiring, order: str = "row") -> DataFrame:
+    """Merge-sum by sorting instead of hashing: ranges of positions are sorted, and neighbours that are
+    equal are added up in one pass over Arrow batches, whatever the number of positions. The result
+    comes as sorted runs. Needs the semiring's numpy addition."""
+    import numpy as np
+    import pyarrow as pa
+
+    plus, keys = semiring.np_plus, ["row", "col"] if order == "row" else ["col", "row"]
+    kind = _arrow(cells.schema["val"].dataType)
+
+    def add(batches):
+        held = None  # the last position of the batches so far: its sum may go on
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            row, col, val = (batch.column(batch.schema.get_field_index(c)).to_numpy(zero_copy_only=False) for c in ("row", "col", "val"))
+            if held is not None:
+                row, col, val = np.append(held[0], row), np.append(held[1], col), np.append(held[2], val)
+            first = np.flatnonzero(np.append(True, (row[1:] != row[:-1]) | (col[1:] != col[:-1])))
+            row, col, val = row[first], col[first], plus.reduceat(val, first)
+            held = row[-1:], col[-1:], val[-1:]
+            yield pa.RecordBatch.from_arrays([pa.array(row[:-1]), pa.array(col[:-1]), pa.array(val[:-1]).cast(kind)], names=["row", "col", "val"])
+        if held is not None:
+            yield pa.RecordBatch.from_arrays([pa.array(held[0]), pa.array(held[1]), pa.array(held[2]).cast(kind)], names=["row", "col", "val"])
+
+    ranged = cells.select("row", "col", "val").repartitionByRange(*keys).sortWithinPartitions(*keys)
+    return ranged.mapInArrow(add, f"row bigint, col bigint, val {semiring.kind}")
+
+
+def sorted_product(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None, order: str = "row") -> SparseMatrix:
+    """C = A B with products added up by :func:`sorted_sum`."""
+    _check(a, b)
+    s = semiring or a.semiring
+    return SparseMatrix(sorted_sum(product_rows(a.df, b.df, s), s, order), a.nrows, b.ncols, s)
+
+
 def intersect(a: SparseMatrix, b: SparseMatrix, starts: bool = False) -> DataFrame:
     """Inner indices on both sides with the sizes of A's column and B's row; with ``starts`` also
     the positions where they begin in the entry arrays (exclusive prefix sums of the sizes)."""
@@ -69,15 +107,16 @@ def intersect(a: SparseMatrix, b: SparseMatrix, starts: bool = False) -> DataFra
     return left.join(right, "k").select("k", "size_a", "size_b", *(("start_a", "start_b") if starts else ()))
 
 
-def exclusive_offsets(df: DataFrame, order: str, size: str, name: str) -> DataFrame:
+def exclusive_offsets(df: DataFrame, order: str | list[str], size: str, name: str) -> DataFrame:
     """``df`` plus the exclusive running sum of ``size`` over ``order``, without a one-task window:
     ranges are summed apart, their totals (one per partition) give the offsets."""
     from pyspark.sql import Window
 
     spark = df.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ranged = cut(df.repartitionByRange(parts, order).withColumn("__part", F.spark_partition_id()), "offsets")
-    inner = Window.partitionBy("__part").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    order = [order] if isinstance(order, str) else order
+    ranged = cut(df.repartitionByRange(parts, *order).withColumn("__part", F.spark_partition_id()), "offsets")
+    inner = Window.partitionBy("__part").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     totals = sorted((r["__part"], r["n"]) for r in ranged.groupBy("__part").agg(F.sum(size).alias("n")).collect())
     offset, at = [], 0
     for part, n in totals:
@@ -132,20 +171,27 @@ def outer_dcc(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None
     return SparseMatrix(merge_sum(cells, s), a.nrows, b.ncols, s)
 
 
+def segments(m: SparseMatrix, major: str, minor: str, key: str, names: tuple[str, str]) -> DataFrame:
+    """(key, seg, entries): the entries of each non-empty line, sorted, in segments of equal high
+    digits of the minor index. A segment has at most 2**SEGMENT_BITS entries however long the line."""
+    item = F.struct(F.col(minor).alias(names[0]), F.col("val").alias(names[1]))
+    return m.df.groupBy(F.col(major).alias(key), F.shiftright(minor, SEGMENT_BITS).alias("seg")).agg(F.sort_array(F.collect_list(item)).alias("entries"))
+
+
 def transposed_rows(b: SparseMatrix) -> DataFrame:
-    """(k, entries): B by rows, entries sorted by column, written once."""
-    rows = b.df.groupBy(F.col("row").alias("k")).agg(F.sort_array(F.collect_list(F.struct("col", "val"))).alias("entries"))
-    return cut(rows, "transposed")
+    """(k, seg, entries): B by rows, entries sorted by column, written once."""
+    return cut(segments(b, "row", "col", "k", ("col", "val")), "transposed")
 
 
 def column_form(m: SparseMatrix) -> DataFrame:
-    """(jc, entries): one row per non-empty column, entries sorted by row."""
-    return m.df.groupBy(F.col("col").alias("jc")).agg(F.sort_array(F.collect_list(F.struct(F.col("row").alias("ir"), F.col("val").alias("num")))).alias("entries"))
+    """(jc, seg, entries): non-empty columns, entries sorted by row."""
+    return segments(m, "col", "row", "jc", ("ir", "num"))
 
 
 def attach_columns(b: SparseMatrix, a_columns: DataFrame) -> DataFrame:
-    """Each entry of B with the column of A that its row names; entries without one are gone."""
-    return b.df.select(F.col("row").alias("jc"), F.col("col").alias("out_col"), F.col("val").alias("b_val")).join(a_columns, "jc").select("out_col", "jc", "b_val", "entries")
+    """Each entry of B with the segments of the column of A that its row names; entries without one
+    are gone."""
+    return b.df.select(F.col("row").alias("jc"), F.col("col").alias("out_col"), F.col("val").alias("b_val")).join(a_columns, "jc").select("out_col", "seg", "jc", "b_val", "entries")
 
 
 def column_spa(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
@@ -159,8 +205,9 @@ def column_spa(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = Non
 
 
 def column_heap(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
-    """Column by column with ordered merging: all lists of one output column meet in one task,
-    where the heap kernel merges them; the result is clustered by column."""
+    """Column by column with ordered merging: the lists of one output column and one range of rows
+    meet in one task, where the heap kernel merges them. Ranges are disjoint, so a heavy column is
+    merged by several tasks; the result is clustered by column and range."""
     import pyarrow as pa
 
     from hypermat.kernels import column
@@ -177,11 +224,11 @@ def column_heap(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None = No
         flat = entries.flatten()
         rows, values = flat.field("ir").to_numpy(zero_copy_only=False), flat.field("num").to_numpy(zero_copy_only=False)
         starts = [0, *ends[:-1].tolist()]
-        out_rows, out_values, _ = column.merge_lists([(rows[x:y], values[x:y], v) for x, y, v in zip(starts, ends.tolist(), table.column("b_val").to_pylist())], s)
+        out_rows, out_values, _ = column.merge_lists([column.as_lists(rows[x:y], values[x:y], v) for x, y, v in zip(starts, ends.tolist(), table.column("b_val").to_pylist())], s)
         n = len(out_rows)
         return pa.table({"row": pa.array(out_rows, pa.int64()), "col": pa.array([table.column("out_col")[0].as_py()] * n, pa.int64()), "val": pa.array(out_values).cast(_arrow(kind))})
 
-    done = lists.groupBy("out_col").applyInArrow(merge, f"row bigint, col bigint, val {kind.simpleString()}")
+    done = lists.groupBy("out_col", "seg").applyInArrow(merge, f"row bigint, col bigint, val {kind.simpleString()}")
     return SparseMatrix(done, a.nrows, b.ncols, s)
 
 
@@ -228,27 +275,38 @@ def salted_product(a: SparseMatrix, b: SparseMatrix, semiring: Semiring | None =
 
 
 def masked_product(a: SparseMatrix, b: SparseMatrix, mask: SparseMatrix, semiring: Semiring | None = None, complement: bool = False) -> SparseMatrix:
-    """C restricted to the mask's pattern. Rows outside the mask go before the join, positions
-    outside it before the shuffle of partial sums."""
+    """C restricted to the mask's pattern. Rows (and, for the pattern itself, columns) outside the
+    mask go before the join. Products are added up per task before they are shuffled: the mask meets
+    the sums, not the products, unless it is small enough to be broadcast to them."""
     s = semiring or a.semiring
     pattern = mask.df.select("row", "col").distinct()
-    left = a.df if complement else a.df.join(pattern.select("row").distinct(), "row", "left_semi")
-    cells = product_rows(left, b.df, s)
-    kept = cells.join(pattern, ["row", "col"], "left_anti" if complement else "left_semi")
-    return SparseMatrix(merge_sum(kept, s), a.nrows, b.ncols, s)
+    left, right = a.df, b.df
+    if not complement:
+        left, right = left.join(pattern.select("row").distinct(), "row", "left_semi"), right.join(pattern.select("col").distinct(), "col", "left_semi")
+    cells, how = product_rows(left, right, s), "left_anti" if complement else "left_semi"
+    if plan_bytes(pattern) <= BROADCAST_BYTES:
+        return SparseMatrix(merge_sum(cells.join(F.broadcast(pattern), ["row", "col"], how), s), a.nrows, b.ncols, s)
+    return SparseMatrix(merge_sum(cells, s).join(pattern, ["row", "col"], how), a.nrows, b.ncols, s)
 
 
 def chain(matrices: list[SparseMatrix], semiring: Semiring | None = None) -> SparseMatrix:
-    """Product of several matrices; neighbours with the fewest products are multiplied first, and
-    each intermediate result is written."""
+    """Product of several matrices; neighbours with the fewest products are multiplied first.
+    Operands and intermediate results are written once; a product changes the costs of its two
+    neighbours only."""
     from hypermat.plans.measures import flops
 
-    rest = list(matrices)
+    rest = [m.with_df(cut(m.df, "chain")) if len(matrices) > 2 else m for m in matrices]
+    cost = [flops(x, y) for x, y in zip(rest, rest[1:])] if len(rest) > 2 else [0] * (len(rest) - 1)
     while len(rest) > 1:
-        cost = [flops(x, y) for x, y in zip(rest, rest[1:])]
         i = cost.index(min(cost))
         c = product(rest[i], rest[i + 1], semiring)
-        rest[i : i + 2] = [c.with_df(cut(c.df, "chain")) if len(rest) > 2 else c]
+        if len(rest) > 2:
+            c = c.with_df(cut(c.df, "chain"))
+        rest[i : i + 2], cost[i : i + 1] = [c], []
+        if len(rest) > 2:
+            for j in (i - 1, i):
+                if 0 <= j < len(cost):
+                    cost[j] = flops(rest[j], rest[j + 1])
     return rest[0]
 
 

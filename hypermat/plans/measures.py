@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from hypermat.matrix import SparseMatrix
 from hypermat.operators.formats import split2d
 from hypermat.operators.product import intersect
+from hypermat.scratch import cut
 
 
 def degree(m: SparseMatrix, axis: str = "col") -> DataFrame:
@@ -118,18 +119,44 @@ def cost_model(stats: dict) -> dict[str, float]:
     }
 
 
+def guaranteed_cost(stats: dict) -> float:
+    """What the chooser never exceeds: the lesser of the one-format outer kernel and the dense
+    accumulator."""
+    lg = lambda x: math.log2(x) if x > 1 else 0.0
+    return min(stats["nzc_a"] + stats["nnz_b"] * lg(stats["nnz_b"]) + stats["flops"] * lg(stats["ni"]), stats["flops"] + stats["n"])
+
+
 def product_stats(a: SparseMatrix, b: SparseMatrix) -> dict:
-    """Everything the cost model asks for, in four aggregate jobs."""
-    sa, sb, pair = matrix_stats(a).first(), matrix_stats(b).first(), pair_stats(a, b).first()
+    """Everything the cost model and the planner ask for. Line sizes of A's columns and B's rows are
+    written once, and each operand is read once more at most."""
+    da, db = cut(degree(a, "col"), "sizes"), cut(degree(b, "row"), "sizes")
+    line = lambda d: d.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("nnz"), F.count("*").alias("held"), F.coalesce(F.max("n"), F.lit(0)).alias("most")).first()
+    sa, sb = line(da), line(db)
+    f = (F.col("x") * F.col("y")).cast("decimal(38,0)")
+    pair = da.withColumnRenamed("n", "x").join(db.withColumnRenamed("n", "y"), "k").agg(F.count("*").alias("ni"), F.coalesce(F.sum(f), F.lit(0)).cast("bigint").alias("flops"), F.coalesce(F.max(f), F.lit(0)).cast("bigint").alias("heaviest")).first()
+    columns = b.df.join(da.withColumnRenamed("k", "row"), "row", "left").groupBy("col").agg(F.sum("n").alias("f"), F.count("*").alias("d"))
+    work = F.when(F.col("f").isNotNull(), F.col("f") * F.log2("d") + 1)
+    cols = columns.agg(F.count("*").alias("nzc"), F.coalesce(F.max("d"), F.lit(0)).alias("widest"), F.coalesce(F.sum(work), F.lit(0.0)).alias("bound")).first()
     return {
-        "m": a.nrows, "k": a.ncols, "n": b.ncols, "nnz_a": sa["nnz"], "nnz_b": sb["nnz"], "nzc_a": sa["nzc"], "nzr_b": sb["nzr"], "nzc_b": sb["nzc"],
-        "ni": pair["ni"], "flops": pair["flops"], "heaviest": pair["heaviest"], "column_bound": column_heap_bound(a, b),
+        "m": a.nrows, "k": a.ncols, "n": b.ncols, "nnz_a": sa["nnz"], "nnz_b": sb["nnz"], "nzc_a": sa["held"], "nzr_b": sb["held"], "nzc_b": cols["nzc"], "longest_a": sa["most"], "longest_b": sb["most"],
+        "ni": pair["ni"], "flops": pair["flops"], "heaviest": pair["heaviest"], "column_bound": float(cols["bound"]), "widest_column": cols["widest"],
     }
 
 
+def tallest_result(a: SparseMatrix, b: SparseMatrix) -> int:
+    """Most entries of a column of A B."""
+    from hypermat.operators.product import product
+
+    c = product(a, b).df.groupBy("col").agg(F.count("*").alias("n"))
+    return int(c.agg(F.coalesce(F.max("n"), F.lit(0))).first()[0])
+
+
 def workspace_words(stats: dict) -> dict[str, int]:
-    """Auxiliary memory of each kernel in words, besides operands and result."""
-    return {"outer": stats["ni"], "column_heap": stats.get("widest_column", stats["nnz_b"]), "column_spa": 2 * stats["m"], "ordered_spa": 2 * stats["m"] + stats.get("tallest_result", stats["m"])}
+    """Auxiliary memory of each kernel in words, besides operands and result: the outer kernel's heap
+    has an item per matching inner index, the column heap one per entry of the widest column of B,
+    an accumulator a value and a flag per row, the ordered one also a heap of the tallest column of
+    the result (``tallest_result``)."""
+    return {"outer": stats["ni"], "column_heap": stats["widest_column"], "column_spa": 2 * stats["m"], "ordered_spa": 2 * stats["m"] + stats["tallest_result"]}
 
 
 def imbalance(a: SparseMatrix, b: SparseMatrix, q: int) -> DataFrame:
@@ -157,5 +184,49 @@ def crossover(times: DataFrame, incumbent: str = "column_spa_csc") -> DataFrame:
     return joined.join(wins, ["workload", "kernel"], "left").select("workload", "kernel", "p", "speedup", "wins_from")
 
 
+def degree_summary(m: SparseMatrix, axis: str = "col") -> DataFrame:
+    """One row on the line sizes: lines, of these with one entry and with ten or more (filtered
+    aggregates), sketched median, mean, deviation and skewness."""
+    n = F.col("n")
+    return degree(m, axis).agg(
+        F.count("*").alias("lines"), F.count_if(n == 1).alias("single"), F.count_if(n >= 10).alias("long"), F.percentile_approx("n", 0.5, 10_000).cast("bigint").alias("median"), F.avg("n").alias("mean"), F.stddev_samp("n").alias("deviation"), F.skewness("n").alias("skew"), F.histogram_numeric("n", F.lit(8)).alias("histogram")
+    )
+
+
+def lookup_cost(m: SparseMatrix) -> DataFrame:
+    """(lines, chunks, fullest, lookups, bound): looking up every non-empty column of a doubly
+    compressed matrix. A chunk with c non-empty columns is searched in halves, at most
+    floor(lg c) + 1 steps a lookup; one step where columns are spread evenly over the chunks."""
+    from hypermat.operators.formats import chunk_stats, chunking
+
+    n = F.col("lines")
+    return chunk_stats(m, chunking(m)["chunk"]).agg(F.sum(n).alias("lookups"), F.count("*").alias("chunks"), F.max(n).alias("fullest"), F.sum(n * (1 + F.floor(F.log2(n.cast("double"))))).cast("bigint").alias("bound"))
+
+
 def degree_percentiles(m: SparseMatrix, probabilities: list[float], axis: str = "col") -> DataFrame:
     return degree(m, axis).agg(F.percentile("n", F.array(*[F.lit(p) for p in probabilities])).alias("percentiles"))
+
+
+def plan_metrics(df: DataFrame) -> dict[str, int]:
+    """Runs ``df`` and adds up what Spark counted in its final plan: exchanges, bytes and records
+    shuffled, bytes spilled."""
+    execution = df._jdf.queryExecution()
+    execution.executedPlan().execute().count()
+    totals = {"exchanges": 0, "shuffle_bytes": 0, "shuffle_records": 0, "spilled_bytes": 0}
+
+    def walk(node):
+        name = node.nodeName()
+        if name == "AdaptiveSparkPlan":
+            return walk(node.executedPlan())
+        if "QueryStage" in node.getClass().getSimpleName():
+            return walk(node.plan())
+        totals["exchanges"] += name == "Exchange"
+        metrics = node.metrics()
+        for key, total in (("shuffleBytesWritten", "shuffle_bytes"), ("shuffleRecordsWritten", "shuffle_records"), ("spillSize", "spilled_bytes")):
+            if metrics.contains(key):
+                totals[total] += int(metrics.apply(key).value())
+        for i in range(node.children().size()):
+            walk(node.children().apply(i))
+
+    walk(execution.executedPlan())
+    return totals

@@ -13,10 +13,13 @@ _ROOTS: list[str] = []
 
 
 def shared_root(spark: SparkSession) -> str:
-    """Folder named by ``spark.checkpoint.dir``; a temporary one only if that is unset."""
+    """Folder named by ``spark.checkpoint.dir``. Where that is unset, a temporary one in local mode
+    only: on a cluster other machines would not see it, so there the setting is asked for."""
     found = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not _ROOTS:
         folder = tempfile.mkdtemp(prefix="hypermat-")
         atexit.register(shutil.rmtree, folder, ignore_errors=True)

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import itertools
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -57,17 +55,21 @@ def order_part_month(spark, folder, start="1998-01-01", end="1998-02-01"):
 
 def next_users(events: DataFrame) -> DataFrame:
     """(user_id, next_user, minutes): each event with the one after it. The order of all events is
-    cut into days, whose last events are linked by a second, small window."""
-    day = F.to_date("ts")
-    inner = Window.partitionBy("day").orderBy("ts", "event_id")
-    placed = events.select("event_id", "ts", "user_id").where("ts is not null").withColumn("day", day)
-    linked = placed.select("day", "ts", "event_id", "user_id", F.lead("user_id").over(inner).alias("next_user"), F.lead("ts").over(inner).alias("next_ts"), F.row_number().over(inner).alias("nth"))
-    heads = linked.where("nth = 1").select("day", F.col("user_id").alias("head_user"), F.col("ts").alias("head_ts"))
-    days = Window.orderBy("day")  # one row per day
-    following = heads.select("day", F.lead("head_user").over(days).alias("after_user"), F.lead("head_ts").over(days).alias("after_ts"))
-    joined = linked.join(F.broadcast(following), "day")
-    user = F.coalesce("next_user", "after_user")
-    minutes = F.floor((F.unix_micros(F.coalesce("next_ts", "after_ts").cast("timestamp")) - F.unix_micros(F.col("ts").cast("timestamp"))) / 60_000_000)
+    cut into ranges, written once; each range looks ahead by itself, and its last event meets the
+    first event of the next range that has one, by a table of one row per range."""
+    from hypermat.operators.product import plan_bytes, BROADCAST_BYTES
+
+    spark = events.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    placed = events.select("ts", "event_id", "user_id").where("ts is not null").repartitionByRange(parts, "ts", "event_id")
+    placed = cut(placed.withColumn("part", F.spark_partition_id()), "event-ranges")
+    inner = Window.partitionBy("part").orderBy("ts", "event_id")
+    linked = placed.select("part", "ts", "user_id", F.lead("user_id").over(inner).alias("next_user"), F.lead("ts").over(inner).alias("next_ts"))
+    heads = placed.groupBy("part").agg(F.min_by(F.struct("user_id", "ts"), F.struct("ts", "event_id")).alias("head"))
+    after = cut(heads.select("part", F.lead("head").over(Window.orderBy("part")).alias("after")), "range-heads")  # one row per range
+    joined = linked.join(F.broadcast(after) if plan_bytes(after) <= BROADCAST_BYTES else after, "part")
+    user, ts = F.coalesce("next_user", F.when(F.col("next_ts").isNull(), F.col("after.user_id"))), F.coalesce("next_ts", "after.ts")
+    minutes = F.floor((F.unix_micros(ts.cast("timestamp")) - F.unix_micros(F.col("ts").cast("timestamp"))) / 60_000_000)
     return joined.select("user_id", user.alias("next_user"), minutes.cast("bigint").alias("minutes")).where("next_user is not null")
 
 
@@ -111,16 +113,11 @@ def token_dictionary(spark, folder) -> DataFrame:
     return ordinals(every, "token", "token_id")
 
 
-def doc_token(spark, folder, max_docs: int | None = None):
-    """doc x token; ``max_docs`` leaves out tokens of more documents (a stated bench form)."""
+def doc_token(spark, folder):
     docs = load(spark, folder, "documents")
     counted = cut(tokens(docs, "doc_id"), "doc-tokens")
     ids = cut(ordinals(counted, "token", "token_id"), "dictionary")
-    if max_docs:
-        rare = counted.groupBy("token").agg(F.count("*").alias("d")).where(F.col("d") <= max_docs).select("token")
-        counted = counted.join(rare, "token")
-    named = counted.join(ids, "token")
-    return from_triplets(named, "doc_id", "token_id", "n", extent(docs, "doc_id"), ids.count(), combine=False)
+    return from_triplets(counted.join(ids, "token"), "doc_id", "token_id", "n", extent(docs, "doc_id"), ids.count(), combine=False)
 
 
 def item_token(spark, folder):
@@ -150,20 +147,15 @@ def permutation(keys: DataFrame, key: str) -> DataFrame:
 
 
 def mesh_box(n: int) -> tuple[int, int, int]:
-    """Sides of the smallest box of at least ``n`` vertices, none over twice another: the prime
-    factors of its volume, largest first, each go to the shortest side."""
-    for volume in itertools.count(max(1, n)):
-        rest, factors, p = volume, [], 2
-        while p * p <= rest:
-            while rest % p == 0:
-                factors.append(p)
-                rest //= p
-            p += 1
-        sides = [1, 1, 1]
-        for p in sorted([*factors, rest], reverse=True):
-            sides = sorted([sides[0] * p, *sides[1:]])
-        if sides[2] <= 2 * sides[0] or volume <= 2:
-            return tuple(sides)
+    """Sides x <= y <= z <= 2 x of the smallest box of at least ``n`` vertices; of several, the one
+    with the least x, then the least y."""
+    best = None
+    for x in range(max(1, int((n / 4) ** (1 / 3)) - 1), int(round(n ** (1 / 3))) + 2):
+        for y in range(x, 2 * x + 1):
+            z = max(y, -(-n // (x * y)))
+            if z <= 2 * x and (best is None or x * y * z < best[0]):
+                best = (x * y * z, x, y, z)
+    return best[1:]
 
 
 def mesh(spark, folder):

@@ -9,28 +9,13 @@ from hypermat.functions.semiring import PLUS_TIMES
 from hypermat.matrix import SparseMatrix
 from hypermat.operators import formats
 from hypermat.operators.blocked import block_times
-from hypermat.operators.product import product
 from hypermat.plans import planner
 from hypermat.scratch import cut
 from hypermat.sources import generators as gen
 from hypermat.sources import tables
 
 KERNELS = ("column_spa_csc", "outer_both", "outer_dcc", "column_heap", "column_spa_dcc")
-#: Most products that a workload multiplies without being asked twice.
-MOST_PRODUCTS = 200_000_000
-
-
-class TooLarge(ValueError):
-    """A product was refused; the message holds its estimate."""
-
-
-def guarded(a: SparseMatrix, b: SparseMatrix, most: int = MOST_PRODUCTS) -> SparseMatrix:
-    from hypermat.plans.measures import flops
-
-    n = flops(a, b)
-    if n > most:
-        raise TooLarge(f"{n} products; raise the limit or mask the product")
-    return product(a, b)
+GRIDS = (1, 2, 4, 8, 16, 32)
 
 
 def mesh_relabelled(spark, folder) -> SparseMatrix:
@@ -39,14 +24,15 @@ def mesh_relabelled(spark, folder) -> SparseMatrix:
     return formats.relabel(m, places)
 
 
-def operands(spark, folder, workload: str) -> tuple[SparseMatrix, SparseMatrix]:
-    """The two factors of a workload by name."""
+def operands(spark, folder, workload: str, scale: int = 10) -> tuple[SparseMatrix, SparseMatrix]:
+    """The two factors of a workload by name: over the tables (scalefree, scalefree_tokens, permuted,
+    random, mesh) or generated with about 2**scale rows (kronecker, kronecker_permuted, uniform, box)."""
     if workload == "scalefree":
         pl = tables.page_path(spark, folder)
         pl = pl.with_df(cut(pl.df, "pages"))
         return pl, pl.transpose()
     if workload == "scalefree_tokens":
-        dw = tables.doc_token(spark, folder, max_docs=50)
+        dw = tables.doc_token(spark, folder)
         dw = dw.with_df(cut(dw.df, "tokens"))
         return dw, dw.transpose()
     if workload == "permuted":
@@ -60,29 +46,46 @@ def operands(spark, folder, workload: str) -> tuple[SparseMatrix, SparseMatrix]:
         m = m.with_df(cut(m.df, "mesh"))
         return m, m
     if workload == "kronecker":
-        m = gen.kronecker(spark, 12)
+        m = gen.kronecker(spark, scale)
         m = m.with_df(cut(m.df, "kronecker"))
         return m, m
     if workload == "uniform":
-        m = gen.uniform_random(spark, 1 << 12, 7)
-        m = m.with_df(cut(m.df, "uniform"))
+        a, b = (gen.uniform_random(spark, 1 << scale, 7, seed) for seed in (1, 2))
+        return a.with_df(cut(a.df, "uniform")), b.with_df(cut(b.df, "uniform"))
+    if workload == "kronecker_permuted":
+        m, p = gen.kronecker(spark, scale), gen.permutation(spark, 1 << scale)
+        return m.with_df(cut(m.df, "kronecker")), p.with_df(cut(p.df, "permutation"))
+    if workload == "box":
+        m = gen.mesh3d(spark, *tables.mesh_box(1 << scale))
+        m = formats.relabel(m, tables.permutation(spark.range(m.nrows).withColumnRenamed("id", "k"), "k"))
+        m = m.with_df(cut(m.df, "box"))
         return m, m
     raise ValueError(f"unknown workload {workload}")
 
 
-def sweep(spark, folder, workload: str, grids=(1, 2, 4, 8), kernels=KERNELS, counted: bool = False) -> DataFrame:
-    """(workload, kernel, p, pairs, products, comparisons, visited, secs): kernel seconds summed over
-    all block pairs of each grid."""
-    a, b = operands(spark, folder, workload)
+def sweep(spark, folder, workload: str, grids=GRIDS, kernels=KERNELS, counted: bool = False, scale: int = 10) -> DataFrame:
+    """(workload, kernel, p, pairs, results, products, ..., secs, spread, transpose_secs): counters and
+    kernel seconds summed over all block pairs of each grid, none left out. Turning B's blocks is
+    counted once per block, not once per product that uses it."""
+    a, b = operands(spark, folder, workload, scale)
     out = None
     for q in grids:
-        for kernel in kernels:
-            part = block_times(a, b, q, kernel, PLUS_TIMES, counted)
-            out = part if out is None else out.unionByName(part)
-    sums = [F.sum(c).cast("bigint").alias(c) for c in ("products", "inserts", "comparisons", "probes", "visited")]
-    return out.groupBy("kernel", "p").agg(F.count("*").alias("pairs"), *sums, F.max("peak_state").cast("bigint").alias("peak_state"), F.sum("seconds").alias("secs"), F.stddev_samp("seconds").alias("spread")).withColumn("workload", F.lit(workload))
+        part = block_times(a, b, q, kernels, PLUS_TIMES, counted)
+        out = part if out is None else out.unionByName(part)
+    out = cut(out, "sweep")
+    sums = [F.sum(c).cast("bigint").alias(c) for c in ("results", "products", "inserts", "comparisons", "probes", "visited", "initialised")]
+    total = out.groupBy("kernel", "p").agg(F.count("*").alias("pairs"), *sums, F.max("peak_state").cast("bigint").alias("peak_state"), F.sum("seconds").alias("secs"), F.stddev_samp("seconds").alias("spread"))
+    turned = out.groupBy("kernel", "p", "bk", "bj").agg(F.avg("transposing").alias("t")).groupBy("kernel", "p").agg(F.sum("t").alias("transpose_secs"))
+    return total.join(turned, ["kernel", "p"]).withColumn("workload", F.lit(workload))
+
+
+def timed(found: DataFrame) -> DataFrame:
+    """(workload, kernel, p, secs) with the transposition in the one-format outer kernel's time; the
+    two-format kernel has B by rows already."""
+    extra = F.when(F.col("kernel") == "outer_dcc", F.col("transpose_secs")).otherwise(0.0)
+    return found.select("workload", "kernel", "p", (F.col("secs") + extra).alias("secs"))
 
 
-def choices(spark, folder, workload: str, grids=(1, 2, 4, 8, 16, 32)) -> list[dict]:
+def choices(spark, folder, workload: str, grids=GRIDS) -> list[dict]:
     a, b = operands(spark, folder, workload)
     return [{"workload": workload, **x} for x in planner.explain(a, b, list(grids))]

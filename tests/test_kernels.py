@@ -10,6 +10,7 @@ from hypothesis import strategies as st
 from hypermat.functions import semiring as S
 from hypermat.kernels import column, outer, spa, vector
 from hypermat.kernels.blocks import Compressed, KernelStats, from_pointers
+from hypermat.operators import blocked
 
 A9 = [(5, 0, 0.1), (7, 0, 0.2), (3, 6, 0.3), (1, 7, 0.4)]
 B9 = [(0, 2, 1.1), (0, 8, 1.2), (3, 4, 1.3), (6, 2, 1.4), (6, 4, 1.5), (6, 5, 1.6), (8, 8, 1.7)]
@@ -46,6 +47,9 @@ def every_kernel(a, b, s, m, k, n):
     yield "vector", vector.expand(ac, br, s)
     yield "vector small budget", vector.expand(ac, br, s, "col", budget=3)
     yield "scan", vector.scan_positions(ac, br, s, m, k)
+    if s.np_plus is np.add or s.idempotent:
+        yield "accumulate", vector.accumulate(ac, br, s, m, n)
+        yield "accumulate small budget", vector.accumulate(ac, br, s, m, n, budget=7)
     if s.ring:
         yield "dense", vector.dense(ac, br, s, m, n)
 
@@ -69,11 +73,34 @@ def test_intersection_literal():
 
 
 def test_second_example():
-    a = [(1, 1, 1), (1, 0, 3), (2, 0, 6), (3, 1, 5), (0, 2, 2), (1, 3, 4), (2, 2, 6), (3, 3, 5)]
-    b = [(0, 0, 1), (1, 0, 2), (1, 1, 3), (0, 1, 4), (2, 2, 2), (3, 3, 1)]
-    want = dictionary(a, b, S.PLUS_TIMES)
+    """Every kernel on the four by four pair; the heap of the first column, and what refills it."""
+    from hypermat.catalogue import FOUR
+
+    a, b = FOUR
+    want = {(0, 2): 4, (1, 0): 9, (1, 1): 17, (1, 3): 4, (2, 0): 42, (2, 2): 12, (3, 0): 15, (3, 1): 25, (3, 2): 20, (3, 3): 5}
     for name, (rows, cols, values, stats) in every_kernel(a, b, S.PLUS_TIMES, 4, 4, 4):
         assert dict(zip(zip(rows.tolist(), cols.tolist()), values.tolist())) == want, name
+    ac, bc = by_columns(a, 4), by_columns(b, 4)
+    pushed = []
+
+    class Seen(column.Counted):
+        __slots__ = ()
+
+        def __init__(self, key, stats):
+            super().__init__(key, stats)
+            pushed.append(key)
+
+    inner, factors = bc.line(bc.find(0))
+    lists = [column.as_lists(*ac.line(ac.find(i)), f) for i, f in zip(inner.tolist(), factors.tolist())]
+    plain, column.Counted = column.Counted, Seen
+    try:
+        rows, values, _ = column.merge_lists(lists, S.PLUS_TIMES, counted=True)
+    finally:
+        column.Counted = plain
+    item = lambda key: (key[0], lists[key[1]][1][key[2]] * lists[key[1]][2])
+    assert sorted(map(item, pushed[:2])) == [(1, 9), (2, 42)] and item(pushed[2]) == (3, 15)
+    assert (rows, values) == ([1, 2, 3], [9, 42, 15])
+    assert [column.merge(ac, by_columns([x for x in b if x[1] == j], 4), S.PLUS_TIMES)[3].products for j in range(4)] == [3, 4, 3, 2]
 
 
 @pytest.mark.parametrize("s", [S.PLUS_TIMES, S.MIN_PLUS, S.MAX_PLUS, S.MAX_MIN, S.PLUS_PAIR, S.PLUS_FIRST, S.PLUS_SECOND, S.MIN_FIRST], ids=lambda s: s.name)
@@ -83,12 +110,8 @@ def test_kernels_agree(s):
         m, k, n = rng.integers(1, 14, 3).tolist()
         draw = lambda r, c: [(int(x) // c, int(x) % c, int(rng.integers(-3, 4))) for x in np.unique(rng.integers(0, r * c, rng.integers(0, r * c + 1)))]  # noqa: E731, B023
         a, b = draw(m, k), draw(k, n)
-        if not s.ring or all(v for *_, v in a + b):
-            kernels = every_kernel(a, b, s, m, k, n)
-        else:
-            kernels = (x for x in every_kernel(a, b, s, m, k, n) if x[0] != "dense")  # dense loses stored zeros
         want = dictionary(a, b, s)
-        for name, (rows, cols, values, stats) in kernels:
+        for name, (rows, cols, values, stats) in every_kernel(a, b, s, m, k, n):
             assert dict(zip(zip(rows.tolist(), cols.tolist()), np.asarray(values).tolist())) == want, name
 
 
@@ -107,7 +130,22 @@ def test_orders_and_counters():
     assert list(zip(cols, rows)) == sorted(zip(cols, rows))
     rows, cols, _, st_ = column.merge(a, bc, S.PLUS_TIMES, counted=True)
     assert st_.products == flops and st_.peak_state <= np.diff(bc.cp).max() and st_.visited == len(bc.ids)
-    assert spa.columns(a, bc, S.PLUS_TIMES, 60, "csc")[3].visited == 60
+    plain = spa.columns(a, bc, S.PLUS_TIMES, 60, "csc")[3]
+    assert plain.visited == 60 and plain.initialised == 120 and plain.products == flops
+    both = blocked.run_kernel("outer_both", a, br, S.PLUS_TIMES, 60, 60, 60)[3]
+    assert both.products == both.inserts == 2 * flops and both.peak_state <= ni
+
+
+def test_lookups_stay_within_their_bound():
+    rng = np.random.default_rng(4)
+    for lines in (np.unique(rng.integers(0, 4000, 300)), np.arange(700, 900), np.arange(0, 4000, 13)):
+        m, stats = by_columns([(0, int(x), 1) for x in lines], 4000), KernelStats()
+        for x in lines.tolist():
+            assert m.find(x, stats) >= 0
+        held = np.bincount(lines // m.chunk)
+        assert stats.probes <= sum(int(c) * (1 + int(math.log2(c))) for c in held if c)
+        assert m.chunk == -(-4001 // len(lines)) and held.max() <= m.chunk
+    assert stats.probes < 1.5 * len(lines)  # spread evenly: about one step a lookup
 
 
 def test_traps():

@@ -10,7 +10,7 @@ from hypermat import workloads
 from hypermat.functions import semiring as S
 from hypermat.functions import udf
 from hypermat.matrix import from_triplets, literal
-from hypermat.operators import algebra, baselines, blocked, formats
+from hypermat.operators import algebra, baselines, blocked, formats, graph, grid
 from hypermat.operators import product as P
 from hypermat.plans import measures, planner
 from hypermat.sources import files
@@ -114,12 +114,127 @@ def test_closed_forms_and_wall():
     assert [8 / math.sqrt(p) < 1 for p in (16, 64, 256)] == [False, False, True]
 
 
-def test_chooser_prefers_columns_at_small_p_and_outer_at_large_p():
-    n = 1 << 20
-    s = {"m": n, "k": n, "n": n, "nnz_a": 8 * n, "nnz_b": 8 * n, "nzc_a": n, "nzr_b": n, "nzc_b": n, "ni": n, "flops": 64 * n, "column_bound": 64 * n * 3.0}
-    assert planner.choose_kernel(s, 1) in ("column_heap", "column_spa_dcc")
-    assert planner.choose_kernel(s, 1024) in ("outer_dcc", "column_heap")
-    assert planner.choose_grid(s) > 1
+def family(degree: int, b_degree: int | None = None) -> dict:
+    """Statistics of two matrices of 2**23 rows with so many entries a column."""
+    n, d = 1 << 23, degree if b_degree is None else b_degree
+    return {"m": n, "k": n, "n": n, "nnz_a": degree * n, "nnz_b": d * n, "nzc_a": n, "nzr_b": n, "nzc_b": n, "ni": n, "flops": degree * d * n, "column_bound": degree * d * n * max(1.0, math.log2(d)), "longest_a": 100, "longest_b": 100}
+
+
+def test_chooser_follows_the_reported_crossovers():
+    """Degree 8: columns below p = 16, the outer product from there; degree 7: columns at small p, the
+    outer product beyond 64; a permutation: always the outer product."""
+    trace = lambda s: {q * q: planner.choose_kernel(s, q) for q in (1, 2, 4, 8, 16, 32)}
+    assert trace(family(8)) == {1: "column_heap", 4: "column_heap", 16: "outer_dcc", 64: "outer_dcc", 256: "outer_dcc", 1024: "outer_dcc"}
+    random = trace(family(7))
+    assert random[1] == random[4] == "column_heap" and {random[p] for p in (64, 256, 1024)} == {"outer_dcc"}
+    assert set(trace(family(8, 1)).values()) == {"outer_dcc"}
+    full = {"m": 100, "k": 100, "n": 100, "nnz_a": 3000, "nnz_b": 3000, "nzc_a": 100, "nzr_b": 100, "nzc_b": 100, "ni": 100, "flops": 90_000, "column_bound": 5e5}
+    assert planner.choose_kernel(full, 1) == "column_spa_dcc"
+
+
+def test_grid_has_no_limit_and_heeds_skew():
+    s = family(8)
+    assert planner.choose_grid(s | {"nnz_a": 1 << 50, "nnz_b": 1 << 50, "m": 1 << 44, "k": 1 << 44, "n": 1 << 44, "flops": 1 << 52}) > 1024
+    assert planner.choose_grid(s | {"longest_a": 1 << 23}) >= 8 and planner.choose_grid(s) > 1
+
+
+def test_fullest_block_decides_the_grid(spark):
+    heavy = spark.range(4000).select((F.col("id") % 50).alias("row"), F.floor(F.col("id") / 50).alias("col"), F.lit(1).cast("bigint").alias("val"))
+    m = from_triplets(heavy, "row", "col", "val", 1600, 1600, combine=False)  # all in one corner
+    stats = measures.product_stats(m, m)
+    q = planner.fitting_grid(m, m, stats, 24 * 500)
+    assert q > planner.choose_grid(stats, 24 * 500)
+    assert measures.block_stats(m, q).agg(F.max("nnz")).first()[0] <= 500
+
+
+def test_calibration_tells_sorting_from_accumulating():
+    units = planner.calibrate()
+    assert set(units) == set(blocked.UNITS) and all(v > 0 for v in units.values())
+    for u in (units, blocked.UNITS):
+        assert blocked.cheaper_kernel(10, 4_000_000, S.PLUS_TIMES, u) == "vector"
+        assert blocked.cheaper_kernel(20_000_000, 10_000, S.PLUS_TIMES, u) == "accumulate"
+    odd = S.user_semiring("odd", "a_val * b_val", "sum(val)", 0, 1, np_plus=lambda a, b: a)
+    assert blocked.cheaper_kernel(20_000_000, 10_000, odd) == "vector"
+
+
+def test_every_plan_of_the_planner_gives_the_same_product(spark):
+    a, b = gen.uniform_random(spark, 60, 4, 1), gen.uniform_random(spark, 60, 3, 2)
+    want = cells(P.product(a, b))
+    for plan_name in ("broadcast", "salted", "blocked", "relational"):
+        assert cells(planner.multiply(a, b, plan=plan_name)) == want, plan_name
+    assert cells(P.sorted_product(a, b, order="col")) == want == cells(udf.cogrouped_product(a, b, 3))
+
+
+def test_baselines_walk_what_is_empty(spark):
+    """Left joins from the range of all columns (inner indices, positions) stay in the optimized plan."""
+    a = literal(spark, [(0, 1, 2), (3, 4, 5)], 50, 60)
+    b = literal(spark, [(1, 7, 3), (4, 9, 1)], 60, 70)
+    for method in (baselines.column_spa, baselines.row_spa, baselines.outer_naive, baselines.scan_positions):
+        text = method(a, b).df._jdf.queryExecution().optimizedPlan().toString()
+        assert "Range (" in text and text.count("LeftOuter") == 2 and "Inner" not in text, method
+        assert cells(method(a, b)) == {(0, 7): 6, (3, 9): 5}
+    walked = grid.columns(a, b, 2)
+    assert walked.where("products = 0").count() == 2 * 2 * 70 - 2
+    assert grid.results(walked).count() == 2
+
+
+def test_masked_products_shuffle_sums(spark):
+    a = gen.uniform_random(spark, 80, 4, 1)
+    mask = gen.uniform_random(spark, 80, 2, 3)
+    full, want = cells(P.product(a, a)), set(cells(mask))
+    assert cells(P.masked_product(a, a, mask)) == {k: v for k, v in full.items() if k in want}
+    assert cells(P.masked_product(a, a, mask, complement=True)) == {k: v for k, v in full.items() if k not in want}
+
+
+def test_graph_rounds_have_no_limit(spark):
+    """Chains longer than any number of rounds that was ever fixed."""
+    n = 70
+    chain = literal(spark, [(i, i + 1, 1) for i in range(n)], n + 1, n + 1)
+    assert graph.reachability(chain).df.count() == n * (n + 1) // 2
+    paths = graph.shortest_paths(chain, 5)
+    assert cells(paths) == {(i, j): j - i for i in range(n) for j in range(i + 1, min(n, i + 5) + 1)}
+    turns = spark.range(100).select(F.lit(1).alias("k"), F.col("id").alias("at"), F.lit("x").alias("s"))
+    found = graph.recognise(turns, {"x": "X"}, [("S", "X", "S"), ("S", "X", "X")], "k", "at", "s")
+    assert found.where("nonterminal = 'S'").agg(F.max(F.col("end") - F.col("start"))).first()[0] == 100
+
+
+def test_power_iteration_settles_and_keeps_the_whole(spark):
+    m = literal(spark, [(0, 1, 1.0), (1, 0, 1.0), (1, 2, 1.0), (3, 0, 2.0)], 5, 5, S.PLUS_TIMES_DOUBLE)
+    found = {r["k"]: r["val"] for r in graph.power_iteration(m).collect()}
+    assert math.isclose(sum(found.values()), 1.0, rel_tol=1e-9)
+    out = {0: {1: 1.0}, 1: {0: 0.5, 2: 0.5}, 3: {0: 1.0}}
+    for k in range(5):  # a fixed point, with the weight of vertices without edges spread
+        stuck = sum(found[i] for i in range(5) if i not in out)
+        assert math.isclose(found[k], 0.15 / 5 + 0.85 * (stuck / 5 + sum(found[i] * w.get(k, 0) for i, w in out.items())), abs_tol=1e-8)
+
+
+def test_long_lines_are_cut_into_segments(spark, monkeypatch):
+    monkeypatch.setattr(P, "SEGMENT_BITS", 3)
+    a = literal(spark, [(i, 0, i + 1) for i in range(40)] + [(5, 2, 7)], 64, 3)
+    lists = P.column_form(a)
+    assert lists.agg(F.max(F.size("entries"))).first()[0] == 8 and lists.count() == 6
+    placed = formats.to_dcc(a).collect()
+    assert {(r["jc"], r["ordinal"]) for r in placed} == {(0, 0), (2, 1)} and sorted(r["cp"] for r in placed) == [0, 8, 16, 24, 32, 40]
+    b = literal(spark, [(0, 1, 2), (2, 1, 1), (2, 0, 3)], 3, 2)
+    want = cells(P.product(a, b))
+    assert cells(P.column_heap(a, b)) == cells(P.outer_dcc(a, b)) == cells(P.column_spa(a, b)) == want
+    back = formats.entries_of(formats.to_csr(a), "line")
+    assert {(r["line"], r["ir"]): r["num"] for r in back.collect()} == cells(a)
+
+
+def test_lenient_triplets(spark):
+    raw = spark.createDataFrame([("1", "2", "3"), ("x", "2", "3"), ("1", "2", None), ("1", "2", "4")], "r string, c string, v string")
+    assert cells(from_triplets(raw, "r", "c", "v", 5, 5, lenient=True)) == {(1, 2): 7}
+
+
+def test_scratch_asks_for_a_shared_folder_on_a_cluster():
+    from types import SimpleNamespace
+
+    from hypermat import scratch
+
+    conf = SimpleNamespace(get=lambda *_: None)
+    with pytest.raises(ValueError):
+        scratch.shared_root(SimpleNamespace(sparkContext=SimpleNamespace(getConf=lambda: conf, master="spark://host:7077"), conf=conf))
 
 
 def test_generators(spark):

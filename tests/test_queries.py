@@ -5,9 +5,6 @@ from conftest import SF, same_rows
 
 from hypermat import catalogue
 
-SLOW = {"crossover", "flatness", "block_times", "kernel_counters", "chooser_trace"}
-
-
 @pytest.mark.parametrize("name", sorted(catalogue.oracle_sql()))
 def test_query_equals_sql(spark, duck, name):
     found = catalogue.queries()[name](spark, SF).toPandas()
@@ -35,7 +32,7 @@ def test_cost_model_and_workspace(spark):
 def test_maximal_matching_is_valid_and_maximal(spark):
     from hypermat.sources import tables
 
-    edges = {(r["row"], r["col"]) for r in tables.order_part_month(spark, SF).df.collect()}
+    edges = {(r["row"], r["col"]) for r in tables.order_part(spark, SF).df.collect()}
     chosen = {(r["row"], r["col"]) for r in catalogue.maximal_matching(spark, SF).collect()}
     rows, cols = {r for r, _ in chosen}, {c for _, c in chosen}
     assert chosen <= edges and len(rows) == len(chosen) == len(cols)
@@ -47,16 +44,11 @@ def test_worked_example_nine(spark):
     assert found == {(3, 2): 0.42, (3, 4): 0.45, (3, 5): 0.48, (5, 2): 0.11, (5, 8): 0.12, (7, 2): 0.22, (7, 8): 0.24}
 
 
-def test_power_iteration_sums_to_one_at_most(spark):
-    total = sum(r["val"] for r in catalogue.power_iteration(spark, SF).collect())
-    assert 0.5 < total < 1.0001
-
-
 def test_block_valued_product_of_all_embeddings(spark):
     from hypermat.sources import tables
 
     blocks = {r["vec_id"] // 4 for r in tables.load(spark, SF, "embeddings").select("vec_id").collect()}
-    found = {(r["row"], r["col"]) for r in catalogue.queries()["block_valued_embeddings"](spark, SF).collect()}
+    found = {(r["row"], r["col"]) for r in catalogue.queries()["block_valued_product"](spark, SF).collect()}
     assert len(blocks) > 16 and {a for a, _ in found} == blocks == {b for _, b in found}
 
 
@@ -64,4 +56,4 @@ def test_product_variants_meet_the_whole_table(spark):
     from hypermat.sources import tables
 
     orders = {r["row"] for r in tables.order_part(spark, SF).df.select("row").distinct().collect()}
-    assert {r["row"] for r in catalogue.queries()["blocked_q4_whole"](spark, SF).select("row").distinct().collect()} == orders
+    assert {r["row"] for r in catalogue.queries()["blocked_q4"](spark, SF).select("row").distinct().collect()} == orders

@@ -8,7 +8,7 @@ from hypermat import workloads
 from hypermat.functions import semiring as S
 from hypermat.operators import blocked, formats
 from hypermat.operators import product as P
-from hypermat.plans import measures, planner
+from hypermat.plans import measures
 from hypermat.scratch import cut
 from hypermat.sources import tables
 
@@ -67,10 +67,14 @@ def test_outer_counters_respect_the_bound(spark, mesh):
     assert all(r["inserts"] == r["pops"] == r["products"] for r in rows)
 
 
-def test_chooser_goes_from_columns_to_outer(spark):
-    op = tables.order_part(spark, SMALL)
-    trace = [x["kernel"] for x in planner.explain(op.transpose(), op)]
-    assert trace[0] in ("column_heap", "column_spa_dcc", "outer_dcc") and len(trace) == 6
+def test_kernel_counters_scale_as_reported(spark):
+    """Over the grids the plain column kernel walks and sets n q times as much per block row, the outer
+    kernel's counters follow the entries; at p = 1024 the first is far over the second."""
+    found = {(r["kernel"], r["p"]): r for r in workloads.sweep(spark, SMALL, "uniform", (1, 4, 32), ("column_spa_csc", "outer_dcc"), scale=9).collect()}
+    work = lambda kernel, p: found[kernel, p]["products"] + found[kernel, p]["visited"] + found[kernel, p]["initialised"]
+    assert found["column_spa_csc", 1024]["products"] == found["column_spa_csc", 1]["products"] == found["outer_dcc", 1024]["products"]
+    assert work("column_spa_csc", 1024) > 5 * work("outer_dcc", 1024) and work("column_spa_csc", 1) < 2 * work("outer_dcc", 1)
+    assert work("outer_dcc", 1024) < 2 * work("outer_dcc", 1)
 
 
 def test_relabelling_keeps_the_matrix(spark):
