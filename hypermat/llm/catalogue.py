@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from hypermat.llm import license_scan
+from hypermat.llm import license_scan, quality
 from hypermat.llm.byte_bpe import op7_byte_bpe
 from hypermat.llm.decontaminate import op3_benchmark_leaks
 from hypermat.llm.hmm import op10_lm_score
@@ -55,5 +55,28 @@ SELECT s.doc_id, len(ss)::BIGINT AS n_shingles, least(s.doc_id, coalesce(low, s.
 FROM s LEFT JOIN c ON c.node = s.doc_id"""
 
 
+def _quality_sql() -> str:
+    quote = lambda x: "'" + x.replace("'", "''") + "'"
+    blanks = "chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)"
+    word = "[^\\x20\\x09-\\x0D]+"
+    some = lambda text, parts: "(" + " OR ".join(f"contains({text}, {quote(p)})" for p in parts) + ")"
+    count = lambda text, marks: f"(length({text}) - length(translate({text}, {quote(marks)}, '')))"
+    blank, separated, ends = f"trim(line, {blanks})", some("s", quality.SEPARATORS), "(" + " OR ".join(f"ends_with(rtrim(s, {quote(quality.CLOSERS)}), {quote(e)})" for e in quality.ENDINGS) + ")"
+    passes = f"""s <> '' AND ({ends} OR len(regexp_extract_all(s, '{word}')) >= {quality.MIN_LINE_WORDS}) AND NOT (({separated} OR NOT {ends}) AND (regexp_matches(s, {quote(quality.NAVIGATION)}) OR ({separated} AND {count("s", "".join(quality.SEPARATORS))} >= {quality.MENU_SEPARATORS})))
+  AND NOT (suspect AND regexp_matches(s, {quote(quality.BOILERPLATE)})) AND {count("s", quality.SYMBOLS)} * 5 <= length(s)"""
+    return f"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '{word}') AS ws FROM documents),
+g AS (SELECT doc_id, i, ws[i:i + 4] AS gram FROM d, range(1, len(ws) - 3) r(i)),
+twice AS (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, gram) AS n FROM g),
+rep AS (SELECT doc_id, count(*)::BIGINT AS n_repeat_words FROM (SELECT DISTINCT doc_id, unnest(range(i, i + 5)) AS at FROM twice WHERE n > 1) GROUP BY doc_id),
+l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, {some("lower(text)", quality.TRIGGERS)} AS suspect FROM d),
+j AS (SELECT doc_id, line, s, ({passes}) AS ok FROM (SELECT doc_id, line, suspect, {blank} AS s FROM l)),
+judged AS (SELECT doc_id, (count(*) FILTER (WHERE s <> '') - count(DISTINCT line) FILTER (WHERE s <> ''))::BIGINT AS n_dup_lines, coalesce(sum(length(translate(line, {blanks}, ''))) FILTER (WHERE NOT ok), 0) AS lost FROM j GROUP BY doc_id),
+b AS (SELECT d.doc_id, len(ws)::BIGINT AS n_words, length(array_to_string(ws, ''))::BIGINT AS word_chars, {count("text", quality.SYMBOLS)}::BIGINT AS n_symbols, n_dup_lines, coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words, lost
+  FROM d JOIN judged USING (doc_id) LEFT JOIN rep USING (doc_id)),
+f AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM b)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND word_chars > 0 AND 1 - lost::DOUBLE / word_chars >= {quality.MIN_KEPT} AS kept FROM f"""
+
+
 def oracle_sql():
-    return {"op1_license_scan": license_scan.oracle(), "op2_line_dedup": LINE_DEDUP, "op5_near_duplicates": NEAR_DUPLICATES}
+    return {"op1_license_scan": license_scan.oracle(), "op2_line_dedup": LINE_DEDUP, "op5_near_duplicates": NEAR_DUPLICATES, "op8_quality_rules": _quality_sql()}
