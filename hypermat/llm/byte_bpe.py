@@ -30,10 +30,10 @@ from pyspark.sql import types as T
 from hypermat.llm import scan
 from hypermat.llm.span_table import SpanTable, closing_marks, replace_texts
 
-CACHE = 700_000
+CACHE = 400_000
 #: Most pairs whose merges a worker remembers; about 130 bytes each.
-PAIRS = 300_000
-CHUNK = 1 << 20
+PAIRS = 150_000
+CHUNK = 1 << 19
 
 
 @scan.worker_cache

@@ -48,7 +48,7 @@ ERRORS = (3, 3, 3, 3)
 RADIUS = sum(e + 1 for e in ERRORS) - 1
 BLOCK_BYTES = 1 << 19
 #: Words whose fingerprints are laid out at a time.
-TILE = 1 << 15
+TILE = 1 << 14
 #: Windows whose sums are held at a time; they stay in a processor's cache.
 CACHED = 1 << 12
 _NEAR = [np.array([sum(1 << b for b in bits) for k in range(e + 1) for bits in combinations(range(16), k)], np.uint16) for e in ERRORS]

@@ -35,7 +35,7 @@ FACTORS = 4
 PREFIXES = (4, 5, 6, 7, 8)
 MAX_PER_CLASS = 4000
 #: Most bytes of the sample's term lists, four to a term.
-MAX_SAMPLE_BYTES = 32 << 20
+MAX_SAMPLE_BYTES = 16 << 20
 MIN_DOCS = 3
 #: Penalty on a weight: at least so many documents of full error, and so many standard deviations
 #: that the term's gradient has by chance.
