@@ -323,3 +323,23 @@ def test_mesh_is_a_box_at_every_part_count(spark, tmp_path):
     place = lambda i: (i % x, i // x % y, i // (x * y))
     assert m.nrows == m.ncols == 211
     assert found == {(a, b) for a in range(211) for b in range(211) if sum(abs(s - t) for s, t in zip(place(a), place(b))) <= 1}
+
+
+def test_blocks_do_not_grow_with_the_matrices(spark):
+    """Tiles of 200 entries and slices of 500 products give the whole product; no block is gathered
+    into one row, and sums are not shuffled."""
+    from hypermat.operators import tiles
+
+    op, ps = tables.order_part(spark, SF), tables.part_supplier(spark, SF)
+    for kernel in ("vector", "column_heap", "column_spa_csc", "dense"):
+        assert algebra.same_bag(tiles.tiled(op, ps, 2, kernel, entries=200, products=500), P.product(op, ps)), kernel
+    for c in (blocked.blocked(op, ps, 1), P.column_heap(op, ps), P.row_heap(op, ps)):
+        assert "collect_list" not in plan(c.df) and "HashAggregate" not in plan(c.df)
+
+
+def test_lines_longer_than_a_tile_are_cut(spark):
+    from hypermat.operators import tiles
+
+    wide = spark.range(500).select(F.lit(0).cast("bigint").alias("row"), F.col("id").alias("col"), (F.col("id") % 5 - 2).alias("val"))
+    a = from_triplets(wide, "row", "col", "val", 1, 500, combine=False)
+    assert cells(tiles.tiled(a, a.transpose(), entries=40)) == {(0, 0): sum((i % 5 - 2) ** 2 for i in range(500))}
