@@ -51,10 +51,15 @@ def delta_product(entries: DataFrame, b: SparseMatrix, semiring: Semiring = PLUS
 
 def pair_product(left: DataFrame, right: DataFrame, within: str) -> DataFrame:
     """Products of two entry streams (row, col, val, ts) whose inner indices match within a time
-    interval; both sides carry watermarks, so state is bounded."""
-    a = left.select("row", F.col("col").alias("k"), F.col("val").alias("a_val"), F.col("ts").alias("ts_a"))
-    b = right.select(F.col("row").alias("k2"), "col", F.col("val").alias("b_val"), F.col("ts").alias("ts_b"))
-    near = F.expr(f"k = k2 and ts_b between ts_a - interval {within} and ts_a + interval {within}")
+    interval; both sides carry watermarks, so state is bounded. Time is cut into buckets of twelve
+    intervals that are part of the key, so an arrival looks through its bucket, not through all that
+    is held of its inner index; a left entry is in every bucket that its interval touches."""
+    reach = F.expr(f"unix_micros(timestamp_micros(0) + interval {within}) * 11 div 10")  # months differ in length
+    micros = F.unix_micros(F.col("ts"))
+    bucket = lambda x: F.floor(x / (reach * 12))
+    a = left.select("row", F.col("col").alias("k"), F.col("val").alias("a_val"), F.col("ts").alias("ts_a"), F.explode(F.sequence(bucket(micros - reach), bucket(micros + reach))).alias("bucket"))
+    b = right.select(F.col("row").alias("k2"), "col", F.col("val").alias("b_val"), F.col("ts").alias("ts_b"), bucket(micros).alias("bucket2"))
+    near = F.expr(f"k = k2 and bucket = bucket2 and ts_b between ts_a - interval {within} and ts_a + interval {within}")
     return a.join(b, near).select("row", "col", (F.col("a_val") * F.col("b_val")).alias("val"), F.greatest("ts_a", "ts_b").alias("ts"))
 
 
@@ -112,14 +117,23 @@ def late_rows(query) -> int:
 
 
 def run_to_memory(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
-    """Run everything available and return the memory sink's table."""
+    """Run everything available and return the rows that came out. Each batch is written to the shared
+    folder, so none of them passes through the driver; in complete mode the last batch is the
+    result, in the others all of them are. A replayed batch writes the same folder again."""
     from hypermat.scratch import fresh_path
 
     spark = stream.sparkSession
-    where = checkpoint or fresh_path(spark, "stream")
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", where).start()
+    path, done = fresh_path(spark, name), {}
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/b{number}")
+        done[number] = f"{path}/b{number}"
+
+    query = stream.writeStream.foreachBatch(keep).queryName(name).outputMode(mode).trigger(availableNow=True).option("checkpointLocation", checkpoint or fresh_path(spark, "stream")).start()
     query.awaitTermination()
-    return spark.table(name)
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*([done[max(done)]] if mode == "complete" else done.values()))
 
 
 def batch_delta(a: SparseMatrix, delta: SparseMatrix, b: SparseMatrix, c: SparseMatrix) -> SparseMatrix:
