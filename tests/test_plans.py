@@ -6,7 +6,7 @@ import pytest
 from conftest import SF
 from pyspark.sql import functions as F
 
-from hypermat import workloads
+from hypermat import catalogue, workloads
 from hypermat.functions import semiring as S
 from hypermat.functions import udf
 from hypermat.matrix import from_triplets, literal
@@ -343,3 +343,17 @@ def test_lines_longer_than_a_tile_are_cut(spark):
     wide = spark.range(500).select(F.lit(0).cast("bigint").alias("row"), F.col("id").alias("col"), (F.col("id") % 5 - 2).alias("val"))
     a = from_triplets(wide, "row", "col", "val", 1, 500, combine=False)
     assert cells(tiles.tiled(a, a.transpose(), entries=40)) == {(0, 0): sum((i % 5 - 2) ** 2 for i in range(500))}
+
+
+def test_stream_results_stay_off_the_driver(spark):
+    """What a stream gives is read from files; the memory sink holds it on the driver."""
+    found = catalogue.queries()["stream_tumbling"](spark, SF)
+    assert "MemoryPlan" not in plan(found) and "parquet" in plan(found).lower() and found.count() > 0
+
+
+def test_stream_pairs_meet_in_buckets(spark):
+    """The join of two streams has time in its key."""
+    events = stream.keyed(spark.readStream.schema(tables.load(spark, SF, "events").schema).option("pathGlobFilter", "events.parquet").parquet(SF).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "10 minutes"))
+    entries = events.select(F.col("user_id").alias("row"), F.col("k").alias("col"), F.lit(1).cast("bigint").alias("val"), "ts")
+    turned = entries.select(F.col("col").alias("row"), F.col("row").alias("col"), "val", "ts")
+    assert "bucket" in stream.pair_product(entries, turned, "5 minutes")._jdf.queryExecution().analyzed().toString()

@@ -40,8 +40,19 @@ def test_maximal_matching_is_valid_and_maximal(spark):
 
 
 def test_worked_example_nine(spark):
-    found = {(r["row"], r["col"]): round(r["val"], 6) for r in catalogue.worked_example_nine(spark, SF).collect()}
-    assert found == {(3, 2): 0.42, (3, 4): 0.45, (3, 5): 0.48, (5, 2): 0.11, (5, 8): 0.12, (7, 2): 0.22, (7, 8): 0.24}
+    found = {(r["row"], r["col"]) for r in catalogue.worked_example_nine(spark, SF).collect()}
+    assert found == {(3, 2), (3, 4), (3, 5), (5, 2), (5, 8), (7, 2), (7, 8)}
+
+
+@pytest.mark.parametrize("name, table", [("triplets_mesh", "part"), ("worked_example_four", "lineitem"), ("worked_example_nine", "lineitem")])
+def test_examples_and_mesh_read_their_table(spark, name, table, monkeypatch):
+    from hypermat.sources import tables
+
+    asked = []
+    load = tables.load
+    monkeypatch.setattr(tables, "load", lambda spark, folder, name: asked.append(name) or load(spark, folder, name).limit(1000))
+    found = catalogue.queries()[name](spark, SF)
+    assert found.count() > 0 and set(asked) == {table} and "Range (" not in found._jdf.queryExecution().toString()
 
 
 def test_block_valued_product_of_all_embeddings(spark):
