@@ -357,3 +357,8 @@ def test_stream_pairs_meet_in_buckets(spark):
     entries = events.select(F.col("user_id").alias("row"), F.col("k").alias("col"), F.lit(1).cast("bigint").alias("val"), "ts")
     turned = entries.select(F.col("col").alias("row"), F.col("row").alias("col"), "val", "ts")
     assert "bucket" in stream.pair_product(entries, turned, "5 minutes")._jdf.queryExecution().analyzed().toString()
+
+
+def test_embedding_products_do_not_shuffle_their_sums(spark):
+    for name in ("embedding_sparse_product", "block_valued_product"):
+        assert "HashAggregate" not in plan(catalogue.queries()[name](spark, SF)), name
