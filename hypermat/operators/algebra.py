@@ -9,6 +9,7 @@ from hypermat.functions.semiring import Semiring
 from hypermat.matrix import SparseMatrix
 from hypermat.operators.formats import split2d
 from hypermat.operators.product import merge_sum
+from hypermat.scratch import cut
 
 
 def add(*matrices: SparseMatrix, semiring: Semiring | None = None) -> SparseMatrix:
@@ -167,18 +168,86 @@ def range_join(points: DataFrame, value: str, bounds: DataFrame) -> DataFrame:
     return points.join(side, (F.col(value) >= F.col("low")) & (F.col(value) < F.col("high")))
 
 
-def interval_edges(events: DataFrame, minutes: int) -> DataFrame:
+def interval_edges(events: DataFrame, minutes: int, tiles: bool | None = None) -> DataFrame:
     """(user_id, other, n): pairs of different users with events at most ``minutes`` apart. Events
-    meet through time buckets of that length: each side looks into its own and the next one."""
+    meet through time buckets of that length: each side looks into its own and the next one. Where
+    that makes many more pairs than copies of events for all pairs of user groups (``tiles``), events go to
+    those instead, and the pairs of two groups are counted in one task, without a shuffle of pairs."""
     micros = F.unix_micros(F.col("ts").cast("timestamp"))
     step = minutes * 60_000_000
     e = events.where("ts is not null").select("event_id", "user_id", micros.alias("t")).withColumn("b", F.floor(F.col("t") / step))
+    if tiles is None:
+        sizes = cut(e.groupBy("b").agg(F.count("*").cast("double").alias("n")), "bucket-sizes")
+        after = sizes.select((F.col("b") - 1).alias("b"), F.col("n").alias("next"))
+        seen = sizes.join(after, "b", "left").agg(F.sum("n").alias("n"), F.sum(F.col("n") * (F.col("n") + F.coalesce("next", F.lit(0.0)))).alias("pairs")).first()
+        groups = max(8, -(-int(seen["n"] or 0) // EVENTS))
+        tiles = (seen["pairs"] or 0) > 4 * 2 * groups * (seen["n"] or 0)
+    else:
+        groups = 8
+    if tiles:
+        return _interval_tiles(e, step, groups)
     left = e.select(F.explode(F.array(F.col("b"), F.col("b") + 1)).alias("b"), F.col("event_id").alias("e1"), F.col("user_id").alias("user_id"), F.col("t").alias("t1"))
     right = e.select("b", F.col("event_id").alias("e2"), F.col("user_id").alias("other"), F.col("t").alias("t2"))
     near = left.join(right, "b").where((F.col("user_id") != F.col("other")) & (F.col("t2") - F.col("t1")).between(0, step) & ((F.col("t1") < F.col("t2")) | (F.col("e1") < F.col("e2"))))
     return near.groupBy("user_id", "other").agg(F.count("*").alias("n"))
 
 
+#: Events of one user group of a tile, and cells and pairs that a tile has laid out at a time.
+EVENTS = 200_000
+CELLS = 2_000_000
+
+
+def _interval_tiles(e: DataFrame, step: int, groups: int) -> DataFrame:
+    """Counts of :func:`interval_edges` by pairs of user groups."""
+    import numpy as np
+    import pyarrow as pa
+
+    from hypermat.operators.tiles import each_tile
+
+    group = F.pmod(F.xxhash64("user_id"), F.lit(groups))
+    known = e.where("user_id is not null").select("t", F.coalesce("event_id", F.lit(0)).cast("bigint").alias("e"), F.col("event_id").isNotNull().alias("named"), F.col("user_id").cast("bigint").alias("u"), group.alias("g"))
+    all_groups = F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("h")
+    dealt = known.select("*", all_groups)
+    sides = [dealt.select((x * groups + y).alias("tile"), F.lit(n).alias("side"), "t", "e", "named", "u") for n, (x, y) in enumerate(((F.col("g"), F.col("h")), (F.col("h"), F.col("g"))))]
+
+    def counts(held):
+        a, b = ([np.concatenate([h[i][h[0] == side] for h in held]) for i in range(1, 5)] for side in (0, 1))
+        if not len(a[0]) or not len(b[0]):
+            return
+        order = np.argsort(b[0], kind="stable")
+        t2, e2, named2, u2 = (x[order] for x in b)
+        others, v = np.unique(u2, return_inverse=True)
+        order = np.lexsort((a[0], a[3]))
+        t1, e1, named1, u1 = (x[order] for x in a)
+        users, u = np.unique(u1, return_inverse=True)
+        most = max(1, CELLS // len(others))
+        for top in range(0, len(users), most):
+            low, high = np.searchsorted(u, [top, top + most])
+            first, last = np.searchsorted(t2, t1[low:high], "left"), np.searchsorted(t2, t1[low:high] + step, "right")
+            total = np.cumsum(last - first)
+            cells = np.zeros(min(most, len(users) - top) * len(others), np.int64)
+            x = 0
+            while x < len(total):
+                before = total[x] - (last[x] - first[x])
+                y = max(x + 1, int(np.searchsorted(total, before + CELLS, side="right")))
+                n = last[x:y] - first[x:y]
+                one = np.repeat(np.arange(low + x, low + y), n)
+                two = np.arange(int(n.sum())) + np.repeat(first[x:y] - np.cumsum(n) + n, n)
+                fits = (u1[one] != u2[two]) & ((t1[one] < t2[two]) | ((e1[one] < e2[two]) & named1[one] & named2[two]))
+                np.add.at(cells, (u[one[fits]] - top) * len(others) + v[two[fits]], 1)
+                x = y
+            found = np.flatnonzero(cells)
+            yield users[top + found // len(others)], others[found % len(others)], cells[found]
+
+    def run(batches):
+        for held in each_tile(batches):
+            for user, other, n in counts(held):
+                yield pa.RecordBatch.from_arrays([pa.array(user), pa.array(other), pa.array(n)], names=["user_id", "other", "n"])
+
+    parts = int(e.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return sides[0].unionByName(sides[1]).repartition(parts, "tile").sortWithinPartitions("tile").mapInArrow(run, "user_id bigint, other bigint, n bigint")
+
+
 def asof_edges(events: DataFrame, left_type: str, right_type: str) -> DataFrame:
     """(event_id, prior_id): for each event of one type the same user's last event of another type
     at or before it. Both kinds are read once; one sort per user."""

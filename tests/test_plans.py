@@ -362,3 +362,14 @@ def test_stream_pairs_meet_in_buckets(spark):
 def test_embedding_products_do_not_shuffle_their_sums(spark):
     for name in ("embedding_sparse_product", "block_valued_product"):
         assert "HashAggregate" not in plan(catalogue.queries()[name](spark, SF)), name
+
+
+def test_interval_edges_by_user_groups(spark):
+    """Counted by pairs of user groups: the same rows, ties in time and events without an id included."""
+    events = tables.load(spark, SF, "events")
+    odd = events.limit(40).withColumn("ts", F.lit("2024-01-05 00:00:00").cast("timestamp_ntz"))
+    odd = odd.withColumn("event_id", F.when(F.col("event_id") % 5 > 0, F.col("event_id"))).withColumn("user_id", F.when(F.col("user_id") % 7 > 0, F.col("user_id")))
+    both = events.unionByName(odd)
+    by_tiles, by_join = (algebra.interval_edges(both, 60, tiles=x) for x in (True, False))
+    assert by_join.count() > 0 and by_tiles.exceptAll(by_join).count() == 0 and by_join.exceptAll(by_tiles).count() == 0
+    assert "HashAggregate" not in plan(by_tiles) and "Join" not in plan(by_tiles)
