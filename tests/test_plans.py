@@ -106,6 +106,35 @@ def test_salting_tiles_a_heavy_index(spark):
     assert algebra.same_bag(P.salted_product(a, a.transpose(), tile_products=1000), P.product(a, a.transpose()))
 
 
+def test_salted_sums_are_not_shuffled_and_tiles_with_many_products_are_cut(spark):
+    from hypermat.operators import tiles
+
+    m = gen.uniform_random(spark, 256, 20, 1)
+    a = m.with_df(m.df.unionByName(spark.range(200).selectExpr("id as row", "300L as col", "1L as val")), ncols=301)
+    want = P.product(a, a.transpose())
+    found = P.salted_product(a, a.transpose(), tile_products=50)
+    plan = found.df._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate" not in plan and algebra.same_bag(found, want)
+    cells, _ = tiles._salted_tiles(a, a.transpose(), 1 << 20, 10_000)
+    assert cells.select("tile").distinct().count() >= 8
+    for most, entries in ((10_000, 1 << 20), (2_000, 2_000)):
+        assert algebra.same_bag(tiles.salted(a, a.transpose(), tile_products=50, entries=entries, most=most), want)
+
+
+def test_salted_product_of_sums_beyond_64_bits_raises(spark):
+    a = literal(spark, [(0, 0, 1 << 62), (0, 1, 1 << 62)], 1, 2)
+    b = literal(spark, [(0, 0, 1), (1, 0, 1)], 2, 1)
+    with pytest.raises(Exception):
+        P.salted_product(a, b).df.collect()
+    assert cells(P.salted_product(a, b, S.MIN_PLUS)) == {(0, 0): (1 << 62) + 1}
+
+
+def test_salted_product_of_a_semiring_given_by_sql(spark):
+    ring = S.user_semiring("max_times", "a_val * b_val", "max(val)", 0, 1, commutative=True)
+    a = literal(spark, [(0, 0, 2), (0, 1, 3), (1, 1, 5)], 2, 2)
+    assert algebra.same_bag(P.salted_product(a, a.transpose(), ring, tile_products=1), P.product(a, a.transpose(), ring))
+
+
 def test_closed_forms_and_wall():
     assert measures.wall_p(2**23, 2**26, 2**27) == 256
     assert math.isclose(measures.efficiency(100, 200, 300, 4), 600 / 700)
