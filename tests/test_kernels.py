@@ -172,3 +172,27 @@ def test_lookup_finds_what_is_stored(lines, extra):
         if at >= 0:
             assert m.ids[at] == j
     assert m.words()["csc"] == n + 1 + 2 * len(lines)
+
+
+def test_replayed_heaps_make_the_order_tests_of_heapq(monkeypatch):
+    import heapq
+
+    from hypermat.kernels.blocks import KernelStats
+    from hypermat.kernels.outer import Counted
+    from hypermat.operators import counters
+
+    rng = np.random.default_rng(5)
+    for n in (1, 2, 7, 33, 64, 70):
+        start, stats, after = rng.permutation(n).astype(float).tolist(), KernelStats(), []
+        heap = [Counted(x, stats) for x in start]
+        heapq.heapify(heap)
+        while heap:
+            if rng.random() < 0.1:
+                heapq.heappop(heap)
+                after.append(-1)
+            else:
+                after.append(heap[0].key + rng.random() * rng.choice([0.1, 10, 1000]) + 1e-9)
+                heapq.heapreplace(heap, Counted(after[-1], stats))
+        for short in (0, 1000):
+            monkeypatch.setattr(counters, "SHORT", short)
+            assert counters.heap_comparisons(list(start), list(after)) == stats.comparisons

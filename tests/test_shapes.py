@@ -82,3 +82,18 @@ def test_relabelling_keeps_the_matrix(spark):
     places = cut(tables.permutation(spark.range(m.nrows).withColumnRenamed("id", "k"), "k"), "places")
     back = formats.relabel(formats.relabel(m, places), formats.inverse(places))
     assert back.df.exceptAll(m.df).count() == 0 and m.df.exceptAll(back.df).count() == 0
+
+
+def test_replayed_counters_are_those_of_the_kernels(spark):
+    """Every counter of every kernel, over whole blocks and a grid with empty blocks; no heap holds keys or runs as a
+    kernel, and none of the blocks is gathered in a row."""
+    from hypermat.operators import counters
+
+    for workload, scale, grids in (("uniform", 5, (1, 3)), ("kronecker_permuted", 5, (1, 4))):
+        a, b = workloads.operands(spark, SF, workload, scale)
+        for q in grids:
+            found = counters.block_counters(a, b, q, workloads.KERNELS)
+            assert "collect_list" not in found._jdf.queryExecution().optimizedPlan().toString()
+            wanted = blocked.block_times(a, b, q, workloads.KERNELS, S.PLUS_TIMES, counted=True)
+            rows = lambda df: sorted(tuple(r) for r in df.drop("seconds", "transposing").collect())
+            assert rows(found) == rows(wanted)
