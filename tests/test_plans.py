@@ -402,3 +402,31 @@ def test_interval_edges_by_user_groups(spark):
     by_tiles, by_join = (algebra.interval_edges(both, 60, tiles=x) for x in (True, False))
     assert by_join.count() > 0 and by_tiles.exceptAll(by_join).count() == 0 and by_join.exceptAll(by_tiles).count() == 0
     assert "HashAggregate" not in plan(by_tiles) and "Join" not in plan(by_tiles)
+
+
+@pytest.mark.parametrize("name", ["salted_product"])
+def test_entries_are_shuffled_once_however_many_tiles_they_meet(spark, name, monkeypatch):
+    """Tiles are pairs of packed ranges: what is shuffled are the ranges, not copies for each tile."""
+    from hypermat.operators import tiles
+
+    monkeypatch.setattr(tiles, "ENTRIES", 2_500)
+    found = catalogue.queries()[name](spark, SF)._jdf.queryExecution()
+    text = found.executedPlan().toString()
+    assert "CartesianProduct" in text and "Generate" not in text and found.optimizedPlan().toString().count("Join") == 1
+
+
+def test_packed_entries_come_back(spark):
+    import numpy as np
+
+    from hypermat.operators import tiles
+
+    low, high = -(1 << 63), (1 << 63) - 1
+    for x in (np.array([low, high, 0]), np.array([low, -5, high]), np.arange(300) * 7, np.zeros(0, np.int64), np.array([True, False]), np.array([0.5, -1e300]), np.array([1 << 70, None], object)):
+        (back,) = tiles._unpack(tiles._pack([x]))
+        assert back.dtype == x.dtype and back.tolist() == x.tolist()
+    m = gen.uniform_random(spark, 256, 20, 1)
+    want = sorted(map(tuple, m.df.select("row", "col", "val").collect()))
+    for left, salts in ((True, None), (False, np.array([1, 3, 1, 2]))):
+        rows = tiles._ranges(m, left, 4, 2, salts).collect()
+        cells = [tuple(e) for r in rows for e in zip(*(c.tolist() for c in tiles._unpack(r["entries"])))]
+        assert len(rows) > 4 and sorted((x, k, v) if left else (k, x, v) for k, x, v in cells) == want
