@@ -404,7 +404,7 @@ def test_interval_edges_by_user_groups(spark):
     assert "HashAggregate" not in plan(by_tiles) and "Join" not in plan(by_tiles)
 
 
-@pytest.mark.parametrize("name", ["salted_product"])
+@pytest.mark.parametrize("name", ["salted_product", "base_heavy_light"])
 def test_entries_are_shuffled_once_however_many_tiles_they_meet(spark, name, monkeypatch):
     """Tiles are pairs of packed ranges: what is shuffled are the ranges, not copies for each tile."""
     from hypermat.operators import tiles
@@ -430,3 +430,12 @@ def test_packed_entries_come_back(spark):
         rows = tiles._ranges(m, left, 4, 2, salts).collect()
         cells = [tuple(e) for r in rows for e in zip(*(c.tolist() for c in tiles._unpack(r["entries"])))]
         assert len(rows) > 4 and sorted((x, k, v) if left else (k, x, v) for k, x, v in cells) == want
+
+
+def test_heavy_and_light_products_meet_in_a_task(spark):
+    """Neither part is shuffled, whichever inner indices are heavy; positions whose sum is zero stay."""
+    m = gen.uniform_random(spark, 128, 6, 3)
+    a = m.with_df(m.df.withColumn("val", F.col("val") * F.when(F.col("col") % 3 == 0, 0).otherwise(F.col("row") % 5 - 2)))
+    for threshold in (0, 30, 40, 10_000):
+        found = baselines.heavy_light(a, a.transpose(), threshold)
+        assert "HashAggregate" not in plan(found.df) and algebra.same_bag(found, P.product(a, a.transpose())), threshold
