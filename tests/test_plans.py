@@ -404,7 +404,7 @@ def test_interval_edges_by_user_groups(spark):
     assert "HashAggregate" not in plan(by_tiles) and "Join" not in plan(by_tiles)
 
 
-@pytest.mark.parametrize("name", ["salted_product", "base_heavy_light", "blocked_q1", "chosen_grid", "blocked_q4", "blocked_q8", "blocked_auto", "blocked_vector", "blocked_accumulate", "blocked_column_heap", "column_heap", "row_heap", "blocked_outer_dcc", "base_ordered_spa", "blocked_column_spa_dcc", "blocked_column_spa_csc", "blocked_row_spa_csr"])
+@pytest.mark.parametrize("name", ["salted_product", "base_heavy_light", "blocked_q1", "chosen_grid", "blocked_q4", "blocked_q8", "blocked_auto", "blocked_vector", "blocked_accumulate", "blocked_column_heap", "column_heap", "row_heap", "blocked_outer_dcc", "base_ordered_spa", "blocked_column_spa_dcc", "blocked_column_spa_csc", "blocked_row_spa_csr", "blocked_outer_both"])
 def test_entries_are_shuffled_once_however_many_tiles_they_meet(spark, name, monkeypatch):
     """Tiles are pairs of packed ranges: what is shuffled are the ranges, not copies for each tile."""
     from hypermat.operators import tiles
